@@ -138,57 +138,102 @@ def open_tokenizer(path: str):
     return worker_state(f"tokenizer:{path}", lambda: Tokenizer.from_file(path))
 
 
-class _Pieces(dict):
-    """chunk -> little-endian 16- or 32-bit ids of prefix + chunk, encoded once by the library."""
-
-    def __init__(self, tokenizer, prefix: str, kind: str, capacity: int):
-        super().__init__()
-        self.tokenizer, self.prefix, self.kind, self.capacity = tokenizer, prefix, kind, capacity
-
-    def __missing__(self, chunk):
-        if len(self) >= self.capacity:
-            self.clear()
-        ids = self.tokenizer.encode(self.prefix + chunk, add_special_tokens=False).ids if self.prefix or chunk else []
-        value = self[chunk] = np.array(ids, dtype=self.kind).tobytes()
-        return value
-
-
 class ByteLevelEncoder:
     """Whole-text ids of a byte-level BPE file, equal to the library's encode().
 
     The pre-tokenizer never joins across a single blank or line feed that has
     no other white space beside it, so a text is cut there and every distinct
-    chunk is encoded once per worker. Texts with runs of white space, and
-    texts that hold an added token's string, go to the library whole.
+    chunk is encoded by the library once per worker (two generations of known
+    chunks bound the memory). Texts with runs of white space, and texts that
+    hold an added token's string, go to the library whole.
     """
 
     RUNS = re.compile(r"\s[ \n]|[ \n]\s")
 
-    def __init__(self, path: str, capacity: int = 500_000):
+    def __init__(self, path: str, capacity: int = 600_000):
         self.tokenizer = open_tokenizer(path)
         self.kind = "<u2" if self.tokenizer.get_vocab_size() <= 65_536 else "<u4"
-        self.inner = _Pieces(self.tokenizer, " ", self.kind, capacity)
-        self.first = _Pieces(self.tokenizer, "", self.kind, capacity // 2)
+        self.feed = self.tokenizer.encode("\n", add_special_tokens=False).ids[0]
         self.specials = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
-        self.feed = self.whole("\n")
-
-    def whole(self, text: str) -> bytes:
-        return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, dtype=self.kind).tobytes()
-
-    def encode(self, text: str) -> np.ndarray:
-        if not text:
-            return np.zeros(0, dtype=self.kind)
-        if self.RUNS.search(text) or any(s in text for s in self.specials):
-            return np.frombuffer(self.whole(text), dtype=self.kind)
-        parts = []
-        inner, first, feed = self.inner.__getitem__, self.first.__getitem__, self.feed
-        for k, line in enumerate(text.split("\n")):
-            chunks = line.split(" ")
-            if k:
-                parts.append(feed)
-            parts.append(first(chunks[0]))
-            parts.extend(map(inner, chunks[1:]))
-        return np.frombuffer(b"".join(parts), dtype=self.kind)
+        self.capacity, self.young, self.old = capacity, {}, {}
+
+    def _bytes(self, ids) -> bytes:
+        return np.array(ids, dtype=self.kind).tobytes()
+
+    def _whole(self, text: str) -> bytes:
+        return self._bytes(self.tokenizer.encode(text, add_special_tokens=False).ids)
+
+    def _learn(self, chunks: set) -> None:
+        """Make every chunk known to young. A chunk follows a blank, or holds the line feed it begins with."""
+        if len(self.young) > self.capacity:
+            self.young, self.old = {}, self.young
+        plain, lines = [], []
+        for c in chunks - self.young.keys():
+            if (v := self.old.get(c)) is not None:
+                self.young[c] = v
+            elif c[:1] == "\n":
+                lines.append(c)
+            else:
+                plain.append(c)
+        for k in range(0, len(plain), 400):
+            self._encode_plain(plain[k : k + 400])
+        for c, e in zip(lines, self.tokenizer.encode_batch_fast(lines, add_special_tokens=False)):
+            self.young[c] = self._bytes(e.ids)
+
+    def _encode_plain(self, chunks: list) -> None:
+        width, text = int(self.kind[2]), " " + "\n ".join(chunks)
+        if len(text.split()) == len(chunks):  # no white space inside: the feeds between them stay single ids
+            ids = np.array(self.tokenizer.encode_batch_fast([text], add_special_tokens=False)[0].ids, dtype=self.kind)
+            cuts = np.nonzero(ids == self.feed)[0]
+            if len(cuts) == len(chunks) - 1:
+                raw, at = ids.tobytes(), 0
+                for c, cut in zip(chunks, [*cuts.tolist(), len(ids)]):
+                    self.young[c] = raw[width * at : width * cut]
+                    at = cut + 1
+                return
+        for c, e in zip(chunks, self.tokenizer.encode_batch_fast([" " + c for c in chunks], add_special_tokens=False)):
+            self.young[c] = self._bytes(e.ids)
+
+    def encode(self, text: str | None) -> np.ndarray:
+        return next(self.encode_all([text]))
+
+    def encode_all(self, texts, group_chars: int = 1 << 20):
+        """Ids of each text in turn; null counts as empty."""
+        group, size = [], 0
+        for text in texts:
+            group.append(text or "")
+            size += len(group[-1])
+            if size > group_chars:
+                yield from self._group(group)
+                group, size = [], 0
+        yield from self._group(group)
+
+    def _joins(self, text: str, chunks: list) -> bool:
+        """Whether white space stands beside a cut; the costly search is only made where plain tests can't tell."""
+        if "  " in text or "\n\n" in text or "\n " in text or " \n" in text:
+            return True
+        return (len(text.split()) != len(chunks) or text[-1:].isspace() or text[:1].isspace()) and self.RUNS.search(text) is not None
+
+    def _group(self, group: list):
+        cut, seen = [], set()
+        for text in group:
+            chunks = text.replace("\n", " \n").split(" ")
+            if self._joins(text, chunks) or any(s in text for s in self.specials):
+                cut.append(None)
+            else:
+                seen.update(chunks)
+                cut.append(chunks)
+        self._learn(seen)
+        known = self.young.__getitem__
+        for text, chunks in zip(group, cut):
+            if chunks is None:
+                data = self._whole(text)
+            else:
+                head = chunks[0]
+                data = b"".join(map(known, chunks[1:]))
+                if head:
+                    data = (known(head) if head[0] == "\n" else self._whole(head)) + data
+            yield np.frombuffer(data, dtype=self.kind)
 
 
 def byte_level_encoder(path: str) -> ByteLevelEncoder:

@@ -239,8 +239,8 @@ def pieces(docs: DataFrame, tokenizer: str, end_id: int, capacity: int) -> DataF
         part, encoder, ranks = TaskContext.get().partitionId(), byte_level_encoder(path), defaultdict(int)
         for batch in batches:
             rows = []
-            for doc_id, text in zip(batch["doc_id"].to_pylist(), batch["text"]):
-                ids = np.append(encoder.encode(text.as_py() or "").astype("<u4"), np.uint32(end_id)).astype("<u4")
+            for doc_id, own in zip(batch["doc_id"].to_pylist(), encoder.encode_all(t.as_py() for t in batch["text"])):
+                ids = np.append(own.astype("<u4"), np.uint32(end_id)).astype("<u4")
                 at, k, size = 0, 0, len(ids) % capacity or capacity
                 while at < len(ids):
                     rows.append((doc_id, k, at, size, zlib.crc32(ids[at : at + size].tobytes()), part, ranks[size]))

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import media_ogg, packing, token_counts, token_files
+from . import language_id, media_ogg, packing, token_counts, token_files, toxicity, warc
 from .common import load
 
 
@@ -14,7 +14,20 @@ QUERIES = {
     "op2_ogg_media": _documents(media_ogg.ogg_media),
     "op4_token_counts": _documents(token_counts.token_counts),
     "op5_addressable_token_files": _documents(token_files.token_files),
+    "op6_toxic_segments": lambda spark, sf_dir: toxicity.toxicity(load(spark, sf_dir, "documents"), load(spark, sf_dir, "labels")),
+    "op8_language_id": _documents(language_id.language_id),
+    "op9_warc_bundles": lambda spark, sf_dir: warc.warc_bundles(load(spark, sf_dir, "pages")),
     "op10_linear_grouping_packing": _documents(packing.pack_documents),
 }
 
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {
+    "op9_warc_bundles": """
+        WITH p AS (SELECT page_id, coalesce(html, '') AS h FROM pages),
+        d AS (SELECT page_id, strlen(h) AS n, sha256(h) AS digest FROM p),
+        f AS (SELECT digest, min(page_id) AS first_id FROM d WHERE n >= 100 GROUP BY digest)
+        SELECT d.page_id, CAST(n AS BIGINT) AS payload_bytes, d.digest AS payload_digest,
+               CASE WHEN page_id > first_id THEN 'revisit' ELSE 'response' END AS record_type,
+               CASE WHEN page_id > first_id THEN first_id END AS refers_to
+        FROM d LEFT JOIN f USING (digest)
+    """,
+}

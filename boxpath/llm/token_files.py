@@ -162,8 +162,7 @@ def write_token_files(docs: DataFrame, tokenizer: str = "byte_bpe_50k.json", end
 
         end = np.array([end_id], dtype=encoder.kind)
         for batch in batches:
-            for doc_id, text in zip(batch["doc_id"].to_pylist(), batch["text"]):
-                own = encoder.encode(text.as_py() or "")
+            for doc_id, own in zip(batch["doc_id"].to_pylist(), encoder.encode_all(t.as_py() for t in batch["text"])):
                 doc_ids.append(doc_id)
                 ids += [own, end]
                 lengths.append(len(own) + 1)
