@@ -30,7 +30,7 @@ from .common import BitFilter, WordHashes, bit_filter, materialise, signed, text
 
 CELLS = 1 << 18  # of the frequency sketch that orders shingles
 BUCKETS = 64  # of the counts that bound similarities
-LEAF = 12  # members up to which a region is joined in full
+LEAF = 500  # pairs up to which a region is joined in full; ten times more on each further level, so that the recursion ends
 
 
 def shingles(text: str | None, width: int) -> np.ndarray:
@@ -58,7 +58,7 @@ def _scan(docs: DataFrame, width: int) -> DataFrame:
                 if len(s) <= 50_000:
                     np.add.at(cells, (s & np.uint64(CELLS - 1)).astype(np.int64), 1)
                 full = xxhash.xxh3_128_intdigest(s.tobytes())
-                counts = np.bincount((s >> np.uint64(58)).astype(np.int64), minlength=BUCKETS).astype("<u4")
+                counts = np.bincount((s >> np.uint64(58)).astype(np.int64), minlength=BUCKETS).clip(max=65535).astype("<u2")
                 rows.append((0, doc_id, len(s), (full & (2**64 - 1)) - 2**63, (full >> 64) - 2**63, counts.tobytes()))
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows) if rows else [()] * 6, kinds)], names=names)
         at = np.nonzero(cells)[0]
@@ -112,13 +112,19 @@ def _classes(scan: DataFrame) -> DataFrame:
     return materialise(one.withColumn("node", F.monotonically_increasing_id()), "classes")
 
 
-def _level_one(prefixes: DataFrame, classes: DataFrame) -> DataFrame:
-    """(region, node) of level-1 regions with two members or more; regions with the same members are kept once."""
+def _level_one(prefixes: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
+    """(region, node, side, weight) of level-1 regions with two members or more; regions with the same members are kept once.
+
+    weight: the share of a node's prefix that others share. It is highest for the text that a group's variants were
+    made from, which is the best pivot.
+    """
     shared = prefixes.groupBy("shingle").agg(F.min("h1").alias("low"), F.max("h1").alias("high")).where("low <> high").select("shingle")
     members = materialise(prefixes.join(shared, "shingle").distinct().join(classes.select("h1", "node"), "h1").select("shingle", "node"), "members")
     signs = members.groupBy("shingle").agg(F.count("*").alias("m"), F.sum(F.xxhash64("node").bitwiseAND(0xFFFFFFFF)).alias("s1"), F.sum(F.xxhash64("node", F.lit(1)).bitwiseAND(0xFFFFFFFF)).alias("s2"))
-    kept = signs.groupBy("m", "s1", "s2").agg(F.min("shingle").alias("shingle"), F.count("*").alias("weight"))
-    return materialise(members.join(kept.select("shingle", "weight"), "shingle").select(F.col("shingle").alias("region"), "node", F.lit(0).alias("side"), "weight"), "regions")
+    kept = signs.groupBy("m", "s1", "s2").agg(F.min("shingle").alias("shingle"))
+    prefix = F.col("n") - F.ceil(F.col("n") * percent / 100) + 1
+    weights = members.groupBy("node").agg(F.count("*").alias("shared")).join(classes.select("node", "n"), "node").select("node", (F.col("shared") / prefix).alias("weight"))
+    return materialise(members.join(kept.select("shingle"), "shingle").join(weights, "node").select(F.col("shingle").alias("region"), "node", F.lit(0).alias("side"), "weight"), "regions")
 
 
 def _sets(docs: DataFrame, width: int, nodes: DataFrame, classes: DataFrame) -> DataFrame:
@@ -159,8 +165,11 @@ def _bounded(pairs: DataFrame, classes: DataFrame) -> DataFrame:
             m = batch.num_rows
             if not m:
                 continue
-            x, y = (np.frombuffer(b"".join(batch[c].to_pylist()), dtype="<u4").reshape(m, BUCKETS) for c in ("b_pivot", "b_node"))
-            yield pa.RecordBatch.from_arrays([batch[c] for c in ("pivot", "node", "n_pivot", "n")] + [pa.array(np.minimum(x, y).sum(axis=1).astype(np.int64))], names=["pivot", "node", "n_pivot", "n", "most"])
+            x, y = (np.frombuffer(b"".join(batch[c].to_pylist()), dtype="<u2").reshape(m, BUCKETS) for c in ("b_pivot", "b_node"))
+            low = np.minimum(x, y).sum(axis=1, dtype=np.int64)
+            least = np.minimum(batch["n_pivot"].to_numpy(), batch["n"].to_numpy())
+            low = np.where((x == 65535).any(axis=1) | (y == 65535).any(axis=1), least, np.minimum(low, least))  # a full bucket bounds nothing
+            yield pa.RecordBatch.from_arrays([batch[c] for c in ("pivot", "node", "n_pivot", "n")] + [pa.array(low)], names=["pivot", "node", "n_pivot", "n", "most"])
 
     return pairs.join(a, "pivot").join(b, "node").select("pivot", "node", "n_pivot", "n", "b_pivot", "b_node").mapInArrow(run, "pivot long, node long, n_pivot long, n long, most long")
 
@@ -219,20 +228,19 @@ def links(docs: DataFrame, width: int, percent: int, scan: DataFrame, classes: D
     spark = docs.sparkSession
     ranks = spark.sparkContext.broadcast(_ranks(scan))
     prefixes = materialise(_prefixes(docs, width, percent, ranks), "prefixes")
-    regions = _level_one(prefixes, classes)
+    regions = _level_one(prefixes, classes, percent)
     sets = _sets(docs, width, regions.select("node").distinct(), classes)
-    found, leaf, turn = None, 300, 0
+    found, leaf = None, LEAF
     while not regions.isEmpty():
-        turn += 1
-        if turn > 6:
-            leaf *= 4
         count = lambda k: F.count(F.when(F.col("side") == k, 1))
         facts = regions.groupBy("region").agg(count(0).alias("n0"), count(1).alias("n1"), count(2).alias("n2"), F.max_by("node", F.struct(F.col("side") < 2, "weight", F.xxhash64("node"))).alias("pivot"))
         facts = materialise(facts.withColumn("full", F.col("n0") * (F.col("n0") - 1) / 2 + F.col("n1") * F.col("n2") <= leaf), "facts")
         small = regions.join(facts.where("full").select("region"), "region").select("region", "node", "side")
         other = small.select("region", F.col("node").alias("other"), F.col("side").alias("side_other"))
         all_pairs = small.join(other, "region").where("(side = 0 and node < other) or (side = 1 and side_other = 2)").select(F.col("node").alias("pivot"), F.col("other").alias("node"))
-        large = regions.join(facts.where("not full").select("region", "pivot"), "region")
+        # large regions with one pivot overlap almost wholly; their union is a region too
+        kind = F.when(F.col("side") == 0, "self").otherwise("two sides")
+        large = regions.join(facts.where("not full").select("region", "pivot"), "region").groupBy(F.xxhash64("pivot", kind).alias("region"), "pivot", "node").agg(F.min("side").alias("side"), F.max("weight").alias("weight"))
         pairs = all_pairs.unionByName(large.where("node <> pivot").select("pivot", "node")).distinct()
         bound = materialise(_bounded(pairs, classes), "bounded")
         # distance between sets: (union - overlap) / union; "most" bounds the overlap from above
@@ -254,6 +262,7 @@ def links(docs: DataFrame, width: int, percent: int, scan: DataFrame, classes: D
         pieces = beyond.unionByName(window).unionByName(inner)
         alive = pieces.groupBy("region").agg(count(0).alias("n0"), count(1).alias("n1"), count(2).alias("n2")).where("n0 > 1 or (n1 > 0 and n2 > 0)").select("region")
         regions = materialise(pieces.join(alive, "region"), "regions")
+        leaf *= 10
     return found if found is not None else spark.createDataFrame([], "a long, b long")
 
 
