@@ -229,8 +229,7 @@ def links(docs: DataFrame, width: int, percent: int, scan: DataFrame, classes: D
     ranks = spark.sparkContext.broadcast(_ranks(scan))
     prefixes = materialise(_prefixes(docs, width, percent, ranks), "prefixes")
     regions = _level_one(prefixes, classes, percent)
-    sets = _sets(docs, width, regions.select("node").distinct(), classes)
-    found, leaf = None, LEAF
+    found, sets, leaf = None, None, LEAF
     while not regions.isEmpty():
         count = lambda k: F.count(F.when(F.col("side") == k, 1))
         facts = regions.groupBy("region").agg(count(0).alias("n0"), count(1).alias("n1"), count(2).alias("n2"), F.max_by("node", F.struct(F.col("side") < 2, "weight", F.xxhash64("node"))).alias("pivot"))
@@ -246,6 +245,9 @@ def links(docs: DataFrame, width: int, percent: int, scan: DataFrame, classes: D
         # distance between sets: (union - overlap) / union; "most" bounds the overlap from above
         near = bound.where(F.col("most") * (100 + percent) >= (F.col("n_pivot") + F.col("n")) * percent)
         union = F.col("n_pivot") + F.col("n") - F.col("overlap")
+        if sets is None:  # later pairs are of nodes in large regions only
+            wanted = near.select(F.col("pivot").alias("node")).unionByName(near.select("node")).unionByName(large.select("node")).distinct()
+            sets = _sets(docs, width, wanted, classes)
         exact = near.join(_verified(near.select("pivot", "node"), sets), ["pivot", "node"]).withColumn("linked", F.col("overlap") * 100 >= union * percent)
         exact = materialise(exact.select("pivot", "node", "overlap", "linked"), "verified")
         edges = exact.where("linked").select(F.col("pivot").alias("a"), F.col("node").alias("b"))
