@@ -28,6 +28,7 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{name}"
     df.write.parquet(path)
+    spark.sparkContext._jvm.System.gc()  # lets Spark's cleaner delete the shuffle files that only this write needed
     return spark.read.schema(df.schema).parquet(path)
 
 
@@ -79,16 +80,58 @@ def mix64(h: np.ndarray) -> np.ndarray:
     return h ^ (h >> np.uint64(32))
 
 
+def _powers(base: int, length: int) -> tuple[np.ndarray, np.ndarray]:
+    """Powers of an odd base and of its inverse modulo 2**64, up to a length; kept by the worker and grown when needed."""
+    kept = worker_state(f"powers of {base}", dict)
+    if len(kept.get("up", ())) < length:
+        n = 1 << max(16, (length - 1).bit_length())
+        for name, b in (("up", base), ("down", pow(base, -1, 1 << 64))):
+            p = np.full(n, b, dtype=np.uint64)
+            p[0] = 1
+            kept[name] = np.cumprod(p, dtype=np.uint64)
+    return kept["up"][:length], kept["down"][:length]
+
+
+def _spans(values: np.ndarray, first: np.ndarray, end: np.ndarray, base: int) -> np.ndarray:
+    """Polynomial hash of every span values[first:end], from one running sum (arithmetic modulo 2**64)."""
+    up, down = _powers(base, len(values) + 1)
+    total = np.zeros(len(values) + 1, dtype=np.uint64)
+    np.cumsum(values * up[: len(values)], out=total[1:])
+    return mix64((total[end] - total[first]) * down[first])
+
+
+def word_hashes(data: bytes, slab: int = 1 << 22) -> np.ndarray:
+    """A 64-bit hash of every word of UTF-8 text: runs of bytes other than blank and 9 to 13. Long texts are read in slabs cut at white space."""
+    tables = worker_state("byte tables", dict)
+    if not tables:
+        tables["value"] = np.random.default_rng(20).integers(1, 1 << 63, 256, dtype=np.uint64)
+        tables["blank"] = np.isin(np.arange(256), [9, 10, 11, 12, 13, 32])
+    out, at = [], 0
+    while at < len(data):
+        end = min(len(data), at + slab)
+        if end < len(data):
+            cut = max(data.rfind(c, at, end) for c in (b" ", b"\n", b"\t", b"\r", b"\x0b", b"\x0c"))
+            while cut <= at and end < len(data):  # a word longer than the slab
+                end = min(len(data), end + slab)
+                cut = max(data.rfind(c, at, end) for c in (b" ", b"\n", b"\t", b"\r", b"\x0b", b"\x0c"))
+            end = end if end == len(data) else cut + 1
+        b = np.frombuffer(data, dtype=np.uint8, count=end - at, offset=at)
+        blank = np.ones(len(b) + 2, dtype=bool)
+        blank[1:-1] = tables["blank"][b]
+        edges = np.flatnonzero(blank[1:] != blank[:-1])
+        out.append(_spans(tables["value"][b], edges[0::2], edges[1::2], 0xD1342543DE82EF95))
+        at = end
+    return out[0] if len(out) == 1 else np.concatenate(out) if out else np.zeros(0, dtype=np.uint64)
+
+
 def window_hashes(words: np.ndarray, width: int) -> np.ndarray:
     """A 64-bit hash of every run of width word hashes; the whole sequence as one where it is shorter."""
     n = len(words)
     if n == 0:
         return np.zeros(0, dtype=np.uint64)
     width = min(width, n)
-    out = np.full(n - width + 1, width, dtype=np.uint64)
-    for k in range(width):
-        out = out * np.uint64(0xD6E8FEB86659FD93) + words[k : n - width + 1 + k]
-    return mix64(out)
+    first = np.arange(n - width + 1)
+    return _spans(words, first, first + width, 0x9E3779B97F4A7C15) + np.uint64(width)
 
 
 def signed(h: np.ndarray) -> np.ndarray:

@@ -26,7 +26,7 @@ import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import BitFilter, WordHashes, bit_filter, materialise, signed, texts, window_hashes, worker_state
+from .common import BitFilter, bit_filter, materialise, signed, texts, window_hashes, word_hashes
 
 CELLS = 1 << 18  # of the frequency sketch that orders shingles
 BUCKETS = 64  # of the counts that bound similarities
@@ -35,9 +35,7 @@ LEAF = 500  # pairs up to which a region is joined in full; ten times more on ea
 
 def shingles(text: str | None, width: int) -> np.ndarray:
     """Sorted distinct hashes of the width-word shingles of a text, A-Z lower-cased; empty for no words."""
-    words = (text or "").encode("utf-8", "surrogatepass").lower().split()  # both only touch ASCII on bytes
-    known = worker_state("shingle words", WordHashes)
-    return np.unique(window_hashes(known.of(words), width))
+    return np.unique(window_hashes(word_hashes((text or "").encode("utf-8", "surrogatepass").lower()), width))  # lower() of bytes changes A-Z only
 
 
 def _scan(docs: DataFrame, width: int) -> DataFrame:

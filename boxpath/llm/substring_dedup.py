@@ -24,7 +24,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import BitFilter, WordHashes, bit_filter, materialise, signed, texts, window_hashes, worker_state
+from .common import BitFilter, bit_filter, materialise, mix64, signed, texts, window_hashes, word_hashes
 
 GRAM = 4
 
@@ -34,6 +34,10 @@ def words_of(text: str | None) -> list[bytes]:
     return (text or "").encode("utf-8", "surrogatepass").split()
 
 
+def hashes_of(text: str | None) -> np.ndarray:
+    return word_hashes((text or "").encode("utf-8", "surrogatepass"))
+
+
 def anchors(hashes: np.ndarray, width: int) -> np.ndarray:
     """The anchor of every window: least 4-gram hash inside it."""
     grams = window_hashes(hashes, GRAM)
@@ -45,10 +49,6 @@ def anchors(hashes: np.ndarray, width: int) -> np.ndarray:
     return np.minimum(least[:n], least[span - reach : span - reach + n])
 
 
-def _known() -> WordHashes:
-    return worker_state("dedup words", WordHashes)
-
-
 def _anchor_rows(docs: DataFrame, width: int) -> DataFrame:
     def run(batches):
         import pyarrow as pa
@@ -56,9 +56,9 @@ def _anchor_rows(docs: DataFrame, width: int) -> DataFrame:
         for batch in batches:
             found, owner = [], []
             for doc_id, text in zip(batch["doc_id"].to_pylist(), batch["text"]):
-                words = words_of(text.as_py())
-                if doc_id is not None and len(words) >= width:
-                    a = np.unique(anchors(_known().of(words), width))
+                h = hashes_of(text.as_py())
+                if doc_id is not None and len(h) >= width:
+                    a = np.unique(anchors(h, width))
                     found.append(signed(a))
                     owner.append(np.full(len(a), doc_id, dtype=np.int64))
             empty = np.zeros(0, dtype=np.int64)
@@ -77,9 +77,8 @@ def _window_rows(docs: DataFrame, width: int, bits) -> DataFrame:
         for batch in batches:
             found, owner = [], []
             for doc_id, text in zip(batch["doc_id"].to_pylist(), batch["text"]):
-                words = words_of(text.as_py())
-                if doc_id is not None and len(words) >= width:
-                    h = _known().of(words)
+                h = hashes_of(text.as_py())
+                if doc_id is not None and len(h) >= width:
                     w = np.unique(window_hashes(h, width)[maybe.maybe(anchors(h, width))])
                     found.append(signed(w))
                     owner.append(np.full(len(w), doc_id, dtype=np.int64))
@@ -140,8 +139,6 @@ def _key(text: str | None) -> int:
 
 def _hash_ids(ids: list) -> np.ndarray:
     """Well-spread hashes of doc_ids for the bitmap; 0 stands for null."""
-    from .common import mix64
-
     return mix64(np.array([0 if i is None else i for i in ids], dtype=np.int64).view(np.uint64))
 
 
@@ -190,7 +187,7 @@ def repeated_spans(docs: DataFrame, width: int = 13, shard_windows: int = 60_000
                 if len(words) < width:
                     continue
                 if role == 0:
-                    machine.add(words, np.nonzero(maybe.maybe(anchors(_known().of(words), width)))[0].tolist(), doc_id)
+                    machine.add(words, np.nonzero(maybe.maybe(anchors(hashes_of(text.as_py()), width)))[0].tolist(), doc_id)
                 else:
                     if not ready:
                         machine.compile()
