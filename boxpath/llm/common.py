@@ -199,6 +199,7 @@ class ByteLevelEncoder:
         self.feed = self.tokenizer.encode("\n", add_special_tokens=False).ids[0]
         self.specials = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
         self.capacity, self.young, self.old = capacity, {}, {}
+        self.marks = {c: self._whole(c) for c in ".,;:!?"}
 
     def _bytes(self, ids) -> bytes:
         return np.array(ids, dtype=self.kind).tobytes()
@@ -210,19 +211,32 @@ class ByteLevelEncoder:
         """Make every chunk known to young. A chunk follows a blank, or holds the line feed it begins with."""
         if len(self.young) > self.capacity:
             self.young, self.old = {}, self.young
-        plain, lines = [], []
+        plain, lines, ended = set(), [], []
         for c in chunks - self.young.keys():
             if (v := self.old.get(c)) is not None:
                 self.young[c] = v
             elif c[:1] == "\n":
                 lines.append(c)
+            elif c[-1:] in self.marks and c[:-1].isalpha():  # letters, then a mark: always pieces of their own
+                ended.append(c)
+                if c[:-1] not in self.young:
+                    plain.add(c[:-1])
             else:
-                plain.append(c)
+                plain.add(c)
+        plain = [c for c in plain if not self._aged(c)]
         for k in range(0, len(plain), 400):
             self._encode_plain(plain[k : k + 400])
+        for c in ended:
+            self.young[c] = self.young[c[:-1]] + self.marks[c[-1]]
         for c, e in zip(lines, self.tokenizer.encode_batch_fast(lines, add_special_tokens=False)):
             self.young[c] = self._bytes(e.ids)
 
+    def _aged(self, chunk: str) -> bool:
+        """Take a chunk over from the older generation, if it is there."""
+        if (v := self.old.get(chunk)) is not None:
+            self.young[chunk] = v
+        return v is not None
+
     def _encode_plain(self, chunks: list) -> None:
         width, text = int(self.kind[2]), " " + "\n ".join(chunks)
         if len(text.split()) == len(chunks):  # no white space inside: the feeds between them stay single ids
