@@ -4,7 +4,7 @@ An id is cut into chunks of fixed widths, lowest first. Level 0 holds the
 first chunk of every id, level k the k-th chunk of the ids that need it. A
 bitmap on each level says which ids go on; a rank directory (ones before every
 512th bit) turns a position on one level into that on the next, so any token is
-reached in a few steps with no block to decode. Widths are chosen per file from
+reached in a few steps with no block to decode. Widths (multiples of four bits) are chosen per file from
 its own histogram of bit lengths.
 
 File layout (little endian): magic DAC1, counts, level table, document table
@@ -34,12 +34,13 @@ def best_widths(ids: np.ndarray, most_levels: int = 3) -> list[int]:
     if len(ids):
         values, counts = np.unique(np.frexp(ids.astype(np.float64))[1], return_counts=True)
         lengths[np.maximum(values, 1)] += counts
-    top = max(1, int(np.max(np.nonzero(lengths)[0], initial=1)))
+    top = -(-max(1, int(np.max(np.nonzero(lengths)[0], initial=1))) // 4) * 4
+    lengths = np.concatenate((lengths, np.zeros(8, dtype=np.int64)))
     longer = lengths[::-1].cumsum()[::-1]  # longer[b]: ids of at least b bits
     best = None
     for levels in range(1, most_levels + 1):
-        for cut in product(range(1, top + 1), repeat=levels - 1):
-            widths = [*cut, top - sum(cut)]
+        for cut in product(range(4, top + 1, 4), repeat=levels - 1):
+            widths = [*cut, top - sum(cut)]  # multiples of four bits
             if widths[-1] < 1:
                 continue
             cost, at = 0, 0
@@ -52,17 +53,28 @@ def best_widths(ids: np.ndarray, most_levels: int = 3) -> list[int]:
 
 
 def _pack(values: np.ndarray, width: int) -> bytes:
-    bits = ((values[:, None] >> np.arange(width, dtype=values.dtype)) & 1).astype(np.uint8)
-    return np.packbits(bits.ravel(), bitorder="little").tobytes()
+    """Values of width bits (a multiple of four) one after the other, lowest four bits first."""
+    n, each = len(values), width // 4
+    fours = np.zeros(n * each + (n * each) % 2, dtype=np.uint8)
+    for k in range(each):
+        fours[k : n * each : each] = (values >> np.uint32(4 * k)) & np.uint32(15)
+    return (fours[0::2] | (fours[1::2] << 4)).tobytes()
 
 
 def _unpack(data: np.ndarray, width: int, first: int, count: int) -> np.ndarray:
     """count values of width bits from position first, without touching the rest."""
     if count <= 0:
         return np.zeros(0, dtype=np.uint32)
-    bit = first * width
-    raw = np.unpackbits(data[bit // 8 : (bit + count * width + 7) // 8], bitorder="little")[bit % 8 : bit % 8 + count * width]
-    return raw.reshape(count, width).astype(np.uint32) @ (np.uint32(1) << np.arange(width, dtype=np.uint32))
+    each = width // 4
+    at = first * each
+    raw = data[at // 2 : (at + count * each + 1) // 2]
+    fours = np.empty(2 * len(raw), dtype=np.uint8)
+    fours[0::2], fours[1::2] = raw & 15, raw >> 4
+    fours = fours[at % 2 : at % 2 + count * each]
+    out = fours[0::each].astype(np.uint32)
+    for k in range(1, each):
+        out |= fours[k::each].astype(np.uint32) << np.uint32(4 * k)
+    return out
 
 
 def encode_file(doc_ids: list, lengths: list, ids: np.ndarray) -> bytes:
