@@ -20,7 +20,7 @@ def _is_folder(spark: SparkSession, path: str) -> bool:
 
 
 def tumbling(events: DataFrame, size: str = "1 hour", late: str = "2 days") -> DataFrame:
-    by = events.where("ts is not null").withWatermark("ts", late).groupBy(F.window("ts", size).alias("w"), "event_type")
+    by = events.where("ts is not null").withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", late).groupBy(F.window("ts", size).alias("w"), "event_type")
     return by.agg(F.count("*").alias("n"), F.sum("value").alias("total")).select(F.col("w.start").alias("start"), "event_type", "n", "total")
 
 
@@ -32,7 +32,7 @@ def each_batch(stream: DataFrame, work: Callable[[DataFrame], DataFrame], folder
 
     q = stream.writeStream.foreachBatch(put).option("checkpointLocation", f"{folder}/state").trigger(availableNow=True).start()
     q.awaitTermination()
-    return stream.sparkSession.read.schema(schema).parquet(f"{folder}/out")
+    return stream.sparkSession.read.schema(schema).parquet(f"{folder}/out").drop("batch")
 
 
 def run(stream: DataFrame, folder: str, mode: str) -> DataFrame:

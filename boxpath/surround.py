@@ -32,13 +32,13 @@ def pages(spark, sf_dir):
 _DECODE = "regexp_replace(replace(replace(replace({0}, '&lt;', '<'), '&gt;', '>'), '&quot;', '\"'), '&amp;?', '&', 'g')"
 
 
-@query("wl_pages_title", f"SELECT page_id AS doc_id, {_DECODE.format(chr(114) + 'egexp_extract(html, ' + chr(39) + '<h1>(.*?)</h1>' + chr(39) + ', 1)')} AS heading FROM pages")
+@query("wl_pages_title", f"SELECT page_id AS doc_id, {_DECODE.format(chr(114) + 'egexp_extract(html, ' + chr(39) + '(?s)(?s)<h1>(.*?)</h1>' + chr(39) + ', 1)')} AS heading FROM pages")
 def wl_pages_title(spark, sf_dir):
     """The topmost heading inside the article."""
     return Each(Engine(pages(spark, sf_dir)), "//article/h1[N,1]").field("heading", "self::node()").records().select("doc_id", "heading")
 
 
-@query("wl_pages_nav", "SELECT page_id AS doc_id, array_to_string(regexp_extract_all(regexp_extract(html, '<nav>(.*?)</nav>', 1), '<a href=\"([^\"]*)\"', 1), ' ') AS links FROM pages")
+@query("wl_pages_nav", "SELECT page_id AS doc_id, array_to_string(regexp_extract_all(regexp_extract(html, '(?s)<nav>(.*?)</nav>', 1), '<a href=\"([^\"]*)\"', 1), ' ') AS links FROM pages")
 def wl_pages_nav(spark, sf_dir):
     """Links that stand above the article, in reading order."""
     links = Engine(pages(spark, sf_dir))
@@ -46,7 +46,7 @@ def wl_pages_nav(spark, sf_dir):
     return found.groupBy("doc_id").agg(F.array_join(F.transform(F.sort_array(F.collect_list(F.struct("y0", "x0", "node_id", F.element_at("attrs", "href").alias("h")))), lambda x: x["h"]), " ").alias("links"))
 
 
-@query("wl_pages_ads", f"SELECT page_id AS doc_id, {_DECODE.format(chr(114) + 'egexp_extract(html, ' + chr(39) + '<div class=.ad.>(.*?)</div>' + chr(39) + ', 1)')} AS ad FROM pages")
+@query("wl_pages_ads", f"SELECT page_id AS doc_id, {_DECODE.format(chr(114) + 'egexp_extract(html, ' + chr(39) + '(?s)<div class=.ad.>(.*?)</div>' + chr(39) + ', 1)')} AS ad FROM pages")
 def wl_pages_ads(spark, sf_dir):
     return Each(Engine(pages(spark, sf_dir)), "//div[@class='ad']").field("ad", "self::node()").records().select("doc_id", "ad")
 
@@ -250,7 +250,7 @@ _HOUR = "SELECT date_trunc('hour', ts) AS start, event_type, count(*) AS n, roun
 
 @query("sm_tumbling_hour", _HOUR)
 def sm_tumbling_hour(spark, sf_dir):
-    return streams.run(streams.tumbling(streams.source(spark, sf_dir, "events")), scratch(spark), "complete").select("start", "event_type", "n", F.round("total", 4).alias("total"))
+    return streams.run(streams.tumbling(streams.source(spark, sf_dir, "events")), scratch(spark), "complete").select(F.col("start").cast("timestamp_ntz").alias("start"), "event_type", "n", F.round("total", 4).alias("total"))
 
 
 @query("sm_dedup_events", "SELECT DISTINCT event_id, user_id FROM events")
@@ -258,7 +258,7 @@ def sm_dedup_events(spark, sf_dir):
     return streams.run(streams.source(spark, sf_dir, "events").select("event_id", "user_id").dropDuplicates(["event_id", "user_id"]), scratch(spark), "append")
 
 
-@query("sm_pages_titles", f"SELECT page_id AS doc_id, {_DECODE.format(chr(114) + 'egexp_extract(html, ' + chr(39) + '<h1>(.*?)</h1>' + chr(39) + ', 1)')} AS heading FROM pages")
+@query("sm_pages_titles", f"SELECT page_id AS doc_id, {_DECODE.format(chr(114) + 'egexp_extract(html, ' + chr(39) + '(?s)(?s)<h1>(.*?)</h1>' + chr(39) + ', 1)')} AS heading FROM pages")
 def sm_pages_titles(spark, sf_dir):
     """Pages parsed as they arrive; every page is its own document, so no state is kept."""
     nodes = html.pages(streams.source(spark, sf_dir, "pages"))
