@@ -87,17 +87,20 @@ def _prefixes(docs: DataFrame, width: int, percent: int, ranks) -> DataFrame:
         import pyarrow as pa
         import xxhash
 
-        order = ranks.value
+        order, seen = ranks.value, set()
         for batch in batches:
             out, owner = [], []
             for text in batch["text"]:
                 s = shingles(text.as_py(), width)
-                if len(s):
+                own = xxhash.xxh3_128_intdigest(s.tobytes())
+                if len(s) and own not in seen:  # copies within a task are sent once
+                    if len(seen) < 500_000:
+                        seen.add(own)
                     by = (order[(s & np.uint64(CELLS - 1)).astype(np.int64)] << np.uint64(58)) | (s >> np.uint64(6))
                     k = prefix_length(len(s), percent)
                     first = s[np.argsort(by, kind="stable")[:k]]
                     out.append(signed(first))
-                    owner.append(np.full(k, (xxhash.xxh3_128_intdigest(s.tobytes()) & (2**64 - 1)) - 2**63, dtype=np.int64))
+                    owner.append(np.full(k, (own & (2**64 - 1)) - 2**63, dtype=np.int64))
             empty = np.zeros(0, dtype=np.int64)
             yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(out) if out else empty), pa.array(np.concatenate(owner) if owner else empty)], names=["shingle", "h1"])
 
@@ -110,14 +113,41 @@ def _classes(scan: DataFrame) -> DataFrame:
     return materialise(one.withColumn("node", F.monotonically_increasing_id()), "classes")
 
 
+def _shared(prefixes: DataFrame) -> DataFrame:
+    """The distinct rows of prefixes whose shingle some other set has too: one shuffle, a sort, and a scan that holds one row."""
+
+    def run(batches):
+        import pyarrow as pa
+
+        last = None
+        row = lambda a, b: pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["shingle", "h1"])
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            s, h, before = batch["shingle"].to_numpy(), batch["h1"].to_numpy(), False
+            if last is not None:
+                s, h, before = np.append(last[0], s), np.append(last[1], h), last[2]
+            new = np.append(True, (s[1:] != s[:-1]) | (h[1:] != h[:-1]))
+            s, h = s[new], h[new]
+            same, shared = s[1:] == s[:-1], np.zeros(len(s), dtype=bool)
+            shared[1:] |= same
+            shared[:-1] |= same
+            shared[0] |= before
+            last = (s[-1], h[-1], bool(shared[-1]))
+            yield row(s[:-1][shared[:-1]], h[:-1][shared[:-1]])
+        if last is not None and last[2]:
+            yield row(np.array([last[0]]), np.array([last[1]]))
+
+    return prefixes.repartition("shingle").sortWithinPartitions("shingle", "h1").mapInArrow(run, "shingle long, h1 long")
+
+
 def _level_one(prefixes: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
     """(region, node, side, weight) of level-1 regions with two members or more; regions with the same members are kept once.
 
     weight: the share of a node's prefix that others share. It is highest for the text that a group's variants were
     made from, which is the best pivot.
     """
-    shared = prefixes.groupBy("shingle").agg(F.min("h1").alias("low"), F.max("h1").alias("high")).where("low <> high").select("shingle")
-    members = materialise(prefixes.join(shared, "shingle").distinct().join(classes.select("h1", "node"), "h1").select("shingle", "node"), "members")
+    members = materialise(_shared(prefixes).join(classes.select("h1", "node"), "h1").select("shingle", "node").distinct(), "members")
     signs = members.groupBy("shingle").agg(F.count("*").alias("m"), F.sum(F.xxhash64("node").bitwiseAND(0xFFFFFFFF)).alias("s1"), F.sum(F.xxhash64("node", F.lit(1)).bitwiseAND(0xFFFFFFFF)).alias("s2"))
     kept = signs.groupBy("m", "s1", "s2").agg(F.min("shingle").alias("shingle"))
     prefix = F.col("n") - F.ceil(F.col("n") * percent / 100) + 1
@@ -225,8 +255,7 @@ def links(docs: DataFrame, width: int, percent: int, scan: DataFrame, classes: D
     """(a, b): links between distinct sets that connect all that are connected. Pairs within the radius of one pivot are left to that pivot."""
     spark = docs.sparkSession
     ranks = spark.sparkContext.broadcast(_ranks(scan))
-    prefixes = materialise(_prefixes(docs, width, percent, ranks), "prefixes")
-    regions = _level_one(prefixes, classes, percent)
+    regions = _level_one(_prefixes(docs, width, percent, ranks), classes, percent)
     found, sets, leaf = None, None, LEAF
     while not regions.isEmpty():
         count = lambda k: F.count(F.when(F.col("side") == k, 1))
