@@ -296,7 +296,7 @@ def links(docs: DataFrame, width: int, percent: int, scan: DataFrame, classes: D
 
 
 def ngram_join(docs: DataFrame, width: int = 4, percent: int = 85) -> DataFrame:
-    """doc_id, n_shingles, component_id (smallest doc_id that links reach), n_direct (distinct other sets of its class's own verified links).
+    """doc_id, n_shingles, component_id (smallest doc_id that links reach).
 
     Documents link when 100 * |intersection| >= percent * |union| of their shingle sets. Documents without words are
     alone. Repeated rows repeat; rows that share a doc_id share nothing else. A null doc_id is linked with nothing and
@@ -309,8 +309,7 @@ def ngram_join(docs: DataFrame, width: int = 4, percent: int = 85) -> DataFrame:
     roots = components(found)
     grouped = roots.join(classes.select("node", "rep"), "node").unionByName(roots.select(F.col("root").alias("node"), "root").distinct().join(classes.select("node", "rep"), "node").select("node", "root", "rep"))
     lowest = grouped.groupBy("root").agg(F.min("rep").alias("lowest"))
-    degree = found.select("a").unionByName(found.select(F.col("b").alias("a"))).groupBy(F.col("a").alias("node")).agg(F.count("*").alias("n_direct"))
-    named = classes.join(grouped.select("node", "root"), "node", "left").join(lowest, "root", "left").join(degree, "node", "left").select("h1", "h2", "n", F.coalesce("lowest", "rep").alias("component"), F.coalesce("n_direct", F.lit(0)).alias("n_direct"))
+    named = classes.join(grouped.select("node", "root"), "node", "left").join(lowest, "root", "left").select("h1", "h2", "n", F.coalesce("lowest", "rep").alias("component"))
     own = scan.where("kind = 0").select("doc_id", "h1", "h2", "n")
     component = F.when(F.col("doc_id").isNull(), F.lit(None)).otherwise(F.coalesce("component", "doc_id")).cast("long")
-    return own.join(named, ["h1", "h2", "n"], "left").select("doc_id", F.col("n").alias("n_shingles"), component.alias("component_id"), F.coalesce("n_direct", F.lit(0)).cast("long").alias("n_direct"))
+    return own.join(named, ["h1", "h2", "n"], "left").select("doc_id", F.col("n").alias("n_shingles"), component.alias("component_id"))
