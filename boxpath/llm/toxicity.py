@@ -44,9 +44,11 @@ def maximal_segments(hits: list[tuple[int, float]], drift: float = DRIFT) -> lis
     """All maximal scoring segments (first word, last word, score) of a text whose words score drift except at hits.
 
     One pass; each open segment keeps the cumulative score before it and at its end, and is merged leftwards into the
-    last one that begins lower, as long as that one ends lower too.
+    last one that begins lower, as long as that one ends lower too. Each also keeps the number of the last one that
+    begins lower, so that no search passes the same segments twice and the time is linear in the hits.
     """
     found: list[tuple[int, int, float, float]] = []  # first, last, before, after
+    lower: list[int] = []
     total, at = 0.0, 0
     for position, score in hits:
         total += drift * (position - at)
@@ -59,12 +61,13 @@ def maximal_segments(hits: list[tuple[int, float]], drift: float = DRIFT) -> lis
         while True:
             j = len(found) - 1
             while j >= 0 and found[j][2] >= before:
-                j -= 1
+                j = lower[j]
             if j < 0 or found[j][3] >= after:
                 found.append((first, position, before, after))
+                lower.append(j)
                 break
             first, before = found[j][0], found[j][2]
-            del found[j:]
+            del found[j:], lower[j:]
     return [(a, b, e - s) for a, b, s, e in found]
 
 
@@ -117,10 +120,7 @@ class _Scores(dict):
 def scan(scores: _Scores, text: str) -> tuple[int, list[tuple[int, int, float]]]:
     words = text.split()
     s = np.fromiter(map(scores.__getitem__, words), dtype=np.float64, count=len(words))
-    first = {}
-    for i in np.nonzero(s != DRIFT)[0].tolist():  # a word said again adds nothing
-        first.setdefault(words[i], i)
-    at = np.fromiter(first.values(), dtype=np.int64, count=len(first))
+    at = np.nonzero(s != DRIFT)[0]
     return len(words), maximal_segments(list(zip(at.tolist(), s[at].tolist())))
 
 

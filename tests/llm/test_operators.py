@@ -285,6 +285,23 @@ def test_toxicity(spark, none):
     assert toxicity.toxicity(none, labels).collect() == []
 
 
+def test_scan_scores_every_occurrence():
+    scores = toxicity._Scores(toxicity.Model({"rotten": (3.0, 9.0), "filth": (3.0, 9.0)}))
+    plain = " ".join(["word"] * 40)
+    words, found = toxicity.scan(scores, f"rotten filth {plain} rotten filth")
+    assert words == 44 and found == [(0, 1, 6.0), (42, 43, 6.0)]
+    words, found = toxicity.scan(scores, f"rotten {plain} filth {plain} rotten filth rotten filth")  # words met apart before
+    assert found[-1] == (82, 85, 12.0)
+
+
+def test_segments_take_linear_time():
+    import time
+
+    began = time.process_time()
+    got = toxicity.maximal_segments([(20 * i, 1.0) for i in range(60_000)])
+    assert len(got) == 60_000 and time.process_time() - began < 20
+
+
 # ---- 7
 
 
