@@ -13,6 +13,7 @@ from __future__ import annotations
 import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import StringType, StructField, StructType
 
 from .common import texts
 
@@ -180,38 +181,67 @@ def fit(docs: DataFrame, sample_rows: int = 4000, sample_chars: int = 300):
     return langs, train(samples, len(langs))
 
 
+def _languages(texts_: list[str | None], langs: list[str], net) -> tuple[list[str | None], list[float]]:
+    """Language and score of each text. Null texts and texts without a letter: und, 0; letters, but no language learned: null, 0."""
+    spoken = [any(map(str.isalpha, t)) if t else False for t in texts_]
+    label, score = [None if ok else "und" for ok in spoken], [0.0] * len(texts_)
+    if langs:
+        p = pooled(net, [t.encode() for t, ok in zip(texts_, spoken) if ok])
+        best, top = p.argmax(axis=1), p.max(axis=1) if len(p) else []
+        for j, i in enumerate(i for i, ok in enumerate(spoken) if ok):
+            label[i], score[i] = langs[best[j]], float(min(1.0, top[j]))
+    return label, score
+
+
+def _pieces(column, most_chars: int = 4_000_000):
+    """(first row, texts) of the parts of a batch's text column, some most_chars each."""
+    rows, size, first = [], 0, 0
+    for k, text in enumerate(column):
+        rows.append(text.as_py())
+        size += len(rows[-1] or "")
+        if size > most_chars:
+            yield first, rows
+            rows, size, first = [], 0, k + 1
+    yield first, rows
+
+
 def predict(docs: DataFrame, langs: list[str], net) -> DataFrame:
-    """doc_id, held_out, lang_pred, score for every row. Null texts and texts without a letter: und, 0."""
+    """doc_id, held_out, lang_pred, score for every row. Null texts, texts without a letter, and all when no language was learned: und, 0."""
 
     def run(batches):
         import pyarrow as pa
 
         for batch in batches:
-            ids, rows, size = [], [], 0
-
-            def out():
-                spoken = [any(map(str.isalpha, t)) if t else False for t in rows]
-                p = pooled(net, [t.encode() for t, ok in zip(rows, spoken) if ok])
-                best, top = p.argmax(axis=1), p.max(axis=1) if len(p) else []
-                label, score = ["und"] * len(rows), [0.0] * len(rows)
-                for j, i in enumerate(i for i, ok in enumerate(spoken) if ok):
-                    label[i], score[i] = (langs[best[j]], float(min(1.0, top[j]))) if langs else ("und", 0.0)
-                return pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(label, pa.string()), pa.array(score, pa.float64())], names=["doc_id", "lang_pred", "score"])
-
-            for doc_id, text in zip(batch["doc_id"].to_pylist(), batch["text"]):
-                ids.append(doc_id)
-                rows.append(text.as_py())
-                size += len(rows[-1] or "")
-                if size > 4_000_000:
-                    yield out()
-                    ids, rows, size = [], [], 0
-            yield out()
+            for first, rows in _pieces(batch["text"]):
+                label, score = _languages(rows, langs, net)
+                yield pa.RecordBatch.from_arrays([batch["doc_id"].slice(first, len(rows)), pa.array([x or "und" for x in label], pa.string()), pa.array(score, pa.float64())], names=["doc_id", "lang_pred", "score"])
 
     return texts(docs).mapInArrow(run, "doc_id long, lang_pred string, score double").select("doc_id", held_out().alias("held_out"), "lang_pred", "score")
 
 
+def with_language(docs: DataFrame, column: str = "lang_pred", sample_rows: int = 4000) -> DataFrame:
+    """The rows of docs (doc_id, text, lang and any more) with the language read in each; und without a letter, null where none was learned."""
+    langs, net = fit(_labelled(docs), sample_rows)
+    names = [*docs.columns, column]
+
+    def run(batches):
+        import pyarrow as pa
+
+        for batch in batches:
+            for first, rows in _pieces(batch["text"]):
+                label, _ = _languages(rows, langs, net)
+                yield pa.RecordBatch.from_arrays([*batch.slice(first, len(rows)).columns, pa.array(label, pa.string())], names=names)
+
+    schema = StructType([StructField(f.name, f.dataType) for f in docs.schema.fields] + [StructField(column, StringType())])
+    return docs.mapInArrow(run, schema)
+
+
+def _labelled(docs: DataFrame) -> DataFrame:
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.col("lang").cast("string").alias("lang"))
+
+
 def language_id(docs: DataFrame, sample_rows: int = 4000) -> DataFrame:
     """Fit on the labelled rows of docs (doc_id, text, lang) and predict all of them; no other column is read."""
-    labelled = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.col("lang").cast("string").alias("lang"))
+    labelled = _labelled(docs)
     langs, net = fit(labelled, sample_rows)
     return predict(docs, langs, net)

@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 
 from boxpath.llm.common import load, materialise
 from boxpath.llm.decontamination import contamination
-from boxpath.llm.language_id import language_id
+from boxpath.llm.language_id import with_language
 from boxpath.llm.ngram_join import ngram_join
 from boxpath.llm.packing import pack_documents
 from boxpath.llm.substring_dedup import remove_repeats
@@ -23,9 +23,11 @@ SHINGLE_WORDS, PERCENT = 5, 80
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents in which the network reads some language; null texts and texts without a letter (und) go. lang stays as given."""
-    found = language_id(docs).where("lang_pred <> 'und'").select("doc_id").distinct()
-    return docs.where(F.col("text").rlike(r"\p{L}")).join(found, "doc_id", "left_semi")
+    """Documents in which the network reads some language; null texts and texts without a letter (und) go. lang stays as given.
+
+    Each row is judged by its own text, whatever its doc_id; where no language could be learned, rows with letters stay.
+    """
+    return with_language(docs, "_lang_pred").where("_lang_pred is null or _lang_pred <> 'und'").drop("_lang_pred")
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -14,3 +14,19 @@ def test_stages_on_a_small_table(spark, sf):
     assert not {10_001, 10_002} & seen[0]
     assert all(b <= a for a, b in zip(seen, seen[1:])) and seen[-1] == seen[-2]
     assert len(seen[0]) == 60
+
+
+SCHEMA = "doc_id long, text string, lang string, source string, n_chars long"
+
+
+def test_language_stage_judges_rows_by_their_own_text(spark, sf):
+    rows = [(k, "some words of a text here", "en", "s", 25) for k in range(20)]
+    rows += [(None, "no number but words", "en", "s", 19), (None, "12 !", "en", "s", 4), (None, None, "en", "s", 0), (3, None, "en", "s", 0), (3, "99", "en", "s", 2)]
+    kept = p.identify_language(spark, spark.createDataFrame(rows, SCHEMA), sf).collect()
+    assert sorted((tuple(r) for r in kept), key=str) == sorted(rows[:21], key=str)
+
+
+def test_language_stage_keeps_documents_when_no_language_was_learned(spark, sf):
+    rows = [(k, "some words of a text here", None, "s", 25) for k in range(8)] + [(8, "12 !", None, "s", 4), (9, None, None, "s", 0)]
+    kept = p.identify_language(spark, spark.createDataFrame(rows, SCHEMA), sf).collect()
+    assert sorted(r["doc_id"] for r in kept) == list(range(8))
