@@ -135,9 +135,9 @@ def product_sites(part: DataFrame) -> DataFrame:
 
 
 def sessions(events: DataFrame, gap_seconds: int = 3600) -> DataFrame:
-    """Sessions of a user as boxes: x = seconds, y = value range in cents (both ends included, so a single event has width 1)."""
+    """Sessions of a user as boxes: x = seconds (nearest), y = value range in cents (both ends included, so a single event has width 1)."""
     w = Window.partitionBy("user_id").orderBy("ts", "event_id")
-    t = F.unix_timestamp("ts")
+    t = F.bround(F.unix_micros(F.col("ts").cast("timestamp")) / 1e6).cast("long")
     rows = events.where("ts is not null").withColumn("t", t).withColumn("new", F.coalesce((F.col("t") - F.lag("t").over(w) > gap_seconds).cast("int"), F.lit(1)))
     rows = rows.withColumn("session", F.sum("new").over(w.rowsBetween(Window.unboundedPreceding, 0)))
     cents = F.round(F.col("value") * 100).cast("long")
