@@ -79,44 +79,80 @@ def parse(html: str | None) -> _Node:
     return b.root
 
 
-def _place(n: _Node, x: int, y: int, width: int) -> tuple[int, int]:
-    """Lay out a node's children from (x, y) down; returns the right and lower end."""
-    right, low, line_x, line_y, line_h = x, y, x, y, 0
+def _flow(n: _Node, width: int):
+    """Lay out a node's children from (0, 0) down: yields (child, width), is sent what that child's own layout returned.
+
+    Returns the right and lower end, the node's box and where its children went (child, its width, x, y, box).
+    """
+    right, low, line_x, line_y, line_h, went = 0, 0, 0, 0, 0, []
     for c in n.children:
         if c.kind == "comment" or c.label in HIDDEN:
             continue
+        at_x, at_y, wide, box = line_x, line_y, width, None
         if c.kind == "text":
             size = len(" ".join(c.text.split())) * CHAR
             lines = max(1, -(-size // max(CHAR, width)))
-            if line_x > x and line_x + min(size, width) > x + width:
-                line_x, line_y, line_h = x, line_y + line_h, 0
+            if line_x > 0 and line_x + min(size, width) > width:
+                line_x, line_y, line_h = 0, line_y + line_h, 0
             w = max(CHAR, min(size, width))
-            c.box = (line_x, line_x + w, line_y, line_y + LINE * lines)
+            at_x, at_y, box = 0, 0, (line_x, line_x + w, line_y, line_y + LINE * lines)
             line_x, line_h = line_x + w, max(line_h, LINE * lines)
         elif c.label == "li":
-            r, b = _place(c, line_x, line_y, x + width - line_x)
-            if r > x + width and line_x > x:
-                line_x, line_y, line_h = x, line_y + line_h, 0
-                r, b = _place(c, line_x, line_y, width)
-            line_x, line_h = r + CHAR, max(line_h, b - line_y)
+            wide = width - line_x
+            r, b, box, _ = yield c, wide
+            if line_x + r > width and line_x > 0:
+                line_x, line_y, line_h = 0, line_y + line_h, 0
+                at_x, at_y, wide = line_x, line_y, width
+                r, b, box, _ = yield c, wide
+            line_x, line_h = line_x + r + CHAR, max(line_h, b)
         elif c.label in BLOCK:
             if line_h:
-                line_x, line_y, line_h = x, line_y + line_h, 0
-            _, b = _place(c, x, line_y, width)
-            line_y = b
+                line_y, line_h = line_y + line_h, 0
+                line_x = 0
+            at_x, at_y = 0, line_y
+            _, b, box, _ = yield c, wide
+            line_y += b
+        elif c.label == "br":
+            line_x, line_y, line_h = 0, line_y + max(line_h, LINE), 0
+            continue
         else:
-            if c.label == "br":
-                line_x, line_y, line_h = x, line_y + max(line_h, LINE), 0
-                continue
-            r, b = _place(c, line_x, line_y, max(CHAR, x + width - line_x))
-            line_x, line_h = r, max(line_h, b - line_y)
-        if c.box:
-            right, low = max(right, c.box[1]), max(low, c.box[3])
-    low = max(low, line_y + line_h)
-    boxes = [c.box for c in n.children if c.box]
-    if boxes:
-        n.box = (min(b[0] for b in boxes), max(b[1] for b in boxes), min(b[2] for b in boxes), max(b[3] for b in boxes))
-    return right, low
+            wide = max(CHAR, width - line_x)
+            r, b, box, _ = yield c, wide
+            line_x, line_h = line_x + r, max(line_h, b)
+        if box:
+            box = (at_x + box[0], at_x + box[1], at_y + box[2], at_y + box[3])
+            right, low = max(right, box[1]), max(low, box[3])
+        went.append((c, wide, at_x, at_y, box))
+    boxes = [w[4] for w in went if w[4]]
+    own = (min(b[0] for b in boxes), max(b[1] for b in boxes), min(b[2] for b in boxes), max(b[3] for b in boxes)) if boxes else None
+    return right, max(low, line_y + line_h), own, went
+
+
+def _place(root: _Node, x: int, y: int, width: int) -> None:
+    """Give every drawn node below root, and root, its box; trees of any depth, each node laid out once for each width it is tried at."""
+    known: dict[tuple[int, int], tuple] = {}
+    stack, answer = [((id(root), width), _flow(root, width))], None
+    while stack:
+        key, flow = stack[-1]
+        try:
+            child, wide = flow.send(answer)
+        except StopIteration as end:
+            known[key] = answer = end.value
+            stack.pop()
+            continue
+        answer = known.get((id(child), wide))
+        if answer is None:
+            stack.append(((id(child), wide), _flow(child, wide)))
+    own = known[id(root), width][2]
+    root.box = own and (x + own[0], x + own[1], y + own[2], y + own[3])
+    todo = [(root, width, x, y)]
+    while todo:
+        n, wide, left, top = todo.pop()
+        for c, w, dx, dy, box in known[id(n), wide][3]:
+            if box:
+                c.box = (left + box[0], left + box[1], top + box[2], top + box[3])
+            if c.kind != "text":
+                todo.append((c, w, left + dx, top + dy))
 
 
 def rows(root: _Node):
@@ -142,8 +178,8 @@ def rows(root: _Node):
 SCHEMA = "doc_id long, node_id int, post int, level int, parent int, sib_pos int, kind string, label string, attrs map<string,string>, text string, visible boolean, x0 int, x1 int, y0 int, y1 int"
 
 
-def pages(table: DataFrame, most_depth: int = 200) -> DataFrame:
-    """Node table of page_id, html. Null html is a lone root; trees deeper than most_depth are parsed but not drawn."""
+def pages(table: DataFrame) -> DataFrame:
+    """Node table of page_id, html. Null html is a lone root."""
 
     def run(batches):
         import pyarrow as pa
@@ -154,11 +190,8 @@ def pages(table: DataFrame, most_depth: int = 200) -> DataFrame:
             found = []
             for page, html in zip(batch["page_id"].to_pylist(), batch["html"]):
                 root = parse(html.as_py())
-                flat = rows(root)
-                if max(r[2] for r in flat) <= most_depth:
-                    _place(root, 0, 0, WIDTH)
-                    flat = rows(root)
-                for r in flat:
+                _place(root, 0, 0, WIDTH)
+                for r in rows(root):
                     b = r[9]
                     drawn = b is not None and b[0] < b[1] and b[2] < b[3]
                     found.append((page, *r[:7], list(r[7].items()), r[8], drawn, *(b if drawn else (None,) * 4)))

@@ -27,3 +27,16 @@ def test_pages(spark):
     out = html.pages(rows).collect()
     assert [r["text"] for r in out if r["kind"] == "text"] == ["a & b"] and sum(r["kind"] == "root" for r in out) == 3
     assert html.pages(rows.limit(0)).collect() == []
+
+
+def test_deep_pages_are_drawn_whole():
+    deep = html.parse("<article><h1>Title</h1>" + "<b>x" * 3000 + "</article>")
+    html._place(deep, 0, 0, html.WIDTH)
+    drawn = [r for r in html.rows(deep) if r[9]]
+    assert max(r[2] for r in drawn) > 3000 and next(r for r in drawn if r[6] == "h1")[9] == (0, 40, 0, 16)
+
+
+def test_nested_lists_are_not_laid_out_twice_at_every_level():
+    page = html.parse("<ul>" + ("<li>" + "y" * 60 + "<li>" + "y" * 60 + "<ul>") * 60)
+    html._place(page, 0, 0, html.WIDTH)
+    assert all(r[9] for r in html.rows(page) if r[5] == "text")
