@@ -118,10 +118,11 @@ BUNDLES = "name string, frames int, records long, data binary, ids array<long>,
 def write_bundles(pages: DataFrame) -> DataFrame:
     """Table of bundles (one row each, with its index, in the shared folder) of page_id, url, html; null html counts as empty."""
     own = pages.select(F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"), F.coalesce(F.col("html").cast("string"), F.lit("")).alias("html"))
-    long_ = own.where(F.octet_length("html") >= LEAST_REVISIT).select("page_id", F.sha2(F.col("html").cast("binary"), 256).alias("digest"))
+    own = own.withColumn("digest", F.when(F.octet_length("html") >= LEAST_REVISIT, F.sha2(F.col("html").cast("binary"), 256)))
+    long_ = own.where("digest is not null").select("page_id", "digest")
     first = long_.groupBy("digest").agg(F.min("page_id").alias("refers_to"), F.max("page_id").alias("last")).where("last > refers_to")
-    again = long_.join(first, "digest").where("page_id > refers_to").select("page_id", "refers_to").distinct()
-    rows = own.join(again, "page_id", "left")
+    again = long_.join(first, "digest").where("page_id > refers_to").select("page_id", "digest", "refers_to").distinct()
+    rows = own.join(again, ["page_id", "digest"], "left").drop("digest")
 
     def run(batches):
         import pyarrow as pa

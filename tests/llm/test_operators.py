@@ -372,6 +372,15 @@ def test_warc(spark):
     assert warc.warc_bundles(pages.limit(0)).collect() == []
 
 
+def test_warc_judges_rows_of_one_page_id_by_their_own_payload(spark):
+    a, b, c = ("<p>" + x * 200 for x in "abc")
+    rows = [(1, "u", a), (2, "u", b), (5, "u", a), (5, "u", c), (6, "u", a), (6, "u", b)]
+    got = collect(warc.warc_bundles(spark.createDataFrame(rows, "page_id long, url string, html string")), "page_id", "payload_digest", "record_type", "refers_to")
+    sha = lambda t: hashlib.sha256(t.encode()).hexdigest()
+    revisit = {(5, a): 1, (6, a): 1, (6, b): 2}
+    assert got == sorted(((i, sha(t), "revisit" if (i, t) in revisit else "response", revisit.get((i, t))) for i, _, t in rows), key=str)
+
+
 def test_frames_are_independent():
     w = warc.BundleWriter(frame_bytes=300)
     for i in range(20):
