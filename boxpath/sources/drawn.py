@@ -56,8 +56,14 @@ def order_sheets(lineitem: DataFrame) -> DataFrame:
     return unfold(lines, F.when(s == 1, F.concat(top, body)).otherwise(body))
 
 
-def contact_pages(customer: DataFrame) -> DataFrame:
-    """Galleries of photo, name and balance, in three arrangements (grid of 4, column, strip), CONTACTS_A_PAGE to a page.
+def _paged(rows: DataFrame, most: int | None) -> tuple[DataFrame, Column]:
+    """rows with i, the place on the page of record k, and the page's number; one page holds all where most is None."""
+    k = F.col("k")
+    return rows.withColumn("i", (k if most is None else k % most).cast("int")), F.lit(0) if most is None else F.floor(k / most)
+
+
+def contact_pages(customer: DataFrame, most: int | None = CONTACTS_A_PAGE) -> DataFrame:
+    """Galleries of photo, name and balance, in three arrangements (grid of 4, column, strip), `most` to a page (None: whole galleries).
 
     doc_id = 3 * (segment rank * 1e6 + page) + arrangement. The photo (100 x 100) has its name and balance south of it
     and narrower than itself. Nodes: page 0, then for contact i a div at 4i + 1, photo, name, balance.
@@ -66,7 +72,8 @@ def contact_pages(customer: DataFrame) -> DataFrame:
     kind = F.pmod(F.col("c_custkey"), F.lit(3))
     of = Window.partitionBy("c_mktsegment", "kind").orderBy("c_custkey")
     rows = customer.join(F.broadcast(segments), "c_mktsegment").withColumn("kind", kind).withColumn("k", F.row_number().over(of) - 1)
-    rows = rows.withColumn("i", (F.col("k") % CONTACTS_A_PAGE).cast("int")).withColumn("doc_id", (3 * (F.col("s") * 1_000_000 + F.floor(F.col("k") / CONTACTS_A_PAGE)) + F.col("kind")).cast("long"))
+    rows, page = _paged(rows, most)
+    rows = rows.withColumn("doc_id", (3 * (F.col("s") * 1_000_000 + page) + F.col("kind")).cast("long"))
     rows = rows.withColumn("n", F.count("*").over(Window.partitionBy("doc_id")))
     i = F.col("i")
     col = F.when(F.col("kind") == 0, i % 4).when(F.col("kind") == 1, 0).otherwise(i)
@@ -85,15 +92,16 @@ def contact_pages(customer: DataFrame) -> DataFrame:
     return unfold(rows, F.when(i == 0, F.concat(top, body)).otherwise(body))
 
 
-def profile_lists(customer: DataFrame) -> DataFrame:
-    """Profiles one below the other, RECORDS_A_SITE to a page: a photo, and east of it name, balance and segment.
+def profile_lists(customer: DataFrame, most: int | None = RECORDS_A_SITE) -> DataFrame:
+    """Profiles one below the other, `most` to a page (None: whole lists): a photo, and east of it name, balance and segment.
 
     doc_id = nation * 1e6 + page; record i: photo at x 10..110, y 150i+10..150i+110; texts at x 130, 20 apart.
     Nodes: page 0, then photo 4i + 1 and three texts, all children of the page.
     """
     of = Window.partitionBy("c_nationkey").orderBy("c_custkey")
     rows = customer.withColumn("k", F.row_number().over(of) - 1)
-    rows = rows.withColumn("i", (F.col("k") % RECORDS_A_SITE).cast("int")).withColumn("doc_id", (F.col("c_nationkey") * 1_000_000 + F.floor(F.col("k") / RECORDS_A_SITE)).cast("long"))
+    rows, page = _paged(rows, most)
+    rows = rows.withColumn("doc_id", (F.col("c_nationkey") * 1_000_000 + page).cast("long"))
     rows = rows.withColumn("n", F.count("*").over(Window.partitionBy("doc_id")))
     i = F.col("i")
     y, at = 150 * i + 10, 4 * i + 1
@@ -104,8 +112,8 @@ def profile_lists(customer: DataFrame) -> DataFrame:
     return unfold(rows, F.when(i == 0, F.concat(top, body)).otherwise(body))
 
 
-def product_sites(part: DataFrame) -> DataFrame:
-    """Shop pages by brand, RECORDS_A_SITE products each: photo, name east of it, price below the name; sponsor boxes at the left.
+def product_sites(part: DataFrame, most: int | None = RECORDS_A_SITE) -> DataFrame:
+    """Shop pages by brand, `most` products each (None: whole sites): photo, name east of it, price below the name; sponsor boxes at the left.
 
     doc_id = brand number * 1e6 + page. Three DOM encodings (brand number mod 3): flat; name and price under a div;
     price before name in document order. Every fifth product has a sponsor (photo and text) beside it that shares the
@@ -113,7 +121,8 @@ def product_sites(part: DataFrame) -> DataFrame:
     """
     number = F.regexp_extract("p_brand", r"(\d+)", 1).cast("int")
     rows = part.withColumn("brand", number).withColumn("k", F.row_number().over(Window.partitionBy("brand").orderBy("p_partkey")) - 1)
-    rows = rows.withColumn("i", (F.col("k") % RECORDS_A_SITE).cast("int")).withColumn("doc_id", (F.col("brand") * 1_000_000 + F.floor(F.col("k") / RECORDS_A_SITE)).cast("long"))
+    rows, page = _paged(rows, most)
+    rows = rows.withColumn("doc_id", (F.col("brand") * 1_000_000 + page).cast("long"))
     rows = rows.withColumn("n", F.count("*").over(Window.partitionBy("doc_id"))).withColumn("form", F.col("brand") % 3)
     i, form = F.col("i"), F.col("form")
     y, at = 130 * i + 10, 7 * i + 1

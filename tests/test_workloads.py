@@ -17,3 +17,11 @@ def test_sessions_of_other_users(spark, tmp_path):
     assert get("wl_sessions") == []
     assert get("wl_sessions_others") == [(2, 1, 1)]  # equal boxes are not contained
     assert get("jn_interval_sessions") == [(1, 1, 2), (1, 2, 1), (2, 1, 2), (2, 2, 1), (3, 1, 2)]
+
+
+def test_whole_documents_lose_no_record_at_a_page_border(spark, tmp_path):
+    rows = [(k, f"Customer#{k}", 4, float(k), "BUILDING") for k in range(1, 42)]  # 41: the last one would be alone on a page of 40
+    spark.createDataFrame(rows, "c_custkey long, c_name string, c_nationkey int, c_acctbal double, c_mktsegment string").write.parquet(str(tmp_path / "customer.parquet"))
+    for name in ("wl_profile_whole", "wl_contacts_whole"):
+        got = queries.QUERIES[name](spark, str(tmp_path)).collect()
+        assert sorted(r["name"] for r in got) == sorted(r[1] for r in rows)
