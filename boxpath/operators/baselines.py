@@ -1,4 +1,4 @@
-"""What the path language is compared with: DOM paths, runs of similar siblings, paths induced from samples, relation algebra."""
+"""What the path language is compared with: DOM paths, runs of similar siblings, paths induced from samples, productions of a visual grammar."""
 
 from __future__ import annotations
 
