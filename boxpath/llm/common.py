@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import gc
 import re
 import sys
 import tempfile
@@ -24,16 +23,31 @@ def shared_dir(spark: SparkSession) -> str:
     return f"{base.rstrip('/')}/boxpath-{uuid.uuid4().hex}"
 
 
+#: A setting of SQL (not one fixed at start) by which Spark deletes a query's shuffle files when the query has ended.
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
 def materialise(df: DataFrame, name: str) -> DataFrame:
-    """Write df as a table in the shared folder and read it again: cuts lineage and survives lost executors."""
+    """Write df as a table in the shared folder and read it again: cuts lineage, survives lost executors, and frees the shuffle files behind it."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{name}"
-    df.write.parquet(path)
-    gc.collect()  # plans that nobody holds any more; Spark's cleaner then deletes the shuffle files behind them
-    spark.sparkContext._jvm.System.gc()
+    before = spark.conf.get(CLEANUP)
+    spark.conf.set(CLEANUP, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.set(CLEANUP, before)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def discard(*tables: DataFrame) -> None:
+    """Delete tables that materialise wrote, once nothing reads them any more."""
+    for t in tables:
+        folder = t.sparkSession._jvm.org.apache.hadoop.fs.Path(t.inputFiles()[0]).getParent() if t.inputFiles() else None
+        if folder is not None:
+            folder.getFileSystem(t.sparkSession._jsc.hadoopConfiguration()).delete(folder, True)
+
+
 def load(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
@@ -140,6 +154,28 @@ def signed(h: np.ndarray) -> np.ndarray:
     return h.astype(np.uint64).view(np.int64)
 
 
+def grouped(batches, key: str):
+    """Arrow tables made of whole groups of equal neighbours in a column, from batches that may cut groups; holds one group and one batch."""
+    import pyarrow as pa
+
+    held: list = []
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        k = batch[key].to_numpy()
+        cut = int(np.argmax(k[::-1] != k[-1])) if k[0] != k[-1] else batch.num_rows  # rows of the last group
+        first = batch.num_rows - cut
+        if held and held[-1][key][held[-1].num_rows - 1].as_py() != k[0]:
+            yield pa.Table.from_batches(held)
+            held = []
+        if first:
+            yield pa.Table.from_batches([*held, batch.slice(0, first)])
+            held = []
+        held.append(batch.slice(first))
+    if held:
+        yield pa.Table.from_batches(held)
+
+
 class BitFilter:
     """Membership bitmap of hashed values, of a fixed size; answers "maybe" or "no"."""
 

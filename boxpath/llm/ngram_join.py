@@ -1,36 +1,34 @@
 """Exact Jaccard self-join of word-shingle sets in metric space, and the classes it connects.
 
-Jaccard distance is a metric, so regions around pivots and windows from the
-triangle inequality partition the join. Unrelated documents are all at
-distance 1 from any pivot, which would put every document into every window;
-two levels of pivots avoid that:
-
-* Level 1 pivots are single shingles in a global order, rarest classes first.
-  A document's own region is that of its first shingle. A partner that shares
-  none of the shingles before some point differs by all of them, so the
-  document is replicated (its window) exactly as far as the distance bound
-  allows: to its first n - ceil(t n) + 1 shingles.
-* Inside a region the pivots are documents. Members within the radius of a
-  pivot are linked to it and need no further pairs among themselves; members
-  beyond twice the radius cannot reach those within it; what remains goes on
-  recursively, small regions being joined in full.
-
-Equal sets are collapsed first. Pairs are verified on whole sets; bucket
-counts of the sets give an upper bound of the similarity that spares most
-verifications and is exact as a filter.
+Jaccard distance is a metric, so Voronoi regions around pivots, with windows from the triangle inequality, part the join.
+Unrelated documents are all at distance 1 from any pivot, which would put every document into every window; so regions are
+made in two metrics, after a first level that brings together what can be near at all:
+
+1. Neighbourhoods. Documents that link share one of the first n - ceil(t n) + 1 shingles of any common order (rarest
+   classes first here). A neighbourhood is a shingle's documents, in runs of sizes without a gap of more than t.
+2. Voronoi regions of counts. A set's counts in 256 buckets, under the sum of absolute differences, are at a distance that
+   bounds the symmetric difference from below. Neighbourhoods are cut around pivots, boundary documents replicated by
+   windows, and regions joined recursively. What this connects are clusters: no link leaves a cluster.
+3. Voronoi regions of sets. Each cluster's whole sets, sent once, are joined in the same way under the Jaccard distance.
+
+Equal sets are collapsed first; a set goes by its 64-bit hash. Regions too large for one task are cut on the cluster
+(regions.split).
 """
 
 from __future__ import annotations
 
 import numpy as np
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import BitFilter, bit_filter, materialise, signed, texts, window_hashes, word_hashes
+from . import regions
+from .common import BitFilter, bit_filter, discard, grouped, materialise, mix64, signed, texts, window_hashes, word_hashes
 
 CELLS = 1 << 18  # of the frequency sketch that orders shingles
-BUCKETS = 64  # of the counts that bound similarities
-LEAF = 500  # pairs up to which a region is joined in full; ten times more on each further level, so that the recursion ends
+BUCKETS = 256  # of the counts that bound distances
+HOT = 6  # frequency class (64 times the mean) from which a shingle counts as shared without a look
+REGION_POINTS = 20_000  # points of a neighbourhood in one task
+CLUSTER_SHINGLES = 8_000_000  # shingles of a cluster in one task
 
 
 def shingles(text: str | None, width: int) -> np.ndarray:
@@ -38,39 +36,49 @@ def shingles(text: str | None, width: int) -> np.ndarray:
     return np.unique(window_hashes(word_hashes((text or "").encode("utf-8", "surrogatepass").lower()), width))  # lower() of bytes changes A-Z only
 
 
+def _key(s: np.ndarray) -> int:
+    import xxhash
+
+    return xxhash.xxh3_64_intdigest(s.tobytes()) - 2**63
+
+
 def _scan(docs: DataFrame, width: int) -> DataFrame:
-    """A row for every document (kind 0: size, two hashes of its set, bucket counts) and the task's sketch counts (kind 1: cell, count)."""
+    """A row for every document (kind 0: size, hash of its set, bucket counts) and the task's sketch counts (kind 1: cell, count)."""
 
     def run(batches):
         import pyarrow as pa
-        import xxhash
 
-        names = ["kind", "doc_id", "n", "h1", "h2", "buckets"]
-        kinds = [pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.binary()]
-        cells = np.zeros(CELLS, dtype=np.int64)
+        names = ["kind", "doc_id", "n", "node", "counts"]
+        kinds = [pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.binary()]
+        cells, held, size = np.zeros(CELLS, dtype=np.int64), [], 0
+
+        def add():
+            return np.bincount(np.concatenate(held).view(np.int64) & (CELLS - 1), minlength=CELLS) if held else 0
+
         for batch in batches:
             rows = []
             for doc_id, text in zip(batch["doc_id"].to_pylist(), batch["text"]):
                 s = shingles(text.as_py(), width)
-                cells += np.bincount((s & np.uint64(CELLS - 1)).astype(np.int64), minlength=CELLS) if len(s) > 50_000 else 0
-                if len(s) <= 50_000:
-                    np.add.at(cells, (s & np.uint64(CELLS - 1)).astype(np.int64), 1)
-                full = xxhash.xxh3_128_intdigest(s.tobytes())
-                counts = np.bincount((s >> np.uint64(58)).astype(np.int64), minlength=BUCKETS).clip(max=65535).astype("<u2")
-                rows.append((0, doc_id, len(s), (full & (2**64 - 1)) - 2**63, (full >> 64) - 2**63, counts.tobytes()))
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows) if rows else [()] * 6, kinds)], names=names)
+                held.append(s)
+                size += len(s)
+                if size > 1 << 20:
+                    cells += add()
+                    held, size = [], 0
+                counts = np.bincount((s >> np.uint64(56)).astype(np.int64), minlength=BUCKETS).clip(max=255).astype(np.uint8)
+                rows.append((0, doc_id, len(s), _key(s), counts.tobytes()))
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows) if rows else [()] * 5, kinds)], names=names)
+        cells += add()
         at = np.nonzero(cells)[0]
-        none = pa.nulls(len(at), pa.int64())
-        yield pa.RecordBatch.from_arrays([pa.array(np.ones(len(at), dtype=np.int32)), none, pa.array(cells[at]), pa.array(at), none, pa.nulls(len(at), pa.binary())], names=names)
+        yield pa.RecordBatch.from_arrays([pa.array(np.ones(len(at), dtype=np.int32)), pa.nulls(len(at), pa.int64()), pa.array(cells[at]), pa.array(at), pa.nulls(len(at), pa.binary())], names=names)
 
-    return docs.mapInArrow(run, "kind int, doc_id long, n long, h1 long, h2 long, buckets binary")
+    return docs.mapInArrow(run, "kind int, doc_id long, n long, node long, counts binary")
 
 
 def _ranks(scan: DataFrame) -> np.ndarray:
     """Frequency class of every sketch cell: 0 up to twice the mean, one more for every doubling."""
-    rows = scan.where("kind = 1").groupBy("h1").agg(F.sum("n").alias("n")).toArrow()  # at most CELLS rows
+    rows = scan.where("kind = 1").groupBy("node").agg(F.sum("n").alias("n")).toArrow()  # at most CELLS rows
     counts = np.zeros(CELLS)
-    counts[rows["h1"].to_numpy()] = rows["n"].to_numpy()
+    counts[rows["node"].to_numpy()] = rows["n"].to_numpy()
     level = np.log2(np.maximum(counts / max(1e-9, counts.mean()), 1e-9))
     return np.clip(np.floor(level), 0, 31).astype(np.uint64)
 
@@ -81,150 +89,144 @@ def prefix_length(n: int, percent: int) -> int:
 
 
 def _prefixes(docs: DataFrame, width: int, percent: int, ranks) -> DataFrame:
-    """(shingle, set): the level-1 regions that each document's set reaches; equal sets give equal rows."""
+    """(shingle, n, node, hot): the neighbourhoods that each document's set reaches; equal sets give equal rows."""
 
     def run(batches):
         import pyarrow as pa
-        import xxhash
 
         order, seen = ranks.value, set()
         for batch in batches:
-            out, owner = [], []
+            out, owner, sizes, hot = [], [], [], []
             for text in batch["text"]:
                 s = shingles(text.as_py(), width)
-                own = xxhash.xxh3_128_intdigest(s.tobytes())
+                own = _key(s)
                 if len(s) and own not in seen:  # copies within a task are sent once
                     if len(seen) < 500_000:
                         seen.add(own)
-                    by = (order[(s & np.uint64(CELLS - 1)).astype(np.int64)] << np.uint64(58)) | (s >> np.uint64(6))
+                    rank = order[s.view(np.int64) & (CELLS - 1)]
+                    by = (rank << np.uint64(58)) | (s >> np.uint64(6))
                     k = prefix_length(len(s), percent)
-                    first = s[np.argsort(by, kind="stable")[:k]]
-                    out.append(signed(first))
-                    owner.append(np.full(k, (own & (2**64 - 1)) - 2**63, dtype=np.int64))
-            empty = np.zeros(0, dtype=np.int64)
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(out) if out else empty), pa.array(np.concatenate(owner) if owner else empty)], names=["shingle", "h1"])
-
-    return docs.mapInArrow(run, "shingle long, h1 long")
+                    first = np.argpartition(by, k - 1)[:k] if k < len(s) else np.arange(len(s))
+                    out.append(signed(s[first]))
+                    hot.append(rank[first] >= HOT)
+                    owner.append(np.full(k, own, dtype=np.int64))
+                    sizes.append(np.full(k, len(s), dtype=np.int32))
+            join = lambda parts, kind: pa.array(np.concatenate(parts) if parts else np.zeros(0, dtype=kind))
+            yield pa.RecordBatch.from_arrays([join(out, np.int64), join(sizes, np.int32), join(owner, np.int64), join(hot, bool)], names=["shingle", "n", "node", "hot"])
 
+    return docs.mapInArrow(run, "shingle long, n int, node long, hot boolean")
 
-def _classes(scan: DataFrame) -> DataFrame:
-    """Distinct non-empty sets: node id, size, bucket counts, smallest document."""
-    one = scan.where("kind = 0 and n > 0 and doc_id is not null").groupBy("h1", "h2", "n").agg(F.min("doc_id").alias("rep"), F.first("buckets").alias("buckets"))
-    return materialise(one.withColumn("node", F.monotonically_increasing_id()), "classes")
 
+def _neighbourhoods(prefixes: DataFrame, percent: int) -> DataFrame:
+    """Distinct (region, node): rows of prefixes that have a neighbour of a possible size at their shingle.
 
-def _shared(prefixes: DataFrame) -> DataFrame:
-    """The distinct rows of prefixes whose shingle some other set has too: one shuffle, a sort, and a scan that holds one row."""
+    One shuffle, a sort by shingle and size, and a scan that holds one row. Rows of hot shingles are dealt by node too
+    and kept without a look.
+    """
 
     def run(batches):
         import pyarrow as pa
 
         last = None
-        row = lambda a, b: pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["shingle", "h1"])
         for batch in batches:
             if not batch.num_rows:
                 continue
-            s, h, before = batch["shingle"].to_numpy(), batch["h1"].to_numpy(), False
+            s, n, h, hot = (batch[c].to_numpy(zero_copy_only=False) for c in ("shingle", "n", "node", "hot"))
+            n, first, before = n.astype(np.int64), None, False
             if last is not None:
-                s, h, before = np.append(last[0], s), np.append(last[1], h), last[2]
-            new = np.append(True, (s[1:] != s[:-1]) | (h[1:] != h[:-1]))
-            s, h = s[new], h[new]
-            same, shared = s[1:] == s[:-1], np.zeros(len(s), dtype=bool)
-            shared[1:] |= same
-            shared[:-1] |= same
-            shared[0] |= before
-            last = (s[-1], h[-1], bool(shared[-1]))
-            yield row(s[:-1][shared[:-1]], h[:-1][shared[:-1]])
-        if last is not None and last[2]:
-            yield row(np.array([last[0]]), np.array([last[1]]))
-
-    return prefixes.repartition("shingle").sortWithinPartitions("shingle", "h1").mapInArrow(run, "shingle long, h1 long")
-
-
-def _level_one(prefixes: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
-    """(region, node, side, weight) of level-1 regions with two members or more; regions with the same members are kept once.
-
-    weight: the share of a node's prefix that others share. It is highest for the text that a group's variants were
-    made from, which is the best pivot.
-    """
-    members = materialise(_shared(prefixes).join(classes.select("h1", "node"), "h1").select("shingle", "node").distinct(), "members")
-    signs = members.groupBy("shingle").agg(F.count("*").alias("m"), F.sum(F.xxhash64("node").bitwiseAND(0xFFFFFFFF)).alias("s1"), F.sum(F.xxhash64("node", F.lit(1)).bitwiseAND(0xFFFFFFFF)).alias("s2"))
-    kept = signs.groupBy("m", "s1", "s2").agg(F.min("shingle").alias("shingle"))
-    prefix = F.col("n") - F.ceil(F.col("n") * percent / 100) + 1
-    weights = members.groupBy("node").agg(F.count("*").alias("shared")).join(classes.select("node", "n"), "node").select("node", (F.col("shared") / prefix).alias("weight"))
-    return materialise(members.join(kept.select("shingle"), "shingle").join(weights, "node").select(F.col("shingle").alias("region"), "node", F.lit(0).alias("side"), "weight"), "regions")
-
-
-def _sets(docs: DataFrame, width: int, nodes: DataFrame, classes: DataFrame) -> DataFrame:
-    """(node, set) for the nodes that stand in some region."""
-    wanted = classes.join(nodes, "node", "left_semi").select("node", "h1", "h2", "rep")
-    bits = docs.sparkSession.sparkContext.broadcast(bit_filter(wanted, "h1", 26))
-
-    def run(batches):
-        import pyarrow as pa
-        import xxhash
-
-        maybe, seen = BitFilter(bits.value), set()
-        for batch in batches:
-            rows = []
-            for doc_id, text in zip(batch["doc_id"].to_pylist(), batch["text"]):
-                s = shingles(text.as_py(), width)
-                full = xxhash.xxh3_128_intdigest(s.tobytes())
-                h1, h2 = (full & (2**64 - 1)) - 2**63, (full >> 64) - 2**63
-                if len(s) and maybe.maybe(np.array([h1], dtype=np.int64))[0] and (h1, h2) not in seen:
-                    if len(seen) < 1_000_000:
-                        seen.add((h1, h2))  # spares copies within a task; a doubled row is dropped below
-                    rows.append((doc_id, h1, h2, s.tobytes()))
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows) if rows else [()] * 4, [pa.int64(), pa.int64(), pa.int64(), pa.binary()])], names=["doc_id", "h1", "h2", "set"])
-
-    found = docs.mapInArrow(run, "doc_id long, h1 long, h2 long, set binary")
-    return materialise(found.join(wanted.select("node", "h1", "h2"), ["h1", "h2"]).groupBy("node").agg(F.first("set").alias("set")), "sets")
-
-
-def _bounded(pairs: DataFrame, classes: DataFrame) -> DataFrame:
-    """pairs (pivot, node) with an upper bound of the overlap of the two sets, from their bucket counts."""
-    a = classes.select(F.col("node").alias("pivot"), F.col("n").alias("n_pivot"), F.col("buckets").alias("b_pivot"))
-    b = classes.select("node", "n", F.col("buckets").alias("b_node"))
+                s, n, h, hot = np.append(last[0], s), np.append(last[1], n), np.append(last[2], h), np.append(last[3], hot)
+                first, before = last[4], last[5]
+            new = np.append(True, (s[1:] != s[:-1]) | (h[1:] != h[:-1]) | (n[1:] != n[:-1]))
+            s, n, h, hot = s[new], n[new], h[new], hot[new]
+            near = (s[1:] == s[:-1]) & (n[:-1] * 100 >= n[1:] * percent)
+            start = np.maximum.accumulate(np.where(np.append(True, ~near), np.arange(len(s)), 0))
+            low = n[start]
+            if first is not None:
+                low = np.where(start == 0, first, low)  # the run of the row held over began before
+            alive = hot | np.append(before, near) | np.append(near, False)
+            region = np.where(hot, s, mix64(s.view(np.uint64) ^ (low.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))).view(np.int64))
+            last = (s[-1], n[-1], h[-1], hot[-1], low[-1], bool(alive[-1]))
+            keep = alive[:-1]
+            yield pa.RecordBatch.from_arrays([pa.array(region[:-1][keep]), pa.array(h[:-1][keep])], names=["region", "node"])
+        if last is not None and last[5]:
+            region = last[0] if last[3] else mix64(np.array([last[0]]).view(np.uint64) ^ (np.array([last[4]]).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))).view(np.int64)[0]
+            yield pa.RecordBatch.from_arrays([pa.array(np.array([region], dtype=np.int64)), pa.array(np.array([last[2]], dtype=np.int64))], names=["region", "node"])
+
+    salt = F.when(F.col("hot"), F.pmod(F.col("node"), F.lit(1 << 20))).otherwise(F.lit(0))
+    dealt = prefixes.repartition("shingle", salt).sortWithinPartitions("shingle", "n", "node")
+    return dealt.mapInArrow(run, "region long, node long")
+
+
+def _distinct_regions(members: DataFrame) -> DataFrame:
+    """members without the regions whose nodes are all those of another region."""
+    sign = lambda k: F.sum(F.xxhash64("node", F.lit(k)).bitwiseAND(0xFFFFFFFFFF)).alias(f"s{k}")
+    signs = members.groupBy("region").agg(F.count("*").alias("m"), sign(0), sign(1)).where("m > 1")
+    return members.join(signs.groupBy("m", "s0", "s1").agg(F.min("region").alias("region")).select("region"), "region")
+
+
+def _connected(rows: DataFrame, space, percent: int, key: str) -> DataFrame:
+    """(key, a, b, home): a spanning set of the links inside each region; every point but one of each class (b) has a row."""
+
+    def small(k, node, n, data, home, m):
+        """Regions of m points each, compared in full together."""
+        i, j = np.triu_indices(m, 1)
+        a, b = ((np.arange(len(node) // m)[:, None] * m + x[None, :]).ravel() for x in (i, j))
+        ok = (np.minimum(n[a], n[b]) * 100 >= np.maximum(n[a], n[b]) * percent) & (home[a] | home[b]) & (node[a] != node[b])
+        a, b = a[ok], b[ok]
+        if len(a):
+            near = np.concatenate([np.abs(data[a[x : x + 8192]].astype(np.int16) - data[b[x : x + 8192]]).sum(axis=1, dtype=np.int64) for x in range(0, len(a), 8192)])
+            ok = near * (100 + percent) <= (n[a] + n[b]) * (100 - percent)
+            a, b = a[ok], b[ok]
+        return k[a], node[a], node[b]
+
+    counts_only = space is regions.CountSpace
 
     def run(batches):
         import pyarrow as pa
 
-        for batch in batches:
-            m = batch.num_rows
-            if not m:
-                continue
-            x, y = (np.frombuffer(b"".join(batch[c].to_pylist()), dtype="<u2").reshape(m, BUCKETS) for c in ("b_pivot", "b_node"))
-            low = np.minimum(x, y).sum(axis=1, dtype=np.int64)
-            least = np.minimum(batch["n_pivot"].to_numpy(), batch["n"].to_numpy())
-            low = np.where((x == 65535).any(axis=1) | (y == 65535).any(axis=1), least, np.minimum(low, least))  # a full bucket bounds nothing
-            yield pa.RecordBatch.from_arrays([batch[c] for c in ("pivot", "node", "n_pivot", "n")] + [pa.array(low)], names=["pivot", "node", "n_pivot", "n", "most"])
-
-    return pairs.join(a, "pivot").join(b, "node").select("pivot", "node", "n_pivot", "n", "b_pivot", "b_node").mapInArrow(run, "pivot long, node long, n_pivot long, n long, most long")
-
-
-def _verified(pairs: DataFrame, sets: DataFrame, each: int = 2000) -> DataFrame:
-    """pairs with the exact overlap. A pivot's pairs go to tasks by (pivot, salt), at most about `each` pairs together; its own set leads them."""
-    salts = pairs.groupBy("pivot").agg((F.count("*") / each).cast("int").alias("more"))
-    salted = pairs.join(salts, "pivot").select("pivot", "node", F.pmod(F.xxhash64("node"), F.col("more") + 1).cast("int").alias("salt"), F.lit(False).alias("leads"))
-    lead = salts.select("pivot", F.col("pivot").alias("node"), F.explode(F.sequence(F.lit(0), F.col("more"))).alias("salt"), F.lit(True).alias("leads"))
-    rows = salted.unionByName(lead).join(sets, "node").repartition("pivot", "salt").sortWithinPartitions("pivot", "salt", F.desc("leads"))
+        for table in grouped(batches, key):
+            k, node, n, home = (table[c].to_numpy() for c in (key, "node", "n", "home"))
+            starts = np.flatnonzero(np.append(True, k[1:] != k[:-1]))
+            sizes = np.diff(np.append(starts, len(k)))
+            blobs, out = table["data"].to_pylist(), []
+            if counts_only:
+                counts = np.frombuffer(b"".join(blobs), dtype=np.uint8).reshape(len(blobs), BUCKETS)
+                for m in np.unique(sizes[(sizes > 1) & (sizes <= regions.LEAF)]):
+                    at = (starts[sizes == m][:, None] + np.arange(m)).ravel()
+                    out.append(small(k[at], node[at], n[at], counts[at], home[at], int(m)))
+            for a, m in zip(starts.tolist(), sizes.tolist()):
+                if m > (regions.LEAF if counts_only else 1):
+                    here = space.of(n[a : a + m], blobs[a : a + m], percent)
+                    label = regions.join(here, home[a : a + m])
+                    own = node[a : a + m]
+                    other = own[label]
+                    differ = np.flatnonzero(own != other)
+                    out.append((np.full(len(differ), k[a]), own[differ], other[differ]))
+            k, a, b = (np.concatenate(c) for c in zip(*out)) if out else [np.zeros(0, dtype=np.int64)] * 3
+            yield pa.RecordBatch.from_arrays([pa.array(x.astype(np.int64)) for x in (k, a, b)], names=[key, "a", "b"])
+
+    return rows.repartition(key).sortWithinPartitions(key).select(key, "node", "n", "data", "home").mapInArrow(run, f"{key} long, a long, b long")
+
+
+def _sets(docs: DataFrame, width: int, wanted: DataFrame) -> DataFrame:
+    """wanted (node, doc_id, region, n) with the whole set of each; only the wanted documents are read into shingles."""
+    bits = docs.sparkSession.sparkContext.broadcast(bit_filter(wanted.select(F.xxhash64("doc_id").alias("h")), "h", 26))
 
     def run(batches):
         import pyarrow as pa
 
-        pivot, own = None, None
+        maybe = BitFilter(bits.value)
         for batch in batches:
-            out = []
-            for p, node, leads, data in zip(batch["pivot"].to_pylist(), batch["node"].to_pylist(), batch["leads"].to_pylist(), batch["set"]):
-                s = np.frombuffer(data.as_buffer(), dtype=np.uint64)
-                if leads:
-                    pivot, own = p, s.copy()
-                elif p == pivot:
-                    at = np.searchsorted(own, s)
-                    out.append((p, node, int((own[np.minimum(at, len(own) - 1)] == s).sum())))
-            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in (zip(*out) if out else [()] * 3)], names=["pivot", "node", "overlap"])
+            rows = []
+            part = batch.filter(pa.array(maybe.maybe(batch["h"].to_numpy())))
+            for doc_id, text in zip(part["doc_id"].to_pylist(), part["text"]):
+                s = shingles(text.as_py(), width)
+                if len(s):
+                    rows.append((doc_id, _key(s), s.tobytes()))
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows) if rows else [()] * 3, [pa.int64(), pa.int64(), pa.binary()])], names=["doc_id", "node", "data"])
 
-    return rows.select("pivot", "node", "leads", "set").mapInArrow(run, "pivot long, node long, overlap long")
+    found = docs.where("doc_id is not null").withColumn("h", F.xxhash64("doc_id")).mapInArrow(run, "doc_id long, node long, data binary")
+    return found.join(wanted, ["doc_id", "node"]).select("region", "node", "n", "data", F.lit(True).alias("home"))
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -241,58 +243,33 @@ def components(edges: DataFrame) -> DataFrame:
         low = large.groupBy("a").agg(F.min("b").alias("m"))
         small = large.join(low, "a").where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b")).unionByName(low.select("a", F.col("m").alias("b"))).distinct()
         edges = materialise(small.where("a <> b"), "edges")
-        state = tuple(edges.agg(F.count("*"), F.sum("b"), F.sum(F.xxhash64("a", "b").bitwiseAND(0xFFFFFFFF))).first())
+        state = tuple(edges.agg(F.count("*"), *(F.sum(F.xxhash64("a", "b", F.lit(k)).bitwiseAND(0xFFFFFFFF)) for k in (0, 1))).first())
         if state == last:
             return edges.groupBy("a").agg(F.min("b").alias("root")).select(F.col("a").alias("node"), "root")
         last = state
 
 
-def _region(name: str):
-    return F.xxhash64("region", F.lit(name)).alias("region")
-
-
-def links(docs: DataFrame, width: int, percent: int, scan: DataFrame, classes: DataFrame) -> DataFrame:
-    """(a, b): links between distinct sets that connect all that are connected. Pairs within the radius of one pivot are left to that pivot."""
-    spark = docs.sparkSession
-    ranks = spark.sparkContext.broadcast(_ranks(scan))
-    regions = _level_one(_prefixes(docs, width, percent, ranks), classes, percent)
-    found, sets, leaf = None, None, LEAF
-    while not regions.isEmpty():
-        count = lambda k: F.count(F.when(F.col("side") == k, 1))
-        facts = regions.groupBy("region").agg(count(0).alias("n0"), count(1).alias("n1"), count(2).alias("n2"), F.max_by("node", F.struct(F.col("side") < 2, "weight", F.xxhash64("node"))).alias("pivot"))
-        facts = materialise(facts.withColumn("full", F.col("n0") * (F.col("n0") - 1) / 2 + F.col("n1") * F.col("n2") <= leaf), "facts")
-        small = regions.join(facts.where("full").select("region"), "region").select("region", "node", "side")
-        other = small.select("region", F.col("node").alias("other"), F.col("side").alias("side_other"))
-        all_pairs = small.join(other, "region").where("(side = 0 and node < other) or (side = 1 and side_other = 2)").select(F.col("node").alias("pivot"), F.col("other").alias("node"))
-        # large regions with one pivot overlap almost wholly; their union is a region too
-        kind = F.when(F.col("side") == 0, "self").otherwise("two sides")
-        large = regions.join(facts.where("not full").select("region", "pivot"), "region").groupBy(F.xxhash64("pivot", kind).alias("region"), "pivot", "node").agg(F.min("side").alias("side"), F.max("weight").alias("weight"))
-        pairs = all_pairs.unionByName(large.where("node <> pivot").select("pivot", "node")).distinct()
-        bound = materialise(_bounded(pairs, classes), "bounded")
-        # distance between sets: (union - overlap) / union; "most" bounds the overlap from above
-        near = bound.where(F.col("most") * (100 + percent) >= (F.col("n_pivot") + F.col("n")) * percent)
-        union = F.col("n_pivot") + F.col("n") - F.col("overlap")
-        if sets is None:  # later pairs are of nodes in large regions only
-            wanted = near.select(F.col("pivot").alias("node")).unionByName(near.select("node")).unionByName(large.select("node")).distinct()
-            sets = _sets(docs, width, wanted, classes)
-        exact = near.join(_verified(near.select("pivot", "node"), sets), ["pivot", "node"]).withColumn("linked", F.col("overlap") * 100 >= union * percent)
-        exact = materialise(exact.select("pivot", "node", "overlap", "linked"), "verified")
-        edges = exact.where("linked").select(F.col("pivot").alias("a"), F.col("node").alias("b"))
-        found = edges if found is None else found.unionByName(edges)
-        # rings around each pivot: 0 linked, 1 not provably beyond twice the radius, 2 beyond it
-        least = F.coalesce("overlap", "most")
-        far = (F.col("n_pivot") + F.col("n") - 2 * least) * 100 > 2 * (100 - percent) * (F.col("n_pivot") + F.col("n") - least)
-        rings = bound.join(exact.select("pivot", "node", "overlap", "linked"), ["pivot", "node"], "left").select("pivot", "node", F.when(F.col("linked"), 0).when(far, 2).otherwise(1).alias("ring"))
-        placed = large.where("node <> pivot").join(rings, ["pivot", "node"]).select("region", "node", "side", "weight", "ring")
-        beyond = placed.where("ring > 0").select(_region("beyond"), "node", "side", "weight")
-        core = F.when(F.col("ring") == 0, 1).otherwise(2).cast("int")
-        window = placed.where("side = 0 and ring < 2").select(_region("window"), "node", core.alias("side"), "weight")
-        inner = placed.where("(side = 1 and ring = 0) or (side = 2 and ring = 1)").select(_region("inner"), "node", "side", "weight")
-        pieces = beyond.unionByName(window).unionByName(inner)
-        alive = pieces.groupBy("region").agg(count(0).alias("n0"), count(1).alias("n1"), count(2).alias("n2")).where("n0 > 1 or (n1 > 0 and n2 > 0)").select("region")
-        regions = materialise(pieces.join(alive, "region"), "regions")
-        leaf *= 10
-    return found if found is not None else spark.createDataFrame([], "a long, b long")
+def classes(docs: DataFrame, width: int, percent: int, scan: DataFrame) -> DataFrame:
+    """(node, root): the sets that links connect with others, each with one set of its class (itself for that one)."""
+    ranks = docs.sparkSession.sparkContext.broadcast(_ranks(scan))
+    sets = scan.where("kind = 0 and n > 0 and doc_id is not null").groupBy("node").agg(F.min("doc_id").alias("doc_id"), F.first("n").alias("n"), F.first("counts").alias("data"))
+    members = materialise(_neighbourhoods(_prefixes(docs, width, percent, ranks), percent), "members")
+    members_once = materialise(_distinct_regions(members), "neighbourhoods")
+    discard(members)
+    points = members_once.join(sets.select("node", "n", "data"), "node").withColumn("home", F.lit(True))
+    points = regions.split(points.select("region", "node", "n", "data", "home"), regions.CountSpace, percent, REGION_POINTS)
+    near = materialise(_connected(points, regions.CountSpace, percent, "region").select("a", "b").distinct(), "near")
+    clusters = components(near)
+    clusters = clusters.unionByName(clusters.select(F.col("root").alias("node"), "root").distinct())
+    wanted = materialise(clusters.join(sets.select("node", "doc_id", "n"), "node").withColumnRenamed("root", "region"), "clusters")
+    whole = regions.split(_sets(docs, width, wanted), regions.JaccardSpace, percent, CLUSTER_SHINGLES, "n")
+    joined = materialise(_connected(whole, regions.JaccardSpace, percent, "region"), "joined")
+    single = joined.join(wanted.select(F.col("region").alias("cluster")).distinct(), F.col("region") == F.col("cluster"), "left_semi")
+    pieces = joined.join(wanted.select(F.col("region").alias("cluster")).distinct(), F.col("region") == F.col("cluster"), "left_anti")
+    roots = single.select(F.col("a").alias("node"), F.col("b").alias("root"))  # a region in one piece has stars
+    if not pieces.isEmpty():
+        roots = roots.unionByName(components(pieces.select("a", "b")))
+    return roots.unionByName(roots.select(F.col("root").alias("node"), "root")).distinct()
 
 
 def ngram_join(docs: DataFrame, width: int = 4, percent: int = 85) -> DataFrame:
@@ -304,12 +281,9 @@ def ngram_join(docs: DataFrame, width: int = 4, percent: int = 85) -> DataFrame:
     """
     docs = texts(docs)
     scan = materialise(_scan(docs, width), "scan")
-    classes = _classes(scan)
-    found = materialise(links(docs, width, percent, scan, classes), "links")
-    roots = components(found)
-    grouped = roots.join(classes.select("node", "rep"), "node").unionByName(roots.select(F.col("root").alias("node"), "root").distinct().join(classes.select("node", "rep"), "node").select("node", "root", "rep"))
-    lowest = grouped.groupBy("root").agg(F.min("rep").alias("lowest"))
-    named = classes.join(grouped.select("node", "root"), "node", "left").join(lowest, "root", "left").select("h1", "h2", "n", F.coalesce("lowest", "rep").alias("component"))
-    own = scan.where("kind = 0").select("doc_id", "h1", "h2", "n")
-    component = F.when(F.col("doc_id").isNull(), F.lit(None)).otherwise(F.coalesce("component", "doc_id")).cast("long")
-    return own.join(named, ["h1", "h2", "n"], "left").select("doc_id", F.col("n").alias("n_shingles"), component.alias("component_id"))
+    found = classes(docs, width, percent, scan)
+    own = scan.where("kind = 0").select("doc_id", "node", "n")
+    named = own.join(found, "node", "left").withColumn("root", F.when(F.col("n") > 0, F.coalesce("root", "node")))
+    lowest = named.where("root is not null").groupBy("root").agg(F.min("doc_id").alias("lowest"))
+    component = F.when(F.col("doc_id").isNull(), F.lit(None)).otherwise(F.coalesce("lowest", "doc_id")).cast("long")
+    return named.join(lowest, "root", "left").select("doc_id", F.col("n").alias("n_shingles"), component.alias("component_id"))

@@ -7,7 +7,7 @@ import zlib
 import numpy as np
 import pytest
 
-from boxpath.llm import common, decontamination, language_id, media_ogg, ngram_join, packing, substring_dedup, token_counts, token_files, toxicity, warc
+from boxpath.llm import common, decontamination, language_id, media_ogg, ngram_join, packing, regions, substring_dedup, token_counts, token_files, toxicity, warc
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, n long, h1 long, part int, length int, row long, key long, spans string"
 
@@ -97,13 +97,71 @@ def plain_components(rows, width, percent):
     return sorted(((i, len(s), None if i is None else root(i)) for i, s in sets), key=str)
 
 
-@pytest.mark.parametrize("width,percent,leaf", [(4, 85, 500), (2, 60, 1)])
-def test_join_equals_brute_force(docs, monkeypatch, width, percent, leaf):
-    monkeypatch.setattr(ngram_join, "LEAF", leaf)
+@pytest.mark.parametrize("width,percent,leaf,points,most", [(4, 85, 32, 20_000, 8_000_000), (2, 60, 2, 4, 90), (1, 40, 3, 3, 60)])
+def test_join_equals_brute_force(docs, monkeypatch, width, percent, leaf, points, most):
+    monkeypatch.setattr(regions, "LEAF", leaf)
+    monkeypatch.setattr(regions, "ROUNDS", 2)
+    monkeypatch.setattr(ngram_join, "REGION_POINTS", points)  # small bounds: regions are cut on the cluster, some dealt in blocks
+    monkeypatch.setattr(ngram_join, "CLUSTER_SHINGLES", most)
     got = collect(ngram_join.ngram_join(docs, width, percent), "doc_id", "n_shingles", "component_id")
     assert got == plain_components(everything(docs), width, percent)
 
 
+def near_copies(rng, groups=30, each=12, size=60):
+    sets = []
+    for _ in range(groups):
+        base = rng.choice(2**40, size, replace=False).astype(np.uint64)
+        for _ in range(each):
+            own = base.copy()
+            own[rng.choice(size, rng.integers(0, 9), replace=False)] = rng.choice(2**40, 1).astype(np.uint64)
+            sets.append(np.unique(own))
+    return sets
+
+
+def test_regions_part_and_find_every_link():
+    rng = np.random.default_rng(4)
+    sets = near_copies(rng)
+    counts = np.stack([np.bincount((s % np.uint64(256)).astype(np.int64), minlength=256).astype(np.uint8) for s in sets])
+    sizes = np.array([len(s) for s in sets])
+    linked = {(i, j) for i in range(len(sets)) for j in range(i) if 100 * (c := len(np.intersect1d(sets[i], sets[j]))) >= 85 * (len(sets[i]) + len(sets[j]) - c)}
+    for space in (regions.JaccardSpace(sets, 85), regions.CountSpace(sizes, counts, 85)):
+        tally = {}
+        label = regions.join(space, leaf=8, tally=tally)
+        assert all(label[i] == label[j] for i, j in linked)
+        assert tally["regions"] > 30 and tally["distances"] < len(sets) ** 2 / 4  # regions recurse, and part the points
+        if isinstance(space, regions.JaccardSpace):
+            lead = list(range(len(sets)))
+            for i, j in sorted(linked):
+                lead = [lead[j] if x == lead[i] else x for x in lead]
+            assert len(set(zip(lead, label.tolist()))) == len(set(lead)) == len(set(label.tolist()))
+
+
+def test_count_distances_never_hide_a_link():
+    rng = np.random.default_rng(9)
+    sets = near_copies(rng, 6, 10, 40)
+    counts = np.stack([np.bincount((s % np.uint64(256)).astype(np.int64), minlength=256).astype(np.uint8) for s in sets])
+    exact, bound = regions.JaccardSpace(sets, 85), regions.CountSpace(np.array([len(s) for s in sets]), counts, 85)
+    idx = np.arange(len(sets))
+    for p in idx:
+        a, b = (s.linked(p, idx, s.distances(p, idx)) for s in (exact, bound))
+        assert not (a & ~b).any() and (bound.distances(p, idx)[a] <= bound.reach(idx)[a]).all() and (exact.distances(p, idx)[a] <= exact.reach(idx)[a]).all()
+
+
+def test_groups_that_batches_cut_are_whole():
+    import pyarrow as pa
+
+    rng = random.Random(3)
+    for _ in range(50):
+        keys = sorted(rng.randint(0, 6) for _ in range(rng.randint(0, 30)))
+        batches, at = [], 0
+        while at < len(keys):
+            n = rng.randint(0, 5)
+            batches.append(pa.RecordBatch.from_pydict({"k": pa.array(keys[at : at + n], pa.int64())}))
+            at += n
+        tables = [t["k"].to_pylist() for t in common.grouped(iter(batches), "k")]
+        assert sum(tables, []) == keys and all(not set(a) & set(b) for k, a in enumerate(tables) for b in tables[:k])
+
+
 def test_join_of_nothing(none):
     assert ngram_join.ngram_join(none).collect() == []
 
