@@ -7,11 +7,15 @@ A window is `width` consecutive words. Three steps:
    fixed size; only windows with a marked anchor are counted, and a recurring
    window's first document is its source.
 2. Compile: sources are dealt to shards of about equal numbers of recurring
-   windows; a shard's windows become one Aho-Corasick automaton (pyahocorasick)
-   over an alphabet with a letter for each of its words.
+   windows. A source's recurring windows form passages; of these every seed (the
+   7 words from each seventh word on, one of which lies in every 13-word window)
+   enters the shard's Aho-Corasick automaton (pyahocorasick), spelled with a
+   letter for each word.
 3. Stream: a document goes to every shard that holds a source of one of its
-   windows, and the automaton locates each occurrence word for word. A hot
-   shard is copied to several tasks and its documents dealt among them.
+   windows; the automaton locates the seeds, and each is compared with its
+   passage, word hash by word hash along their common diagonal. Runs of `width`
+   equal words and more are occurrences. A hot shard is copied to several tasks
+   and its documents dealt among them.
 
 Occurrences of windows of a smaller doc_id are removed.
 """
@@ -24,7 +28,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import BitFilter, bit_filter, materialise, mix64, signed, texts, window_hashes, word_hashes
+from .common import BitFilter, bit_filter, discard, materialise, mix64, signed, texts, window_hashes, word_hashes
 
 GRAM = 4
 
@@ -88,41 +92,82 @@ def _window_rows(docs: DataFrame, width: int, bits) -> DataFrame:
     return docs.mapInArrow(run, "window long, doc_id long")
 
 
-class PhraseAutomaton:
-    """Aho-Corasick automaton over words: a letter for each word, a value (smallest source) for each phrase."""
-
-    def __init__(self, width: int):
-        import ahocorasick
+LETTERS = 1_000_000  # words that one letter each can spell; beyond it a word has two
 
-        self.width, self.letters, self.values, self.machine = width, {}, {}, ahocorasick.Automaton()
 
-    def spell(self, words: list[bytes], learn: bool) -> str:
-        if learn:
-            for w in words:
-                if w not in self.letters:
-                    n = len(self.letters) + 1
-                    self.letters[w] = chr(n if n < 0xD800 else n + 0x800)  # past the surrogates
-        get = self.letters.get
-        return "".join([get(w, "\0") for w in words])
+class PhraseAutomaton:
+    """Passages of sources, found by an Aho-Corasick automaton over their seeds and compared word hash by word hash."""
 
-    def add(self, words: list[bytes], at, source: int) -> None:
-        text = self.spell(words, True)
-        for i in at:
-            phrase = text[i : i + self.width]
-            if source < self.machine.get(phrase, 1 << 63):
-                self.machine.add_word(phrase, source)
+    def __init__(self, width: int):
+        self.width, self.seed = width, (width + 1) // 2
+        self.passages: list[np.ndarray] = []  # word hashes
+        self.owners: list[int] = []
+        self.seeds: list[tuple[np.ndarray, int, int]] = []  # word hashes, passage, place in it
+
+    def add(self, hashes: np.ndarray, recurring: np.ndarray, source: int) -> None:
+        """hashes of a source's words; recurring: first words of its recurring windows, ascending."""
+        if not len(recurring):
+            return
+        step = self.width - self.seed + 1
+        for run in np.split(recurring, np.flatnonzero(np.diff(recurring) > 1) + 1):
+            first, end = int(run[0]), int(run[-1]) + self.width
+            passage = hashes[first:end].copy()
+            at = np.unique(-(-run // step) * step) - first
+            self.seeds += [(passage[k : k + self.seed], len(self.passages), k) for k in at.tolist()]
+            self.passages.append(passage)
+            self.owners.append(source)
 
     def compile(self) -> None:
-        self.machine.make_automaton()
+        import ahocorasick
 
-    def covered(self, words: list[bytes], doc_id: int) -> np.ndarray:
-        """Which words lie in an occurrence of a phrase with a smaller source."""
-        edge = np.zeros(len(words) + 1, dtype=np.int64)
-        if len(self.machine):
-            for end, source in self.machine.iter(self.spell(words, False)):
-                if source < doc_id:
-                    edge[end - self.width + 1] += 1
-                    edge[end + 1] -= 1
+        self.machine, self.places = ahocorasick.Automaton(), []
+        self.words = np.unique(np.concatenate([w for w, _, _ in self.seeds])) if self.seeds else np.zeros(0, dtype=np.uint64)
+        self.letters = 1 if len(self.words) < LETTERS else 2
+        if not self.seeds:
+            return
+        whole = self.spell(np.concatenate([w for w, _, _ in self.seeds]))
+        span, known = self.seed * self.letters, {}
+        for k, (_, passage, at) in enumerate(self.seeds):
+            known.setdefault(whole[k * span : (k + 1) * span], []).append((passage, at))
+        for phrase, where in known.items():
+            self.machine.add_word(phrase, len(self.places))
+            self.places.append(np.array(where, dtype=np.int64))
+        self.machine.make_automaton()
+        self.seeds = []
+
+    def spell(self, hashes: np.ndarray) -> str:
+        """A letter for each word: 1 for words that no seed has. Two letters come from separate ranges, so that phrases match at words only."""
+        at = np.minimum(np.searchsorted(self.words, hashes), max(0, len(self.words) - 1))
+        code = np.where(self.words[at] == hashes, at + 2, 1) if len(self.words) else np.ones(len(hashes), dtype=np.int64)
+        if self.letters == 2:
+            code = np.stack([code // LETTERS + LETTERS + 1, code % LETTERS + 1], axis=1).ravel()
+        return np.where(code < 0xD800, code, code + 0x800).astype("<u4").tobytes().decode("utf-32-le")  # past the surrogates
+
+    def covered(self, hashes: np.ndarray, doc_id: int) -> np.ndarray:
+        """Which words lie in an occurrence of a window of a smaller source."""
+        edge = np.zeros(len(hashes) + 1, dtype=np.int64)
+        ends, values = [], []
+        if self.places and len(hashes) >= self.width:
+            for end, value in self.machine.iter(self.spell(hashes)):
+                ends.append(end)
+                values.append(value)
+        if not ends:
+            return edge[:-1] > 0
+        first = (np.array(ends, dtype=np.int64) + 1) // self.letters - self.seed
+        where = [self.places[v] for v in values]
+        first = np.repeat(first, [len(w) for w in where])
+        passage, at = np.concatenate(where).T
+        for k, shift in np.unique(np.stack([passage, first - at], axis=1), axis=0).tolist():  # a passage's word 0 stands at shift
+            if self.owners[k] >= doc_id:
+                continue
+            own = self.passages[k]
+            low, high = max(0, shift), min(len(hashes), shift + len(own))
+            same = np.concatenate(([False], hashes[low:high] == own[low - shift : high - shift], [False]))
+            turns = np.flatnonzero(same[1:] != same[:-1])
+            begins, stops = turns[0::2], turns[1::2]
+            long = stops - begins >= self.width
+            edge[low + begins[long]] += 1
+            edge[low + stops[long]] -= 1
         return np.cumsum(edge)[:-1] > 0
 
 
@@ -142,7 +187,7 @@ def _hash_ids(ids: list) -> np.ndarray:
     return mix64(np.array([0 if i is None else i for i in ids], dtype=np.int64).view(np.uint64))
 
 
-def repeated_spans(docs: DataFrame, width: int = 13, shard_windows: int = 60_000, shard_documents: int = 4_000):
+def repeated_spans(docs: DataFrame, width: int = 13, shard_windows: int = 120_000, shard_documents: int = 4_000):
     """Rows (doc_id, key of the text, spans of words to remove)."""
     spark = docs.sparkSession
     seen = _anchor_rows(docs, width).groupBy("anchor").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high").select("anchor")
@@ -151,14 +196,15 @@ def repeated_spans(docs: DataFrame, width: int = 13, shard_windows: int = 60_000
     sources = materialise(rows.groupBy("window").agg(F.min("doc_id").alias("source"), F.max("doc_id").alias("high")).where("source < high").select("window", "source"), "sources")
     shards = max(1, -(-sources.count() // shard_windows))
     shard = F.pmod(F.xxhash64("source"), F.lit(shards)).cast("int").alias("shard")
-    route = rows.join(sources, "window").select("doc_id", shard, (F.col("doc_id") == F.col("source")).alias("is_source")).groupBy("doc_id", "shard").agg(F.max("is_source").alias("is_source"))
-    route = materialise(route, "route")
+    route = materialise(rows.join(sources, "window").where("doc_id > source").select("doc_id", shard).distinct(), "route")
+    discard(rows)
     load = route.groupBy("shard").agg((F.count("*") / shard_documents).cast("int").alias("more"))
-    dealt = route.join(load, "shard").withColumn("salt", F.pmod(F.xxhash64("doc_id", F.lit("deal")), F.col("more") + 1).cast("int"))
-    # a source is compiled in every copy of its shard, and searched in one
-    compiled = dealt.where("is_source").select("doc_id", "shard", F.explode(F.sequence(F.lit(0), F.col("more"))).alias("salt"), F.lit(0).alias("role"))
-    searched = dealt.select("doc_id", "shard", "salt", F.lit(1).alias("role"))
-    hashed = route.select("doc_id").distinct().mapInArrow(_ids_for_bits, "h long")
+    own = sources.groupBy("source", shard).agg(F.collect_list("window").alias("windows"))  # at most the windows of one document
+    # a source is compiled in every copy of its shard; a document is searched in one
+    compiled = own.join(load, "shard").select(F.col("source").alias("doc_id"), "shard", F.explode(F.sequence(F.lit(0), F.col("more"))).alias("salt"), F.lit(0).alias("role"), "windows")
+    salt = F.pmod(F.xxhash64("doc_id", F.lit("deal")), F.col("more") + 1).cast("int").alias("salt")
+    searched = route.join(load, "shard").select("doc_id", "shard", salt, F.lit(1).alias("role"), F.lit(None).cast("array<long>").alias("windows"))
+    hashed = route.select("doc_id").unionByName(sources.select(F.col("source").alias("doc_id"))).distinct().mapInArrow(_ids_for_bits, "h long")
     bits = spark.sparkContext.broadcast(bit_filter(hashed, "h", 26))
 
     def chosen(batches):
@@ -168,42 +214,44 @@ def repeated_spans(docs: DataFrame, width: int = 13, shard_windows: int = 60_000
         for batch in batches:
             ids = batch["doc_id"].to_pylist()
             keep = maybe.maybe(_hash_ids(ids)) & np.array([i is not None for i in ids], dtype=bool)
-            part = batch.filter(pa.array(keep))
-            yield pa.RecordBatch.from_arrays([part["doc_id"], pa.array([_key(t.as_py()) for t in part["text"]], pa.int64()), part["text"]], names=["doc_id", "key", "text"])
+            yield batch.filter(pa.array(keep))
 
-    texts_ = docs.mapInArrow(chosen, "doc_id long, key long, text string")
-    stream = texts_.join(compiled.unionByName(searched), "doc_id").repartition("shard", "salt").sortWithinPartitions("shard", "salt", "role", "doc_id")
+    texts_ = docs.mapInArrow(chosen, "doc_id long, text string")
+    stream = texts_.join(compiled.unionByName(searched), "doc_id").repartition("shard", "salt").sortWithinPartitions("shard", "salt", "role")
 
     def search(batches):
         import pyarrow as pa
 
-        maybe, at, machine = BitFilter(marked.value), None, None
+        at, machine, ready = None, None, False
         for batch in batches:
             out = []
-            for s, salt, role, doc_id, key, text in zip(*(batch[c].to_pylist() for c in ("shard", "salt", "role", "doc_id", "key")), batch["text"]):
+            for s, salt, role, doc_id, windows, text in zip(*(batch[c].to_pylist() for c in ("shard", "salt", "role", "doc_id")), batch["windows"], batch["text"]):
                 if at != (s, salt):
                     at, machine, ready = (s, salt), PhraseAutomaton(width), False
-                words = words_of(text.as_py())
-                if len(words) < width:
+                text = text.as_py()
+                h = hashes_of(text)
+                if len(h) < width:
                     continue
                 if role == 0:
-                    machine.add(words, np.nonzero(maybe.maybe(anchors(hashes_of(text.as_py()), width)))[0].tolist(), doc_id)
-                else:
-                    if not ready:
-                        machine.compile()
-                        ready = True
-                    mask = machine.covered(words, doc_id)
-                    if mask.any():
-                        out.append((doc_id, key, spans_of(mask)))
+                    machine.add(h, np.flatnonzero(np.isin(signed(window_hashes(h, width)), windows.values.to_numpy())), doc_id)
+                    continue
+                if not ready:
+                    machine.compile()
+                    ready = True
+                mask = machine.covered(h, doc_id)
+                if mask.any():
+                    out.append((doc_id, _key(text), spans_of(mask)))
             kind = pa.list_(pa.struct([("first", pa.int32()), ("end", pa.int32())]))
             ids, keys, spans = zip(*out) if out else ((), (), ())
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(keys, pa.int64()), pa.array(spans, kind)], names=["doc_id", "key", "spans"])
 
     schema = "doc_id long, key long, spans array<struct<first: int, end: int>>"
-    found = stream.select("shard", "salt", "role", "doc_id", "key", "text").mapInArrow(search, schema)
+    found = stream.select("shard", "salt", "role", "doc_id", "windows", "text").mapInArrow(search, schema)
     # a document meets few shards: its lists are put together
-    spans = found.distinct().groupBy("doc_id", "key").agg(F.flatten(F.collect_set("spans")).alias("spans"))
-    return materialise(spans, "spans")
+    spans = found.groupBy("doc_id", "key").agg(F.array_distinct(F.flatten(F.collect_list("spans"))).alias("spans"))
+    spans = materialise(spans, "spans")
+    discard(sources, route)
+    return spans
 
 
 def _ids_for_bits(batches):

@@ -378,8 +378,39 @@ def plain_dedup(rows, width=13):
     return sorted(out, key=str)
 
 
+@pytest.mark.parametrize("letters", [1_000_000, 5])
+def test_automaton_finds_every_occurrence(monkeypatch, letters):
+    monkeypatch.setattr(substring_dedup, "LETTERS", letters)  # beyond so many words, two letters spell one
+    rng = random.Random(6)
+    for width in (3, 13):
+        source = [np.array([rng.randint(1, 30) for _ in range(rng.randint(0, 60))], dtype=np.uint64) for _ in range(6)]
+        a, phrases = substring_dedup.PhraseAutomaton(width), {}
+        for k, s in enumerate(source):
+            at = sorted(rng.sample(range(max(0, len(s) - width + 1)), max(0, len(s) - width + 1) // 3))
+            a.add(s, np.array(at, dtype=np.int64), k)
+            for i in at:
+                phrases.setdefault(s[i : i + width].tobytes(), []).append(k)
+        a.compile()
+        for doc_id in (0, 3, 9):
+            t = np.concatenate([s[rng.randint(0, 5) :][: rng.randint(0, 50)] for s in rng.sample(source, 4)] + [np.arange(5, dtype=np.uint64)])
+            want = np.zeros(len(t), dtype=bool)
+            for i in range(len(t) - width + 1):
+                if min(phrases.get(t[i : i + width].tobytes(), [99])) < doc_id:
+                    want[i : i + width] = True
+            got = a.covered(t, doc_id)
+            # runs across neighbouring windows of one passage are occurrences too, of the same earlier document
+            whole = np.zeros(len(t), dtype=bool)
+            for i in range(len(t) - width + 1):
+                if any(s[j : j + width].tobytes() == t[i : i + width].tobytes() for k, s in enumerate(source) if k < doc_id for j in range(len(s) - width + 1)):
+                    whole[i : i + width] = True
+            assert not (want & ~got).any() and not (got & ~whole).any()
+
+
 def test_dedup_equals_brute_force(docs, none):
-    assert collect(substring_dedup.substring_dedup(docs), "doc_id", "n_words", "n_removed", "kept_sha256") == plain_dedup(everything(docs))
+    want = plain_dedup(everything(docs))
+    assert collect(substring_dedup.substring_dedup(docs), "doc_id", "n_words", "n_removed", "kept_sha256") == want
+    spans = substring_dedup.repeated_spans(common.texts(docs), 13, shard_windows=20, shard_documents=2).collect()  # many shards, copied
+    assert {r["doc_id"] for r in spans} == {r[0] for r in want if r[2]}
     assert substring_dedup.substring_dedup(none).collect() == []
 
 
