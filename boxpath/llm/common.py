@@ -48,6 +48,21 @@ def discard(*tables: DataFrame) -> None:
             folder.getFileSystem(t.sparkSession._jsc.hadoopConfiguration()).delete(folder, True)
 
 
+def open_store(uri: str):
+    """File system and path of a folder or file in the shared store (a local path, or any scheme that pyarrow.fs knows)."""
+    from pyarrow import fs
+
+    return fs.FileSystem.from_uri(uri)
+
+
+def write_file(uri: str, data: bytes) -> None:
+    """One whole file. Each try of a task writes under a name of its own; only names that a committed table holds count."""
+    store, path = open_store(uri)
+    store.create_dir(path.rpartition("/")[0], recursive=True)
+    with store.open_output_stream(path, compression=None) as out:
+        out.write(data)
+
+
 def load(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
@@ -246,18 +261,16 @@ class ByteLevelEncoder:
         return self._bytes(self.tokenizer.encode(text, add_special_tokens=False).ids)
 
     def _learn(self, chunks: set) -> None:
-        """Make every chunk known to young. A chunk follows a blank, or holds the line feed it begins with."""
-        if len(self.young) > self.capacity:
-            self.young, self.old = {}, self.young
-        plain, lines, ended = set(), [], []
-        for c in chunks - self.young.keys():
-            if (v := self.old.get(c)) is not None:
-                self.young[c] = v
+        """Make every chunk, none of which young has, known to it. A chunk follows a blank, or holds the line feed it begins with."""
+        plain, lines, ended, old, young = set(), [], [], self.old.get, self.young
+        for c in chunks:
+            if (v := old(c)) is not None:
+                young[c] = v
             elif c[:1] == "\n":
                 lines.append(c)
             elif c[-1:] in self.marks and c[:-1].isalpha():  # letters, then a mark: always pieces of their own
                 ended.append(c)
-                if c[:-1] not in self.young:
+                if c[:-1] not in young:
                     plain.add(c[:-1])
             else:
                 plain.add(c)
@@ -310,24 +323,29 @@ class ByteLevelEncoder:
         return (len(text.split()) != len(chunks) or text[-1:].isspace() or text[:1].isspace()) and self.RUNS.search(text) is not None
 
     def _group(self, group: list):
-        cut, seen = [], set()
+        if len(self.young) > self.capacity:
+            self.young, self.old = {}, self.young
+        known, cut, unknown = self.young.get, [], set()
         for text in group:
             chunks = text.replace("\n", " \n").split(" ")
             if self._joins(text, chunks) or any(s in text for s in self.specials):
                 cut.append(None)
-            else:
-                seen.update(chunks)
-                cut.append(chunks)
-        self._learn(seen)
-        known = self.young.__getitem__
-        for text, chunks in zip(group, cut):
-            if chunks is None:
+                continue
+            head = chunks[0]
+            parts = list(map(known, chunks))
+            parts[0] = b"" if not head else self._whole(head) if head[0] != "\n" else parts[0]
+            missing = [(i, chunks[i]) for i, part in enumerate(parts) if part is None]
+            unknown.update([c for _, c in missing])
+            cut.append((parts, missing))
+        self._learn(unknown)
+        for text, pieces in zip(group, cut):
+            if pieces is None:
                 data = self._whole(text)
             else:
-                head = chunks[0]
-                data = b"".join(map(known, chunks[1:]))
-                if head:
-                    data = (known(head) if head[0] == "\n" else self._whole(head)) + data
+                parts, missing = pieces
+                for i, c in missing:
+                    parts[i] = known(c)
+                data = b"".join(parts)
             yield np.frombuffer(data, dtype=self.kind)
 
 

@@ -9,11 +9,13 @@ its own histogram of bit lengths.
 
 File layout (little endian): magic DAC1, counts, level table, document table
 (ids and starts), then per level the packed chunks, bitmap and rank directory.
+Files stand in the shared folder; a table of their names says which belong.
 """
 
 from __future__ import annotations
 
 import struct
+import uuid
 import zlib
 from itertools import product
 
@@ -21,7 +23,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import byte_level_encoder, materialise, texts, tokenizer_path
+from .common import byte_level_encoder, materialise, open_store, shared_dir, texts, tokenizer_path, write_file
 
 MAGIC = b"DAC1"
 RANK_BITS = 512
@@ -30,10 +32,12 @@ FILE_IDS = 2_000_000
 
 def best_widths(ids: np.ndarray, most_levels: int = 3) -> list[int]:
     """Widths of least total size (chunks and continuation bits) for these ids."""
-    lengths = np.zeros(33, dtype=np.int64)
-    if len(ids):
-        values, counts = np.unique(np.frexp(ids.astype(np.float64))[1], return_counts=True)
-        lengths[np.maximum(values, 1)] += counts
+    lengths, low = np.zeros(33, dtype=np.int64), 0
+    for bits in range(1, 33):  # ids below 2**bits that were not below the power before
+        if low == len(ids):
+            break
+        below = int((ids < (1 << bits)).sum()) if bits < 32 else len(ids)
+        lengths[bits], low = below - low, below
     top = -(-max(1, int(np.max(np.nonzero(lengths)[0], initial=1))) // 4) * 4
     lengths = np.concatenate((lengths, np.zeros(8, dtype=np.int64)))
     longer = lengths[::-1].cumsum()[::-1]  # longer[b]: ids of at least b bits
@@ -61,16 +65,14 @@ def _pack(values: np.ndarray, width: int) -> bytes:
     return (fours[0::2] | (fours[1::2] << 4)).tobytes()
 
 
-def _unpack(data: np.ndarray, width: int, first: int, count: int) -> np.ndarray:
-    """count values of width bits from position first, without touching the rest."""
+def _unpack(raw: np.ndarray, width: int, odd: int, count: int) -> np.ndarray:
+    """count values of width bits from the first byte on, or from its upper half if odd."""
     if count <= 0:
         return np.zeros(0, dtype=np.uint32)
     each = width // 4
-    at = first * each
-    raw = data[at // 2 : (at + count * each + 1) // 2]
     fours = np.empty(2 * len(raw), dtype=np.uint8)
     fours[0::2], fours[1::2] = raw & 15, raw >> 4
-    fours = fours[at % 2 : at % 2 + count * each]
+    fours = fours[odd : odd + count * each]
     out = fours[0::each].astype(np.uint32)
     for k in range(1, each):
         out |= fours[k::each].astype(np.uint32) << np.uint32(4 * k)
@@ -98,42 +100,63 @@ def encode_file(doc_ids: list, lengths: list, ids: np.ndarray) -> bytes:
 
 
 class AddressableFile:
-    """Random access to the ids of one file."""
+    """Random access to the ids of one file: only the bytes that a request touches are read."""
 
-    def __init__(self, data: bytes):
-        magic, self.n_ids, self.n_docs, levels = struct.unpack_from("<4sQQI", data)
+    def __init__(self, read):
+        """read(offset, size) -> bytes of the file."""
+        self.read = read
+        magic, self.n_ids, self.n_docs, levels = struct.unpack("<4sQQI", read(0, 24))
         if magic != MAGIC:
             raise ValueError("not a token-id file")
-        at, table = 24, []
-        for _ in range(levels):
-            table.append(struct.unpack_from("<IQQQQ", data, at))
-            at += 36
-        raw = np.frombuffer(data, dtype=np.uint8)
-        self.doc_ids = raw[at : at + 8 * self.n_docs].view("<i8")
-        at += 8 * self.n_docs
-        self.starts = raw[at : at + 8 * (self.n_docs + 1)].view("<u8")
-        at += 8 * (self.n_docs + 1)
-        self.levels = []
-        for w, n, c, b, r in table:
-            self.levels.append((w, n, raw[at : at + c], raw[at + c : at + c + b], np.frombuffer(data, dtype="<u4", count=r // 4, offset=at + c + b)))
+        table = read(24, 36 * levels)
+        self.keys_at = 24 + 36 * levels
+        self.starts_at = self.keys_at + 8 * self.n_docs
+        at, self.levels = self.starts_at + 8 * (self.n_docs + 1), []
+        for k in range(levels):
+            w, n, c, b, r = struct.unpack_from("<IQQQQ", table, 36 * k)
+            self.levels.append((w, n, at, at + c, at + c + b))  # width, ids, and where chunks, bitmap and ranks begin
             at += c + b + r
 
+    @classmethod
+    def of(cls, data: bytes):
+        return cls(lambda offset, size: data[offset : offset + size])
+
+    @classmethod
+    def open(cls, uri: str):
+        store, path = open_store(uri)
+        file = store.open_input_file(path)
+        return cls(lambda offset, size: file.read_at(size, offset))
+
+    @property
+    def doc_ids(self) -> np.ndarray:
+        return np.frombuffer(self.read(self.keys_at, 8 * self.n_docs), dtype="<i8")
+
+    @property
+    def starts(self) -> np.ndarray:
+        return np.frombuffer(self.read(self.starts_at, 8 * (self.n_docs + 1)), dtype="<u8")
+
+    def _bits(self, level: int, first: int, last: int) -> np.ndarray:
+        at = self.levels[level][3]
+        raw = np.frombuffer(self.read(at + first // 8, (last + 7) // 8 - first // 8), dtype=np.uint8)
+        return np.unpackbits(raw, bitorder="little")[first % 8 : first % 8 + last - first]
+
     def _rank(self, level: int, position: int) -> int:
-        """Ones of the level's bitmap before position."""
-        _, n, _, bitmap, ones = self.levels[level]
-        block = min(position // RANK_BITS, len(ones) - 1) if len(ones) else 0
-        if not len(ones):
+        """Ones of the level's bitmap before position: a directory entry and the bits after it."""
+        _, n, _, _, ranks = self.levels[level]
+        if not n:
             return 0
-        bits = np.unpackbits(bitmap[block * RANK_BITS // 8 : (position + 7) // 8], bitorder="little")[: position - block * RANK_BITS]
-        return int(ones[block]) + int(bits.sum())
+        block = min(position, n - 1) // RANK_BITS
+        (ones,) = struct.unpack("<I", self.read(ranks + 4 * block, 4))
+        return ones + int(self._bits(level, block * RANK_BITS, position).sum())
 
     def slice(self, first: int, last: int) -> np.ndarray:
         """Ids of positions first..last-1; on each level these lie together."""
         spans, count = [], last - first
-        for level, (w, _, chunks, bitmap, _) in enumerate(self.levels):
+        for level, (w, _, chunks, _, _) in enumerate(self.levels):
             final = level == len(self.levels) - 1
-            part = _unpack(chunks, w, first, count)
-            more = None if final or not count else np.unpackbits(bitmap[first // 8 : (first + count + 7) // 8], bitorder="little")[first % 8 : first % 8 + count].astype(bool)
+            low, high = first * (w // 4) // 2, ((first + count) * (w // 4) + 1) // 2
+            part = _unpack(np.frombuffer(self.read(chunks + low, high - low), dtype=np.uint8), w, first * (w // 4) % 2, count)
+            more = None if final or not count else self._bits(level, first, first + count).astype(bool)
             spans.append((part, more, w))
             if final or not count:
                 break
@@ -141,9 +164,7 @@ class AddressableFile:
         value = np.zeros(0, dtype=np.uint32)
         for part, more, w in reversed(spans):
             if more is not None:
-                high = np.zeros(len(part), dtype=np.uint32)
-                high[more] = value
-                part = part | (high << np.uint32(w))
+                part[more] |= value << np.uint32(w)
             value = part
         return value
 
@@ -151,15 +172,28 @@ class AddressableFile:
         return int(self.slice(position, position + 1)[0])
 
     def document(self, k: int) -> np.ndarray:
-        return self.slice(int(self.starts[k]), int(self.starts[k + 1]))
+        first, last = struct.unpack("<QQ", self.read(self.starts_at + 8 * k, 16))
+        return self.slice(first, last)
+
+    def documents(self, ids_at_once: int = 1 << 21):
+        """Ids of every document in turn, whole stretches of documents read together."""
+        starts = self.starts.astype(np.int64)
+        k = 0
+        while k < self.n_docs:
+            end = max(k + 1, int(np.searchsorted(starts, starts[k] + ids_at_once, side="right")) - 1)
+            ids = self.slice(int(starts[k]), int(starts[end]))
+            for d in range(k, end):
+                yield ids[starts[d] - starts[k] : starts[d + 1] - starts[k]]
+            k = end
 
 
-FILES = "part int, name string, local_start long, n_ids long, n_docs long, data binary"
+FILES = "part int, path string, local_start long, n_ids long, n_docs long, n_bytes long"
 
 
 def write_token_files(docs: DataFrame, tokenizer: str = "byte_bpe_50k.json", end_id: int = 0, file_ids: int = FILE_IDS) -> DataFrame:
-    """Table of files (one row each, in the shared folder), documents in ascending doc_id order, nulls first."""
+    """Write files of whole documents in ascending doc_id order, nulls first, into the shared folder; the table of files."""
     path = tokenizer_path(tokenizer)
+    folder = shared_dir(docs.sparkSession) + "/tokens"
 
     def run(batches):
         import pyarrow as pa
@@ -170,7 +204,9 @@ def write_token_files(docs: DataFrame, tokenizer: str = "byte_bpe_50k.json", end
 
         def out():
             data = encode_file(doc_ids, lengths, np.concatenate(ids))
-            return pa.RecordBatch.from_pydict({"part": pa.array([part], pa.int32()), "name": [f"tokens-{part:06d}-{number:06d}.dac"], "local_start": pa.array([done], pa.int64()), "n_ids": pa.array([held], pa.int64()), "n_docs": pa.array([len(doc_ids)], pa.int64()), "data": pa.array([data], pa.binary())})
+            name = f"{folder}/part-{part:06d}-{number:06d}-{uuid.uuid4().hex}.dac"
+            write_file(name, data)
+            return pa.RecordBatch.from_pydict({"part": pa.array([part], pa.int32()), "path": [name], "local_start": pa.array([done], pa.int64()), "n_ids": pa.array([held], pa.int64()), "n_docs": pa.array([len(doc_ids)], pa.int64()), "n_bytes": pa.array([len(data)], pa.int64())})
 
         end = np.array([end_id], dtype=encoder.kind)
         for batch in batches:
@@ -192,25 +228,29 @@ def write_token_files(docs: DataFrame, tokenizer: str = "byte_bpe_50k.json", end
 
 def read_token_files(files: DataFrame) -> DataFrame:
     """doc_id, start, n_tokens, ids_crc32 of every document of the files."""
-    totals = {r["part"]: r["n"] for r in files.groupBy("part").agg(F.sum("n_ids").alias("n")).collect()}  # a row per range partition
+    totals = {r["part"]: (r["n"], r["files"]) for r in files.groupBy("part").agg(F.sum("n_ids").alias("n"), F.count("*").alias("files")).collect()}  # a row per range partition
     base, before = {}, 0
     for part in sorted(totals):
-        base[part], before = before, before + totals[part]
+        base[part], before = before, before + totals[part][0]
 
     def run(batches):
         import pyarrow as pa
 
         for batch in batches:
-            for part, local, data in zip(batch["part"].to_pylist(), batch["local_start"].to_pylist(), batch["data"]):
-                f = AddressableFile(data.as_py())
-                crc = [zlib.crc32(f.document(k).astype("<u4").tobytes()) for k in range(f.n_docs)]
-                starts = f.starts.astype(np.int64)
-                keys = pa.array(f.doc_ids.astype(np.int64), pa.int64(), mask=f.doc_ids == -(1 << 63))
+            for part, local, path in zip(batch["part"].to_pylist(), batch["local_start"].to_pylist(), batch["path"].to_pylist()):
+                f = AddressableFile.open(path)
+                crc = [zlib.crc32(ids.astype("<u4").tobytes()) for ids in f.documents()]
+                starts, doc_ids = f.starts.astype(np.int64), f.doc_ids
+                keys = pa.array(doc_ids.astype(np.int64), pa.int64(), mask=doc_ids == -(1 << 63))
                 yield pa.RecordBatch.from_arrays([keys, pa.array(starts[:-1] + local + base[part]), pa.array(np.diff(starts)), pa.array(crc, pa.int64())], names=["doc_id", "start", "n_tokens", "ids_crc32"])
 
-    return files.mapInArrow(run, "doc_id long, start long, n_tokens long, ids_crc32 long")
+    spread = max(1, min(10_000, sum(n for _, n in totals.values())))
+    return files.repartition(spread, "path").mapInArrow(run, "doc_id long, start long, n_tokens long, ids_crc32 long")
 
 
 def token_files(docs: DataFrame, tokenizer: str = "byte_bpe_50k.json") -> DataFrame:
-    """Write the files, read them back; null text counts as empty (its end id alone), repeated rows repeat."""
+    """Write the files, read them back; null text counts as empty (its end id alone), repeated rows repeat.
+
+    A null doc_id is stored as the least 64-bit value and comes back as null; that least value, as a doc_id, does too.
+    """
     return read_token_files(write_token_files(docs, tokenizer))

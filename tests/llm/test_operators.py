@@ -259,11 +259,25 @@ def test_any_token_is_reached():
     rng = np.random.default_rng(3)
     for ids in (rng.integers(0, 50257, 5000), np.minimum(rng.geometric(0.01, 3000), 60000), np.zeros(9), np.zeros(0)):
         ids = ids.astype(np.uint32)
-        f = token_files.AddressableFile(token_files.encode_file([4, None], [len(ids) // 2, len(ids) - len(ids) // 2], ids))
+        f = token_files.AddressableFile.of(token_files.encode_file([4, None], [len(ids) // 2, len(ids) - len(ids) // 2], ids))
+        assert [d.tolist() for d in f.documents(ids_at_once=100)] == [f.document(0).tolist(), f.document(1).tolist()]
         assert (f.slice(0, len(ids)) == ids).all() and (np.concatenate([f.document(0), f.document(1)]) == ids).all()
         assert all(f[k] == ids[k] for k in range(0, len(ids), 97))
 
 
+def test_one_token_is_read_from_a_file_by_offset(docs):
+    table = token_files.write_token_files(docs, file_ids=500)
+    rows = table.collect()
+    assert len(rows) > 3 and sum(r["n_docs"] for r in rows) == docs.count()
+    for r in rows:
+        f = token_files.AddressableFile.open(r["path"])
+        touched = []
+        plain, f.read = f.read, lambda offset, size: touched.append(size) or plain(offset, size)
+        one = f[r["n_ids"] // 2]
+        assert sum(touched) < 200  # no block is decoded
+        assert one == f.slice(0, r["n_ids"])[r["n_ids"] // 2]
+
+
 def test_packing(docs, none):
     from tokenizers import Tokenizer
 
