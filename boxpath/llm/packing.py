@@ -7,7 +7,8 @@ and a plan made of runs: the same pattern repeated many times. The plan:
 1. large lengths are sorted and cut into groups of equal cardinality, each
    rounded up to its longest member;
 2. the few-size problem is solved by column generation (configuration linear
-   programme, knapsack pricing) and rounded down;
+   programme, knapsack pricing, begun from the patterns that best-fit
+   decreasing makes of the rounded sizes) and rounded down;
 3. the slots of each configuration receive the actual lengths of their group;
 4. what is left over, then the small lengths, go best-fit decreasing into the
    room that rounding left, or into new sequences.
@@ -32,40 +33,45 @@ CAPACITY = 1024
 
 
 def groups_of(counts: dict[int, int], k: int) -> list[tuple[int, dict[int, int]]]:
-    """At most k + 1 groups of equal cardinality, longest first: (rounded-up size, counts by actual length)."""
-    total = sum(counts.values())
-    if not total:
-        return []
-    each, groups, own, held = -(-total // k), [], {}, 0
+    """Groups of at least a k-th of the documents, longest first: (rounded-up size, counts by actual length).
+
+    A length is never parted: cutting it in two would round none of its documents less. So lengths that are frequent
+    enough are groups of their own, and only rare ones are rounded up.
+    """
+    each, groups, own = -(-sum(counts.values()) // max(1, k)), [], {}
     for length in sorted(counts, reverse=True):
-        left = counts[length]
-        while left:
-            take = min(left, each - held)
-            own[length] = own.get(length, 0) + take
-            left, held = left - take, held + take
-            if held == each:
-                groups.append((max(own), own))
-                own, held = {}, 0
+        own[length] = counts[length]
+        if sum(own.values()) >= each:
+            groups.append((max(own), own))
+            own = {}
     if own:
         groups.append((max(own), own))
     return groups
 
 
-def _knapsack(sizes: np.ndarray, values: np.ndarray, limits: np.ndarray, capacity: int):
-    """Configuration of the greatest value that fits; sizes need not differ."""
+def _knapsack(sizes: np.ndarray, values: np.ndarray, capacity: int):
+    """Configuration of the greatest value that fits; sizes ascend."""
+    if 3 * sizes[0] > capacity:  # two at most: each with the best that fits beside it
+        best = np.maximum.accumulate(values)
+        room = np.searchsorted(sizes, capacity - sizes, side="right") - 1
+        gain = np.maximum(values + np.where(room >= 0, np.maximum(best[np.maximum(room, 0)], 0), 0), 0)
+        i, pattern = int(gain.argmax()), np.zeros(len(sizes), dtype=np.int64)
+        pattern[i] += 1
+        if room[i] >= 0 and best[room[i]] > 0:
+            pattern[int(values[: room[i] + 1].argmax())] += 1
+        return float(gain[i]), pattern
     best = np.zeros(capacity + 1)
     choice = np.full(capacity + 1, -1, dtype=np.int64)
     use = np.nonzero(values > 1e-12)[0]
     if not len(use):
         return 0.0, np.zeros(len(sizes), dtype=np.int64)
-    order = use[np.argsort(sizes[use])]
-    s, v = sizes[order], values[order]
+    s, v = sizes[use], values[use]
     for room in range(int(s[0]), capacity + 1):
         n = np.searchsorted(s, room, side="right")
         gain = best[room - s[:n]] + v[:n]
         j = int(gain.argmax())
         if gain[j] > best[room - 1] + 1e-12:
-            best[room], choice[room] = gain[j], order[j]
+            best[room], choice[room] = gain[j], use[j]
         else:
             best[room], choice[room] = best[room - 1], -1
     pattern, room = np.zeros(len(sizes), dtype=np.int64), capacity
@@ -78,6 +84,28 @@ def _knapsack(sizes: np.ndarray, values: np.ndarray, limits: np.ndarray, capacit
     return float(best[capacity]), pattern
 
 
+def _first_basis(sizes: np.ndarray, demand: np.ndarray, capacity: int) -> tuple[np.ndarray, np.ndarray]:
+    """Patterns of best-fit decreasing on fractions: each uses one size up, so they form a basis; sizes ascend."""
+    k, left = len(sizes), demand.astype(float).copy()
+    basis, x, open_ = np.zeros((k, k)), np.zeros(k), list(range(k))
+    for step in range(k):
+        pattern, room = np.zeros(k), capacity
+        for j in reversed(open_):
+            if sizes[j] <= room:
+                n = room // sizes[j]
+                if left[j] < n:  # less than once a pattern is left of it: once at most
+                    n = 1
+                pattern[j] = n
+                room -= int(n * sizes[j])
+        used = np.nonzero(pattern)[0]
+        ratio = left[used] / pattern[used]
+        out = int(used[ratio.argmin()])
+        x[step], basis[:, step] = max(0.0, float(ratio.min())), pattern
+        left = np.maximum(left - x[step] * pattern, 0)
+        open_.remove(out)
+    return basis, x
+
+
 def _inverse(matrix: np.ndarray) -> np.ndarray:
     """Gauss-Jordan with row pivots: a few hundred rows at most, and no threads of a linear-algebra library."""
     n = len(matrix)
@@ -93,17 +121,18 @@ def _inverse(matrix: np.ndarray) -> np.ndarray:
 
 
 def configurations(sizes: list[int], demand: list[int], capacity: int, rounds: int = 3000) -> list[tuple[np.ndarray, float]]:
-    """Basic solution of the configuration programme: (pattern, times); revised simplex with generated columns."""
-    s, d = np.array(sizes, dtype=np.int64), np.array(demand, dtype=float)
+    """Basic solution of the configuration programme: (pattern, times); revised simplex with generated columns. Sizes differ."""
+    order = np.argsort(sizes)
+    s, d = np.array(sizes, dtype=np.int64)[order], np.array(demand, dtype=float)[order]
     k = len(s)
-    basis = np.diag((capacity // s).astype(float))
-    x = d / np.diag(basis)
-    inverse = np.diag(1.0 / np.diag(basis))
+    basis, x = _first_basis(s, d, capacity)
+    inverse = _inverse(basis)
     for step in range(rounds):
-        value, pattern = _knapsack(s, inverse.sum(axis=0), d, capacity)
+        value, pattern = _knapsack(s, inverse.sum(axis=0), capacity)
         if value <= 1 + 1e-7:
             break
-        column = inverse @ pattern
+        used = np.nonzero(pattern)[0]
+        column = inverse[:, used] @ pattern[used].astype(float)
         up = column > 1e-9
         ratio = np.where(up, x / np.where(up, column, 1), np.inf)
         out = int(ratio.argmin())
@@ -111,21 +140,22 @@ def configurations(sizes: list[int], demand: list[int], capacity: int, rounds: i
         x = np.maximum(x - t * column, 0)
         x[out] = t
         basis[:, out] = pattern
-        if step % 50 == 49:
+        if step % 100 == 99:
             inverse = _inverse(basis)
             x = np.maximum(inverse @ d, 0)
         else:
             row = inverse[out] / column[out]
-            inverse = inverse - np.outer(column, row)
+            inverse -= np.outer(column, row)
             inverse[out] = row
-    return [(basis[:, j].astype(np.int64), float(x[j])) for j in range(k)]
+    back = np.argsort(order)
+    return [(basis[back, j].astype(np.int64), float(x[j])) for j in range(k)]
 
 
 class _Plan:
     """Runs of equal sequences and the places given out in them."""
 
     def __init__(self, capacity: int):
-        self.capacity, self.sequences = capacity, 0
+        self.capacity, self.sequences, self.configured = capacity, 0, 0
         self.rank: dict[int, int] = defaultdict(int)
         self.places: list[tuple[int, int, int, int, int]] = []  # length, rank from, count, sequence from, offset
         self.rooms: list[int] = []  # sorted free room values
@@ -161,21 +191,28 @@ class _Plan:
             count -= take
 
 
-def pack_lengths(histogram: dict[int, int], capacity: int = CAPACITY, small: int | None = None, groups: int = 128, slack: int | None = None) -> _Plan:
+def best_fit_decreasing(histogram: dict[int, int], capacity: int = CAPACITY) -> _Plan:
+    plan = _Plan(capacity)
+    for length in sorted(histogram, reverse=True):
+        plan.best_fit(length, histogram[length])
+    return plan
+
+
+def pack_lengths(histogram: dict[int, int], capacity: int = CAPACITY, small: int | None = None, groups: int = 1024) -> _Plan:
     """Plan for all lengths of a histogram (length -> count; 1..capacity).
 
-    small: up to this length documents only fill room (default a third of the capacity). slack: a configuration that
-    leaves more room than this once actual lengths stand in its slots is given up, and its members go best-fit.
+    small: up to this length documents only fill room (default a third of the capacity). groups: at most so many
+    sizes. plan.configured counts the large documents that configurations placed.
     """
     plan = _Plan(capacity)
     small = capacity // 3 if small is None else small
-    slack = capacity // 512 if slack is None else slack
     counts = {n: c for n, c in histogram.items() if c > 0}
     if full := counts.pop(capacity, 0):
         plan.place(capacity, full, 0, 0)
         plan.sequences = full
     rest = {n: c for n, c in counts.items() if n <= small}
-    grouped = groups_of({n: c for n, c in counts.items() if n > small}, groups)
+    large = {n: c for n, c in counts.items() if n > small}
+    grouped = groups_of(large, groups)
     waiting = [sorted(own.items(), reverse=True) for _, own in grouped]  # of each group, longest first
     solved = configurations([size for size, _ in grouped], [sum(own.values()) for _, own in grouped], capacity) if grouped else []
     for pattern, times in sorted(solved, key=lambda p: -p[1]):
@@ -183,7 +220,7 @@ def pack_lengths(histogram: dict[int, int], capacity: int = CAPACITY, small: int
         slots = [g for g in np.nonzero(pattern)[0] for _ in range(int(pattern[g]))]
         for g in set(slots):  # never more slots than members
             n = min(n, sum(c for _, c in waiting[g]) // slots.count(g))
-        if n <= 0:
+        if n <= 0 or not slots:
             continue
         columns = []
         for g in slots:
@@ -198,24 +235,20 @@ def pack_lengths(histogram: dict[int, int], capacity: int = CAPACITY, small: int
                 else:
                     waiting[g][0] = (length, c - take)
             columns.append(own)
+        plan.configured += n * len(slots)
         done = 0
         while done < n:  # stretches of copies in which every slot keeps its length
             step, offset = min(own[0][1] for own in columns), 0
-            tight = capacity - sum(own[0][0] for own in columns) <= slack
             for own in columns:
                 length, c = own[0]
-                if tight:
-                    plan.place(length, step, plan.sequences, offset)
-                else:
-                    rest[length] = rest.get(length, 0) + step
+                plan.place(length, step, plan.sequences, offset)
                 offset += length
                 if c == step:
                     own.pop(0)
                 else:
                     own[0] = (length, c - step)
-            if tight:
-                plan.leave(capacity - offset, plan.sequences, step)
-                plan.sequences += step
+            plan.leave(capacity - offset, plan.sequences, step)
+            plan.sequences += step
             done += step
     for own in waiting:
         for length, c in own:

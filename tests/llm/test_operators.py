@@ -306,6 +306,22 @@ def least_sequences(lengths, capacity):
     return best
 
 
+def test_configurations_are_optimal_on_small_programmes():
+    """Against every pattern at once, by weak duality: the best pattern is worth no more than one sequence at the prices of the solution."""
+    rng = np.random.default_rng(2)
+    for capacity, sizes in ((20, [7, 9, 11, 13]), (30, [4, 7, 11]), (100, [50, 34, 33, 26])):
+        demand = rng.integers(1, 40, len(sizes)).tolist()
+        solved = packing.configurations(sizes, demand, capacity)
+        made = sum(np.array(p) * t for p, t in solved)
+        assert (made >= np.array(demand) - 1e-6).all() and all(np.dot(p, sizes) <= capacity for p, _ in solved)
+        patterns = [()]
+        for s in sizes:
+            patterns = [(*p, n) for p in patterns for n in range(capacity // s + 1) if np.dot((*p, n), sizes[: len(p) + 1]) <= capacity]
+        basis = np.array([p for p, _ in solved], dtype=float)
+        prices = np.linalg.solve(basis, np.ones(len(sizes)))
+        assert max(np.dot(p, prices) for p in patterns) <= 1 + 1e-6
+
+
 @pytest.mark.parametrize("seed", range(4))
 def test_plans_are_valid_and_tight(seed):
     rng = np.random.default_rng(seed)
@@ -318,6 +334,8 @@ def test_plans_are_valid_and_tight(seed):
         assert rank == count.get(length, 0)
         count[length] = rank + n
     assert count == h and used.max() <= 1024
+    assert plan.configured > 0.9 * sum(c for n, c in h.items() if 341 < n < 1024)
+    assert plan.sequences <= 1.001 * packing.best_fit_decreasing(h).sequences + 1
     assert plan.sequences <= 1.005 * least_sequences(lengths, 1024)
 
 
