@@ -27,8 +27,11 @@ def string(v: Column, kind: str) -> Column:
         return v
     if kind == "boolean":
         return F.when(v, "true").otherwise("false")
-    whole = (v == F.floor(v)) & (F.abs(v) < 1e15)
-    return F.when(F.isnan(v), "NaN").when(v == float("inf"), "Infinity").when(v == float("-inf"), "-Infinity").when(whole, v.cast("long").cast("string")).otherwise(v.cast("decimal(38,12)").cast("string").try_cast("double").cast("string"))
+    plain = F.when(F.abs(v) < 1e15, v.cast("string").try_cast("decimal(38,22)")).otherwise(None).cast("string")  # the shortest digits, without exponent
+    plain = F.regexp_replace(F.regexp_replace(plain, r"(\.\d*?)0+$", "$1"), r"\.$", "")
+    large = v.cast("string").try_cast("decimal(38,0)").cast("string")
+    out = F.when((v == F.rint(v)) & (F.abs(v) >= 1e15), large).otherwise(plain)
+    return F.when(F.isnan(v), "NaN").when(v == float("inf"), "Infinity").when(v == float("-inf"), "-Infinity").when(v == 0, "0").otherwise(F.coalesce(out, v.cast("string")))
 
 
 def boolean(v: Column, kind: str) -> Column:
@@ -51,15 +54,16 @@ def _divide(a: Column, b: Column) -> Column:
 
 
 def _modulo(a: Column, b: Column) -> Column:
-    return F.when(b == 0, _nan()).otherwise(a - b * F.when(F.try_divide(a, b) >= 0, F.floor(F.try_divide(a, b))).otherwise(F.ceil(F.try_divide(a, b))).cast("double"))
+    """The remainder of division towards zero; nothing goes into an infinite divisor."""
+    return F.when((b == 0) | F.isnan(b) | F.isnan(a) | (F.abs(a) == float("inf")), _nan()).otherwise(F.try_mod(a, b))
 
 
 ARITHMETIC = {"+": lambda a, b: a + b, "-": lambda a, b: a - b, "*": lambda a, b: a * b, "div": _divide, "mod": _modulo}
 
 
 def _to_whole(f):
-    """floor and its kin give whole numbers of another type; NaN and infinities stay."""
-    return lambda v: F.when(F.isnan(v) | (F.abs(v) == float("inf")), v).otherwise(f(v).cast("double"))
+    """floor and its kin give whole numbers of another type; NaN, infinities and what is whole by its size stay."""
+    return lambda v: F.when(F.isnan(v) | (F.abs(v) >= float(1 << 53)), v).otherwise(f(v).cast("double"))
 
 
 rounded = _to_whole(lambda v: F.floor(v + 0.5))

@@ -14,12 +14,13 @@ TREE = ("post", "parent", "sib_pos")
 BOX = ("x0", "x1", "y0", "y1")
 
 
-def condition(axis: str) -> Column:
-    """Whether node (plain columns) is in the axis of the context node (c_ columns) of the same document."""
-    pre, post, up = F.col("node_id"), F.col("post"), F.col("parent")
-    c_pre, c_post, c_up = F.col("c_node_id"), F.col("c_post"), F.col("c_parent")
+def condition(axis: str, w: str = "", u: str = "c_") -> Column:
+    """Whether a node (columns under prefix w) is in the axis of a context node (prefix u) of the same document."""
+    pre, post, up = F.col(f"{w}node_id"), F.col(f"{w}post"), F.col(f"{w}parent")
+    c_pre, c_post, c_up = F.col(f"{u}node_id"), F.col(f"{u}post"), F.col(f"{u}parent")
     below, above = (pre > c_pre) & (post < c_post), (pre < c_pre) & (post > c_post)
     beside = up == c_up
+    place, c_place = F.col(f"{w}sib_pos"), F.col(f"{u}sib_pos")
     tree = {
         "self": pre == c_pre,
         "child": up == c_pre,
@@ -30,10 +31,10 @@ def condition(axis: str) -> Column:
         "ancestor-or-self": (pre <= c_pre) & (post >= c_post),
         "following": (pre > c_pre) & (post > c_post),
         "preceding": (pre < c_pre) & (post < c_post),
-        "following-sibling": beside & (F.col("sib_pos") > F.col("c_sib_pos")),
-        "preceding-sibling": beside & (F.col("sib_pos") < F.col("c_sib_pos")),
+        "following-sibling": beside & (place > c_place),
+        "preceding-sibling": beside & (place < c_place),
     }
-    return tree[axis] if axis in tree else boxes.stands(axis, "", "c_")
+    return tree[axis] if axis in tree else boxes.stands(axis, w, u)
 
 
 def contexts(nodes: DataFrame, origin: bool = False) -> DataFrame:
@@ -42,12 +43,26 @@ def contexts(nodes: DataFrame, origin: bool = False) -> DataFrame:
     return nodes.select(*columns, *(["origin"] if origin else []))
 
 
+def together(left: DataFrame, right: DataFrame, on, how: str = "inner") -> DataFrame:
+    """A join of rows of one document. Tables of nodes grow with the data, so neither side is ever broadcast."""
+    return left.join(right.hint("merge"), on, how)
+
+
 def pairs(context: DataFrame, candidates: DataFrame, axis: str) -> DataFrame:
     """Context rows joined with the candidate nodes in their axis. Spatial axes relate drawn nodes only: missing boxes join nothing."""
     if axis not in TREE_AXES:
         candidates = candidates.where("visible")
         context = context.where("c_x0 is not null")
-    return context.join(candidates, ["doc_id"]).where(condition(axis)) if axis not in TREE_AXES else context.join(candidates, "doc_id").where(condition(axis))
+    return together(context, candidates, ["doc_id"]).where(condition(axis))
+
+
+def having(rows: DataFrame, candidates: DataFrame, axis: str, some: bool = True) -> DataFrame:
+    """rows with some (or no) candidate in their axis: one semi- or anti-join, no pairs are made."""
+    if axis not in TREE_AXES:
+        candidates = candidates.where("visible")
+    names = [*dict.fromkeys(["node_id", *TREE, *BOX])]
+    other = candidates.select(F.col("doc_id").alias("w_doc_id"), *[F.col(c).alias(f"w_{c}") for c in names])
+    return together(rows, other, (F.col("doc_id") == F.col("w_doc_id")) & condition(axis, "w_", ""), "left_semi" if some else "left_anti")
 
 
 def image(nodes: DataFrame, candidates: DataFrame, axis: str) -> DataFrame:
@@ -57,4 +72,4 @@ def image(nodes: DataFrame, candidates: DataFrame, axis: str) -> DataFrame:
 
 def inverse_pairs(context: DataFrame, candidates: DataFrame, axis: str) -> DataFrame:
     """Pairs of the inverse of a spatial axis, by the inverted rectangle relations."""
-    return context.where("c_x0 is not null").join(candidates.where("visible"), "doc_id").where(boxes.in_relations(boxes.mu_inverse(axis), "", "c_"))
+    return together(context.where("c_x0 is not null"), candidates.where("visible"), "doc_id").where(boxes.in_relations(boxes.mu_inverse(axis), "", "c_"))

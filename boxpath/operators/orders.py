@@ -7,6 +7,8 @@ from collections.abc import Iterable
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .axes import together
+
 #: Leading edge of each side, as an ascending sort key.
 _EDGES = {"N": "y0", "S": "-y1", "W": "x0", "E": "-x1"}
 
@@ -42,6 +44,6 @@ def add(rows: DataFrame, asked: Iterable[str], context: list[str], reverse: bool
     if "posSpatialNesting" in asked:
         outer = rows.select(*context, *[F.col(c).alias(f"o_{c}") for c in ("node_id", "x0", "x1", "y0", "y1")]).where("o_x0 is not null")
         holds = F.expr("o_x0 <= x0 and o_x1 >= x1 and o_y0 <= y0 and o_y1 >= y1 and not (o_x0 = x0 and o_x1 = x1 and o_y0 = y0 and o_y1 = y1)")
-        depth = rows.join(outer, context).where(holds).groupBy(*context, "node_id").agg(F.count("*").alias("_depth"))
-        rows = rows.join(depth, [*context, "node_id"], "left").withColumn("posSpatialNesting", F.when(F.col("x0").isNotNull(), F.coalesce("_depth", F.lit(0)) + 1)).drop("_depth")
+        depth = together(rows, outer, context).where(holds).groupBy(*context, "node_id").agg(F.count("*").alias("_depth"))
+        rows = together(rows, depth, [*context, "node_id"], "left").withColumn("posSpatialNesting", F.when(F.col("x0").isNotNull(), F.coalesce("_depth", F.lit(0)) + 1)).drop("_depth")
     return rows

@@ -5,6 +5,9 @@ ask for positions work on pairs (context node, node) with windows partitioned
 by document and context node; all others work on the node set. Every
 subexpression is evaluated once for all nodes it is asked about: paths inside
 predicates become semi- or anti-joins, or columns joined to their node.
+
+All joins and windows are local to a document. On a node table dealt by doc_id (`local`) no step shuffles, as long as
+Spark lets a partitioning by doc_id stand for one by more columns; the engine turns that setting of the session on.
 """
 
 from __future__ import annotations
@@ -29,12 +32,20 @@ class Options:
     exclude_self: bool = False
 
 
+def local(nodes: DataFrame) -> DataFrame:
+    """nodes dealt by document: the one exchange that queries over them need."""
+    spark = nodes.sparkSession
+    spark.conf.set("spark.sql.requireAllClusterKeysForCoPartition", "false")
+    return nodes.repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), "doc_id")
+
+
 class Engine:
-    """Queries over one node table (columns of sources.drawn.COLUMNS)."""
+    """Queries over one node table (columns of sources.drawn.COLUMNS), best given as local() deals it."""
 
     def __init__(self, nodes: DataFrame, options: Options = Options()):
         self.nodes, self.options = nodes, options
         self._strings: DataFrame | None = None
+        nodes.sparkSession.conf.set("spark.sql.requireAllClusterKeysForCoPartition", "false")
 
     # ------------------------------------------------------------ entry points
 
@@ -43,13 +54,14 @@ class Engine:
         tree = G.optimize(G.parse(text))
         if G.kind_of(tree) != "nodes":
             raise G.PathError("not a path; use value()")
-        found = self.paths(tree, self.roots())
+        found = self.paths(tree, self.roots(), at_root=True)
         return found.select("doc_id", "node_id").dropDuplicates(["doc_id", "node_id"])
 
     def value(self, text: str) -> DataFrame:
         """(doc_id, value) of an expression at the root of every document."""
         tree = G.optimize(G.parse(text))
         rows = self.roots().select("doc_id", *[c for c in self.nodes.columns if c != "doc_id"])
+        rows = orders.add(rows, G.needs(tree), ["doc_id", "node_id"], layering=self.options.layering)
         rows, column = self.expression(tree, rows, ["doc_id", "node_id"])
         if G.kind_of(tree) == "nodes":
             rows, column = self.string_of(tree, rows)
@@ -66,21 +78,29 @@ class Engine:
 
     # ------------------------------------------------------------ paths
 
-    def paths(self, tree, start: DataFrame) -> DataFrame:
-        """Full rows of the selected nodes, with the origin each was reached from; start has node columns and origin."""
+    def paths(self, tree, start: DataFrame, at_root: bool = False) -> DataFrame:
+        """Full rows of the selected nodes, with the origin each was reached from; start has node columns and origin (at_root: it is roots())."""
         if isinstance(tree, G.Union):
-            parts = [self.paths(p, start) for p in tree.paths]
+            parts = [self.paths(p, start, at_root) for p in tree.paths]
             return reduce(DataFrame.unionByName, parts).dropDuplicates(["doc_id", "origin", "node_id"])
         if isinstance(tree, G.Call) and tree.name == "id":
             wanted = tree.args[0]
             if not isinstance(wanted, G.String):
                 raise G.PathError("id() takes a literal")
             hits = self.nodes.where(F.element_at("attrs", "id").isin(wanted.value.split()))
-            return start.select("doc_id", "origin").join(hits, "doc_id")
-        if tree.absolute:
-            start = start.select("doc_id", "origin").join(self.nodes.where("kind = 'root'"), "doc_id")
-        for step in tree.steps:
+            return axes.together(start.select("doc_id", "origin"), hits, "doc_id")
+        steps = tree.steps
+        if tree.absolute and not at_root:
+            start = axes.together(start.select("doc_id", "origin"), self.nodes.where("kind = 'root'"), "doc_id")
+        elif at_root and steps and steps[0].axis == "descendant" and not any(map(G.positional, steps[0].predicates)):
+            start = self.candidates(steps[0]).where("kind <> 'root'").withColumn("origin", F.lit(0))  # every node but the root, whose preorder number is 0
+            for p in steps[0].predicates:
+                start = self.keep(p, start, ["doc_id", "origin"], "descendant")
+            steps = steps[1:]
+        for step in steps:
             start = self.step(step, start)
+        if tree.attribute:  # an attribute goes by its element: only elements that have it
+            start = start.where(F.map_contains_key("attrs", F.lit(tree.attribute)))
         return start
 
     def candidates(self, step: G.Step) -> DataFrame:
@@ -124,8 +144,15 @@ class Engine:
         if isinstance(p, G.Binary) and p.op == "and" and not G.needs(p):
             return self.keep(p.right, self.keep(p.left, rows, context, axis), context, axis)
         inner, how = (p.args[0], "left_anti") if isinstance(p, G.Call) and p.name == "not" else (p, "left_semi")
+        if isinstance(inner, G.Path) and inner.attribute and not inner.steps and not inner.absolute:
+            has = F.map_contains_key("attrs", F.lit(inner.attribute))
+            return rows.where(has if how == "left_semi" else ~has)
+        if isinstance(inner, G.Path) and not inner.absolute and not inner.attribute and len(inner.steps) == 1 and not inner.steps[0].predicates:
+            step = inner.steps[0]  # a plain test: no pairs, no duplicates
+            if not (self.options.exclude_self and step.axis in ("EQ", "B")):
+                return axes.having(rows, self.candidates(step), step.axis, how == "left_semi")
         if G.kind_of(inner) == "nodes":
-            return rows.join(self.reaching(inner, rows).select("doc_id", "node_id").distinct(), ["doc_id", "node_id"], how)
+            return axes.together(rows, self.reaching(inner, rows).select("doc_id", "node_id").distinct(), ["doc_id", "node_id"], how)
         columns = rows.columns
         rows = orders.add(rows, G.needs(p), context, axis in G.REVERSE_AXES, self.options.layering)
         rows, column = self.expression(p, rows, context)
@@ -165,34 +192,36 @@ class Engine:
     def joined(self, rows: DataFrame, values: DataFrame, default) -> tuple[DataFrame, Column]:
         """rows with a value per (doc_id, node_id) under a fresh name."""
         name = f"v{len(rows.columns)}"
-        rows = rows.join(values.select("doc_id", "node_id", F.col("value").alias(name)), ["doc_id", "node_id"], "left")
+        rows = axes.together(rows, values.select("doc_id", "node_id", F.col("value").alias(name)), ["doc_id", "node_id"], "left")
         return rows, F.coalesce(F.col(name), F.lit(default))
 
     def flag(self, tree, rows: DataFrame) -> tuple[DataFrame, Column]:
         found = self.reaching(tree, rows).select("doc_id", "node_id").distinct().withColumn("value", F.lit(True))
         return self.joined(rows, found, False)
 
-    def with_strings(self, found: DataFrame, attribute: str | None = None) -> DataFrame:
-        """found (of reaching) with the string value of each target as `s`."""
-        if attribute:
-            return found.withColumn("s", F.element_at("t_attrs", attribute)).where("s is not null")
-        return found.join(self.strings().select("doc_id", F.col("node_id").alias("t_node_id"), "s"), ["doc_id", "t_node_id"])
+    def with_strings(self, found: DataFrame, tree=None) -> DataFrame:
+        """found (of reaching tree) with the string value of each target as `s`; texts below are only gathered for elements."""
+        if getattr(tree, "attribute", None):
+            return found.withColumn("s", F.element_at("t_attrs", tree.attribute)).where("s is not null")
+        if isinstance(tree, G.Path) and tree.steps and tree.steps[-1].test in ("text", "text()", "comment()"):
+            return found.withColumn("s", F.coalesce("t_text", F.lit("")))
+        return axes.together(found, self.strings().select("doc_id", F.col("node_id").alias("t_node_id"), "s"), ["doc_id", "t_node_id"])
 
     def strings(self) -> DataFrame:
         """String value of every node: its own text, or the texts below it in document order."""
         if self._strings is None:
             inner = self.nodes.where("kind in ('element', 'root')").select("doc_id", "node_id", F.col("post").alias("e_post"))
             text = self.nodes.where("kind = 'text'").select("doc_id", F.col("node_id").alias("t"), "post", "text")
-            below = inner.join(text, "doc_id").where("t > node_id and post < e_post").groupBy("doc_id", "node_id").agg(F.sort_array(F.collect_list(F.struct("t", "text"))).alias("l"))
+            below = axes.together(inner, text, "doc_id").where("t > node_id and post < e_post").groupBy("doc_id", "node_id").agg(F.sort_array(F.collect_list(F.struct("t", "text"))).alias("l"))
             whole = below.select("doc_id", "node_id", F.array_join(F.transform("l", lambda x: F.coalesce(x["text"], F.lit(""))), "").alias("s"))
             own = self.nodes.where("kind in ('text', 'comment')").select("doc_id", "node_id", F.coalesce("text", F.lit("")).alias("s"))
-            bare = inner.join(whole, ["doc_id", "node_id"], "left").select("doc_id", "node_id", F.coalesce("s", F.lit("")).alias("s"))
+            bare = axes.together(inner, whole, ["doc_id", "node_id"], "left").select("doc_id", "node_id", F.coalesce("s", F.lit("")).alias("s"))
             self._strings = own.unionByName(bare)
         return self._strings
 
     def string_of(self, tree, rows: DataFrame) -> tuple[DataFrame, Column]:
         """String value of the first node of a path, in document order; empty where there is none."""
-        found = self.with_strings(self.reaching(tree, rows), getattr(tree, "attribute", None))
+        found = self.with_strings(self.reaching(tree, rows), tree)
         return self.joined(rows, found.groupBy("doc_id", "node_id").agg(F.min_by("s", "t_node_id").alias("value")), "")
 
     def of_kind(self, tree, kind: str, rows: DataFrame, context: list[str]) -> tuple[DataFrame, Column]:
@@ -223,10 +252,10 @@ class Engine:
             return rows, X.compare(op, a, b, kind)
         # existential: true if some node of the set compares
         if G.kind_of(left) == "nodes" and G.kind_of(right) == "nodes":
-            a = self.with_strings(self.reaching(left, rows), getattr(left, "attribute", None)).select("doc_id", "node_id", F.col("s").alias("a"))
-            b = self.with_strings(self.reaching(right, rows), getattr(right, "attribute", None)).select("doc_id", "node_id", F.col("s").alias("b"))
+            a = self.with_strings(self.reaching(left, rows), left).select("doc_id", "node_id", F.col("s").alias("a"))
+            b = self.with_strings(self.reaching(right, rows), right).select("doc_id", "node_id", F.col("s").alias("b"))
             kind = "string" if op in ("=", "!=") else "number"
-            both = a.join(b, ["doc_id", "node_id"])
+            both = axes.together(a, b, ["doc_id", "node_id"])
             test = X.compare(op, F.col("a"), F.col("b"), kind) if kind == "string" else X.compare(op, X.number(F.col("a"), "string"), X.number(F.col("b"), "string"), kind)
             return self.joined(rows, both.where(test).select("doc_id", "node_id").distinct().withColumn("value", F.lit(True)), False)
         if G.kind_of(right) == "nodes":
@@ -234,11 +263,11 @@ class Engine:
         if G.needs(right):
             raise G.PathError("a position cannot be compared with a node set")
         kind = "string" if G.kind_of(right) == "string" and op in ("=", "!=") else "number"
-        found = self.with_strings(self.reaching(left, rows), getattr(left, "attribute", None))
+        found = self.with_strings(self.reaching(left, rows), left)
         rows, b = self.of_kind(right, kind, rows, context)
         values = rows.select("doc_id", "node_id", b.alias("b")).dropDuplicates(["doc_id", "node_id"])
         a = F.col("s") if kind == "string" else X.number(F.col("s"), "string")
-        hit = found.join(values, ["doc_id", "node_id"]).where(X.compare(op, a, F.col("b"), kind))
+        hit = axes.together(found, values, ["doc_id", "node_id"]).where(X.compare(op, a, F.col("b"), kind))
         return self.joined(rows, hit.select("doc_id", "node_id").distinct().withColumn("value", F.lit(True)), False)
 
     def call(self, tree: G.Call, rows: DataFrame, context: list[str]) -> tuple[DataFrame, Column]:
@@ -257,7 +286,7 @@ class Engine:
             if name == "count":
                 found = found.groupBy("doc_id", "node_id").agg(F.count_distinct("t_node_id").cast("double").alias("value"))
             else:
-                found = self.with_strings(found.dropDuplicates(["doc_id", "node_id", "t_node_id"]), getattr(args[0], "attribute", None)).groupBy("doc_id", "node_id").agg(F.sum(X.number(F.col("s"), "string")).alias("value"))
+                found = self.with_strings(found.dropDuplicates(["doc_id", "node_id", "t_node_id"]), args[0]).groupBy("doc_id", "node_id").agg(F.sum(X.number(F.col("s"), "string")).alias("value"))
             return self.joined(rows, found, 0.0)
         if name in ("local-name", "name", "namespace-uri"):
             if args:

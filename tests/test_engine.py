@@ -2,7 +2,7 @@ import pytest
 from brute import paths
 
 from boxpath.plans import grammar as G
-from boxpath.plans.engine import Engine
+from boxpath.plans.engine import Engine, local
 from boxpath.sources import drawn
 
 PATHS = [
@@ -42,10 +42,34 @@ def test_errors_name_the_column(text):
         G.parse(text)
 
 
-def test_plan_has_one_exchange_on_documents(spark, pages):
+@pytest.mark.parametrize("path,scans", [("//img[E::img]", 2), ("//div[E::div and S::div]", 3), ("//img/S::text[N,1]", 2), ("//div[count(E::div) > 1]", 3), ("//text[not(W::*)][N::*]", 3)])
+def test_plans_shuffle_once_by_document(spark, sf, tmp_path, path, scans):
+    """Each read of the node table is dealt by document (once, where the table is kept so), and no other exchange is made."""
+    stored = str(tmp_path / "nodes")
+    drawn.contact_pages(spark.read.parquet(f"{sf}/customer.parquet")).write.parquet(stored)
+    plan = Engine(local(spark.read.parquet(stored))).query(path)._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Exchange ") == plan.count("Exchange hashpartitioning(doc_id") == plan.count("FileScan") == scans
+    assert not any(x in plan for x in ("Broadcast", "CartesianProduct", "NestedLoop"))
+
+
+def test_attributes_are_nodes_where_they_exist(spark):
+    from boxpath.sources import html
+
+    page = '<html><body><div><a href="x">l</a></div><div><a>l</a></div><div class="">e</div></body></html>'
+    e = Engine(html.pages(spark.createDataFrame([(1, "u", page)], "page_id long, url string, html string")).persist())
+    n = lambda path: e.query(path).count()
+    one = lambda x: e.value(x).first()["value"]
+    assert n("//div[a/@href]") == 1 and n("//a/@href") == 1 and n("//div[@class]") == 1 and n("//div[not(@class)]") == 2
+    assert one("count(//a/@href)") == 1 and one("boolean(//a/@nope)") is False and one("string(//a/@href)") == "x"
+
+
+def test_numbers_are_written_and_rounded_at_any_size(pages):
     engine, _ = pages
-    plan = engine.query("//img[E::img]")._jdf.queryExecution().executedPlan().toString()
-    assert "CartesianProduct" not in plan and "BroadcastNestedLoopJoin" not in plan
+    one = lambda e: engine.value(e).first()["value"]
+    assert one("string(0.00001)") == "0.00001" and one("string(100000000000000000000)") == "100000000000000000000"
+    assert one("string(0.1 + 0.2)") == "0.30000000000000004" and one("string(-2.50)") == "-2.5" and one("string(7)") == "7" and one("string(-0.0)") == "0"
+    assert one("floor(100000000000000000000)") == 1e20 and one("ceiling(1.2)") == 2 and one("5 mod (1 div 0)") == 5 and one("-5 mod 3") == -2
+    assert one("position()") == 1 and one("last()") == 1
 
 
 def test_values(pages):
