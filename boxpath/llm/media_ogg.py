@@ -3,7 +3,8 @@
 Reading checks every page's checksum, joins packets from lacing values,
 separates interleaved logical streams and turns granule positions into
 timestamps. The query stores each text as 8-bit PCM packets in one logical
-stream beside a second stream of one-second marks, and reads both back.
+stream beside a second stream of one-second marks, in a table of media files,
+and reads that table back.
 """
 
 from __future__ import annotations
@@ -14,7 +15,7 @@ from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame
 
-from .common import texts
+from .common import materialise, texts
 
 RATE = 8000  # samples (bytes) a second
 PACKET = 4000  # samples in a packet
@@ -184,11 +185,35 @@ def pad(data: bytes, unit: int = 64) -> bytes:
     return data + bytes(-len(data) % unit or (unit if not data else 0))
 
 
+MEDIA = "doc_id long, n_bytes long, media binary"
 COLUMNS = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string, duration_s double, peak int, mean double"
 
 
-def ogg_media(docs: DataFrame) -> DataFrame:
-    """One row per row of docs. Null text counts as empty; an empty payload is 64 zero bytes; repeated rows repeat."""
+def write_media(docs: DataFrame) -> DataFrame:
+    """Table (doc_id, n_bytes of the text, media) in the shared folder: every text stored as an Ogg file in a binary column."""
+
+    def run(batches):
+        import pyarrow as pa
+
+        for batch in batches:
+            ids, sizes, media, held = [], [], [], 0
+            out = lambda: pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(sizes, pa.int64()), pa.array(media, pa.binary())], names=["doc_id", "n_bytes", "media"])  # noqa: E731, B023
+            for doc_id, text in zip(batch["doc_id"].to_pylist(), batch["text"]):
+                raw = (text.as_py() or "").encode()
+                ids.append(doc_id)
+                sizes.append(len(raw))
+                media.append(to_ogg(pad(raw)))
+                held += len(media[-1])
+                if held > 1 << 24:
+                    yield out()
+                    ids, sizes, media, held = [], [], [], 0
+            yield out()
+
+    return materialise(texts(docs).mapInArrow(run, MEDIA), "media", compression="zstd")
+
+
+def read_media(media: DataFrame) -> DataFrame:
+    """COLUMNS of every row of a media table: what the stored bytes hold, pages and checksums verified."""
 
     def run(batches):
         import hashlib
@@ -198,16 +223,23 @@ def ogg_media(docs: DataFrame) -> DataFrame:
 
         for batch in batches:
             rows = []
-            for doc_id, text in zip(batch["doc_id"], batch["text"]):
-                raw = (text.as_py() or "").encode()
-                media = to_ogg(pad(raw))
-                back, info = from_ogg(media)
+            for doc_id, n_bytes, data in zip(batch["doc_id"].to_pylist(), batch["n_bytes"].to_pylist(), batch["media"]):
+                data = data.as_py()
+                back, info = from_ogg(data)
                 samples = np.frombuffer(back, dtype=np.uint8)
                 peak, mean = int(samples.max()), float(samples.mean())
                 feature = f"rate={info['rate']};pages={info['pages']};packets={info['packets']};marks={info['marks']};duration={info['duration']:.6f};peak={peak};mean={mean:.6f}"
-                rows.append((doc_id.as_py(), len(raw), len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-64:]), len(media), hashlib.sha256(media).hexdigest(), feature, info["duration"], peak, mean))
+                rows.append((doc_id, n_bytes, len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-64:]), len(data), hashlib.sha256(data).hexdigest(), feature, info["duration"], peak, mean))
             names = [c.split()[0] for c in COLUMNS.split(", ")]
             kinds = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.float64(), pa.int32(), pa.float64()]
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows) if rows else [()] * len(kinds), kinds)], names=names)
 
-    return texts(docs).mapInArrow(run, COLUMNS)
+    return media.mapInArrow(run, COLUMNS)
+
+
+def ogg_media(docs: DataFrame) -> DataFrame:
+    """Write the media column, read it back: one row per row of docs.
+
+    Null text counts as empty; an empty payload is 64 zero bytes; repeated rows repeat; a null doc_id stays null.
+    """
+    return read_media(write_media(docs))

@@ -11,12 +11,13 @@ from __future__ import annotations
 
 import hashlib
 import struct
+import uuid
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise
+from .common import materialise, open_store, shared_dir, write_file
 
 #: Fixed values of the seekable format: skippable frame, footer mark.
 SKIPPABLE, SEEKABLE = 0x184D2A5E, 0x8F92EAB1
@@ -87,42 +88,55 @@ class BundleWriter:
 
 
 class Bundle:
-    """Random access to one bundle by way of its seek table."""
+    """Random access to one bundle by way of its seek table: only the table and the frames asked for are read."""
 
-    def __init__(self, data: bytes):
-        frames, descriptor, mark = struct.unpack_from("<IBI", data, len(data) - 9)
+    def __init__(self, read, size: int):
+        """read(offset, size) -> bytes of the file."""
+        frames, descriptor, mark = struct.unpack("<IBI", read(size - 9, 9))
         if mark != SEEKABLE or descriptor:
             raise ValueError("no seek table")
-        at = len(data) - 9 - 8 * frames
-        if struct.unpack_from("<II", data, at - 8) != (SKIPPABLE, 8 * frames + 9):
+        at = size - 9 - 8 * frames
+        foot = read(at - 8, 8 + 8 * frames)
+        if struct.unpack_from("<II", foot) != (SKIPPABLE, 8 * frames + 9):
             raise ValueError("broken seek table")
-        self.data, self.frames, start = data, [], 0
+        self.read, self.frames, start = read, [], 0
         for k in range(frames):
-            packed, raw = struct.unpack_from("<II", data, at + 8 * k)
+            packed, raw = struct.unpack_from("<II", foot, 8 + 8 * k)
             self.frames.append((start, packed, raw))
             start += packed
 
+    @classmethod
+    def of(cls, data: bytes):
+        return cls(lambda offset, size: data[offset : offset + size], len(data))
+
+    @classmethod
+    def open(cls, uri: str):
+        store, path = open_store(uri)
+        file = store.open_input_file(path)
+        return cls(lambda offset, size: file.read_at(size, offset), file.size())
+
     def frame(self, k: int) -> bytes:
         import zstandard
 
         start, packed, raw = self.frames[k]
-        return zstandard.ZstdDecompressor().decompress(self.data[start : start + packed], max_output_size=raw)
+        return zstandard.ZstdDecompressor().decompress(self.read(start, packed), max_output_size=raw)
 
     def record(self, frame: int, offset: int) -> Record:
         return parse_record(self.frame(frame), offset)[0]
 
 
-BUNDLES = "name string, frames int, records long, data binary, ids array<long>, frame array<int>, offset array<int>"
+BUNDLES = "path string, frames int, records long, n_bytes long, ids array<long>, frame array<int>, offset array<int>"
 
 
 def write_bundles(pages: DataFrame) -> DataFrame:
-    """Table of bundles (one row each, with its index, in the shared folder) of page_id, url, html; null html counts as empty."""
+    """Write bundles, files in the shared folder, and return their table (one row each, with its index) of page_id, url, html; null html counts as empty."""
     own = pages.select(F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"), F.coalesce(F.col("html").cast("string"), F.lit("")).alias("html"))
     own = own.withColumn("digest", F.when(F.octet_length("html") >= LEAST_REVISIT, F.sha2(F.col("html").cast("binary"), 256)))
     long_ = own.where("digest is not null").select("page_id", "digest")
     first = long_.groupBy("digest").agg(F.min("page_id").alias("refers_to"), F.max("page_id").alias("last")).where("last > refers_to")
     again = long_.join(first, "digest").where("page_id > refers_to").select("page_id", "digest", "refers_to").distinct()
     rows = own.join(again, ["page_id", "digest"], "left").drop("digest")
+    folder = shared_dir(pages.sparkSession) + "/warc"
 
     def run(batches):
         import pyarrow as pa
@@ -134,9 +148,11 @@ def write_bundles(pages: DataFrame) -> DataFrame:
         def out():
             data, index = writer.finish()
             ids, frames, offsets = zip(*index)
+            path = f"{folder}/pages-{part:06d}-{number:05d}-{uuid.uuid4().hex}.warc.zst"
+            write_file(path, data)
             return pa.RecordBatch.from_arrays(
-                [pa.array([f"pages-{part:06d}-{number:05d}.warc.zst"]), pa.array([len(writer.table)], pa.int32()), pa.array([len(ids)], pa.int64()), pa.array([data], pa.binary()), pa.array([list(ids)], pa.list_(pa.int64())), pa.array([list(frames)], pa.list_(pa.int32())), pa.array([list(offsets)], pa.list_(pa.int32()))],
-                names=["name", "frames", "records", "data", "ids", "frame", "offset"],
+                [pa.array([path]), pa.array([len(writer.table)], pa.int32()), pa.array([len(ids)], pa.int64()), pa.array([len(data)], pa.int64()), pa.array([list(ids)], pa.list_(pa.int64())), pa.array([list(frames)], pa.list_(pa.int32())), pa.array([list(offsets)], pa.list_(pa.int32()))],
+                names=["path", "frames", "records", "n_bytes", "ids", "frame", "offset"],
             )
 
         for batch in batches:
@@ -166,8 +182,8 @@ def read_bundles(bundles: DataFrame) -> DataFrame:
         import pyarrow as pa
 
         for batch in batches:
-            for data, frames, offsets in zip(batch["data"], batch["frame"].to_pylist(), batch["offset"].to_pylist()):
-                bundle, rows, at, raw = Bundle(data.as_py()), [], -1, b""
+            for path, frames, offsets in zip(batch["path"].to_pylist(), batch["frame"].to_pylist(), batch["offset"].to_pylist()):
+                bundle, rows, at, raw = Bundle.open(path), [], -1, b""
                 for frame, offset in zip(frames, offsets):
                     if frame != at:
                         at, raw = frame, bundle.frame(frame)
@@ -180,7 +196,7 @@ def read_bundles(bundles: DataFrame) -> DataFrame:
                 kinds = [pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int64()]
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), kinds)], names=["page_id", "payload_bytes", "payload_digest", "record_type", "refers_to"])
 
-    return bundles.select("data", "frame", "offset").mapInArrow(run, "page_id long, payload_bytes long, payload_digest string, record_type string, refers_to long")
+    return bundles.select("path", "frame", "offset").repartition(max(1, min(10_000, bundles.count())), "path").mapInArrow(run, "page_id long, payload_bytes long, payload_digest string, record_type string, refers_to long")
 
 
 def warc_bundles(pages: DataFrame) -> DataFrame:

@@ -502,14 +502,26 @@ def test_warc_judges_rows_of_one_page_id_by_their_own_payload(spark):
     assert got == sorted(((i, sha(t), "revisit" if (i, t) in revisit else "response", revisit.get((i, t))) for i, _, t in rows), key=str)
 
 
+def test_a_record_is_read_from_its_file_by_offset(spark):
+    rows = [(k, "http://x/", "".join(random.Random(k).choices("abcdefgh", k=20_000))) for k in range(60)]
+    table = warc.write_bundles(spark.createDataFrame(rows, "page_id long, url string, html string").coalesce(1)).collect()
+    assert sum(r["records"] for r in table) == 60
+    r = table[0]
+    b, touched = warc.Bundle.open(r["path"]), []
+    plain, b.read = b.read, lambda offset, size: touched.append(size) or plain(offset, size)
+    page = r["ids"][len(r["ids"]) // 2]
+    got = b.record(r["frame"][len(r["ids"]) // 2], r["offset"][len(r["ids"]) // 2])
+    assert got.payload.decode() == rows[page][2] and sum(touched) < r["n_bytes"] / 2
+
+
 def test_frames_are_independent():
     w = warc.BundleWriter(frame_bytes=300)
     for i in range(20):
         w.add(i, warc.record("response", str(i), "http://x/", "d", b"payload %d" % i * i))
     data, index = w.finish()
-    b = warc.Bundle(data)
+    b = warc.Bundle.of(data)
     assert len(b.frames) > 5
     for i, frame, offset in random.Random(1).sample(index, 20):
         assert b.record(frame, offset).payload == b"payload %d" % i * i
     with pytest.raises(ValueError):
-        warc.Bundle(data[:-1] + b"\0")
+        warc.Bundle.of(data[:-1] + b"\0")
