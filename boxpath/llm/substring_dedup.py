@@ -7,10 +7,10 @@ A window is `width` consecutive words. Three steps:
    fixed size; only windows with a marked anchor are counted, and a recurring
    window's first document is its source.
 2. Compile: sources are dealt to shards of about equal numbers of recurring
-   windows. A source's recurring windows form passages; of these every seed (the
-   7 words from each seventh word on, one of which lies in every 13-word window)
-   enters the shard's Aho-Corasick automaton (pyahocorasick), spelled with a
-   letter for each word.
+   windows. A source's recurring windows form passages. Of each window the 7
+   words that the fewest of the shard's passages have (the smallest hash among
+   equals, so that neighbours agree) are its seed; seeds enter the shard's
+   Aho-Corasick automaton (pyahocorasick), spelled with a letter for each word.
 3. Stream: a document goes to every shard that holds a source of one of its
    windows; the automaton locates the seeds, and each is compared with its
    passage, word hash by word hash along their common diagonal. Runs of `width`
@@ -108,18 +108,29 @@ class PhraseAutomaton:
         """hashes of a source's words; recurring: first words of its recurring windows, ascending."""
         if not len(recurring):
             return
-        step = self.width - self.seed + 1
         for run in np.split(recurring, np.flatnonzero(np.diff(recurring) > 1) + 1):
-            first, end = int(run[0]), int(run[-1]) + self.width
-            passage = hashes[first:end].copy()
-            at = np.unique(-(-run // step) * step) - first
-            self.seeds += [(passage[k : k + self.seed], len(self.passages), k) for k in at.tolist()]
-            self.passages.append(passage)
+            self.passages.append(hashes[int(run[0]) : int(run[-1]) + self.width].copy())
             self.owners.append(source)
 
+    def _choose(self) -> None:
+        """The seed of every window: the rarest of the runs of `seed` words in it, so that what many passages share leads to few of them."""
+        span = self.width - self.seed + 1
+        grams = [window_hashes(p, self.seed) for p in self.passages]
+        every, back, count = np.unique(np.concatenate(grams), return_inverse=True, return_counts=True)
+        rank = np.empty(len(every), dtype=np.int64)
+        rank[np.lexsort((every, count))] = np.arange(len(every))
+        rank, at = rank[back], 0
+        for k, g in enumerate(grams):
+            own = np.lib.stride_tricks.sliding_window_view(rank[at : at + len(g)], span)
+            at += len(g)
+            places = np.unique(own.argmin(axis=1) + np.arange(len(own)))
+            self.seeds += [(self.passages[k][i : i + self.seed], k, i) for i in places.tolist()]
+
     def compile(self) -> None:
         import ahocorasick
 
+        if self.passages:
+            self._choose()
         self.machine, self.places = ahocorasick.Automaton(), []
         self.words = np.unique(np.concatenate([w for w, _, _ in self.seeds])) if self.seeds else np.zeros(0, dtype=np.uint64)
         self.letters = 1 if len(self.words) < LETTERS else 2
