@@ -2,8 +2,9 @@
 
 Learning: documents that hold a token (a word, or a word's beginning) are
 counted per label, and turned into log-odds with an informative Dirichlet
-prior (the overall frequencies). Scoring: every word has the log-odds of its
-best supported token or a small negative drift; one linear scan finds all
+prior (the overall frequencies). Scoring: every word has the log-odds, positive
+or negative, of its best supported token, or a small negative drift where no
+token is well supported; one linear scan finds all
 maximal scoring segments of a whole text. A segment's score is judged by
 extreme-value statistics (lambda from the clean score distribution, K from the
 maxima of clean documents), and the document's evidence is the sum over its
@@ -117,29 +118,27 @@ class _Scores(dict):
         return value
 
 
-def scan(scores: _Scores, text: str) -> tuple[int, list[tuple[int, int, float]]]:
-    words = text.split()
+def scan(scores: _Scores, words: list[str]) -> tuple[int, list[tuple[int, int, float]]]:
+    """How many words, and all maximal segments of a whole text: every word counts, each time it occurs."""
     s = np.fromiter(map(scores.__getitem__, words), dtype=np.float64, count=len(words))
     at = np.nonzero(s != DRIFT)[0]
     return len(words), maximal_segments(list(zip(at.tolist(), s[at].tolist())))
 
 
-def log_odds(counts: dict[str, tuple[int, int]], prior: float = 500.0, flat: float = 0.5, least_z: float = 3.3, keep: int = 20_000) -> dict[str, tuple[float, float]]:
-    """token -> (log-odds of label 1, |z|), for tokens whose z is beyond least_z; counts: token -> (label 1, label 0).
+def log_odds(counted: DataFrame, prior: float = 500.0, flat: float = 0.5, least_z: float = 3.3, keep: int = 20_000) -> dict[str, tuple[float, float]]:
+    """token -> (log-odds of label 1, |z|) of the `keep` best supported tokens whose |z| is at least least_z.
 
-    The Dirichlet prior is the overall frequencies (prior in all) plus a flat part, which keeps the variance of
-    tokens that one label never shows in bounds.
+    counted: token, a (documents of label 1 that hold it), b (of label 0). The Dirichlet prior is the overall
+    frequencies (prior in all) plus a flat part, which keeps the variance of tokens that one label never shows in bounds.
     """
-    n1, n0 = sum(a for a, _ in counts.values()), sum(b for _, b in counts.values())
-    out = []
-    for token, (a, b) in counts.items():
-        alpha = flat + prior * (a + b) / max(1, n1 + n0)
-        odds = math.log((a + alpha) / (n1 + prior - a - alpha)) - math.log((b + alpha) / (n0 + prior - b - alpha))
-        z = odds / math.sqrt(1 / (a + alpha) + 1 / (b + alpha))
-        if abs(z) >= least_z:
-            out.append((abs(z), token, max(-MOST, min(MOST, odds))))
-    out.sort(reverse=True)
-    return {t: (o, z) for z, t, o in out[:keep]}
+    total = counted.agg(F.sum("a").alias("a"), F.sum("b").alias("b")).first()
+    n1, n0 = total["a"] or 0, total["b"] or 0
+    a, b = F.col("a"), F.col("b")
+    alpha = flat + prior * (a + b) / max(1, n1 + n0)
+    odds = F.log((a + alpha) / (n1 + prior - a - alpha)) - F.log((b + alpha) / (n0 + prior - b - alpha))
+    z = F.abs(odds) / F.sqrt(1 / (a + alpha) + 1 / (b + alpha))
+    rows = counted.where("a + b >= 5").select("token", F.greatest(F.lit(-MOST), F.least(F.lit(MOST), odds)).alias("odds"), z.alias("z")).where(F.col("z") >= least_z)
+    return {r["token"]: (r["odds"], r["z"]) for r in rows.orderBy(F.desc("z"), "token").limit(keep).collect()}
 
 
 def root_lambda(scores: np.ndarray, shares: np.ndarray) -> float:
@@ -191,42 +190,46 @@ def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = 16_000, vocabular
         return pa.RecordBatch.from_pydict({"token": pa.array(keys, pa.string()), "a": pa.array([seen[1].get(k, 0) for k in keys], pa.int64()), "b": pa.array([seen[0].get(k, 0) for k in keys], pa.int64())})
 
     counted = sample.mapInArrow(count, "token string, a long, b long").where("token <> ''").groupBy("token").agg(F.sum("a").alias("a"), F.sum("b").alias("b"))
-    # tokens that lean to label 1 beyond their share, best supported first: at most 10 * vocabulary reach the driver
-    rows = counted.where("a + b >= 5").orderBy(F.desc(F.col("a") / (F.col("b") + 1.0) * F.log1p(F.col("a"))), "token").limit(10 * vocabulary)
-    counts = {r["token"]: (r["a"], r["b"]) for r in rows.collect()}
-    all1, all0 = ((r := counted.agg(F.sum("a").alias("a"), F.sum("b").alias("b")).first())["a"] or 0), (r["b"] or 0)
-    counts[""] = (max(0, all1 - sum(a for a, _ in counts.values())), max(0, all0 - sum(b for _, b in counts.values())))
-    table = log_odds(counts, keep=vocabulary)
-    table.pop("", None)
-    model = Model({t: s for t, s in table.items() if s[0] > 0})
-
-    def segments(batches):
+    model = Model(log_odds(counted, keep=vocabulary))
+
+    def best(batches):
+        """(y, words, best segment, null) of each document; of the task's clean words (null, null, score, count)."""
         import pyarrow as pa
 
-        scores = _Scores(model)
+        scores, hits = _Scores(model), Counter()
         for batch in batches:
-            y, words, found, each = [], [], [], []
+            rows = []
             for text, label in zip(batch["text"], batch["toxic"].to_pylist()):
-                t = text.as_py() or ""
-                k, own = scan(scores, t)
-                y.append(1 if label == 1 else 0)
-                words.append(k)
-                found.append([s for _, _, s in own])
-                each.append([scores[w] for w in t.split() if scores[w] != DRIFT] if label != 1 else [])
-            yield pa.RecordBatch.from_arrays([pa.array(y, pa.int32()), pa.array(words, pa.int64()), pa.array(found, pa.list_(pa.float64())), pa.array(each, pa.list_(pa.float64()))], names=["y", "words", "found", "each"])
-
-    seen = sample.mapInArrow(segments, "y int, words long, found array<double>, each array<double>").collect()
-    clean = [r for r in seen if r["y"] == 0]
-    hits = Counter(round(s, 1) for r in clean for s in r["each"])
-    total = sum(r["words"] for r in clean)
-    hits[DRIFT] = max(1, total - sum(hits.values()))
-    values, shares = np.array(list(hits)), np.array(list(hits.values()), dtype=float)
-    model.lam = root_lambda(values, shares / shares.sum())
-    tops = [(max(r["found"], default=0.0), r["words"]) for r in clean if r["words"]]
-    if len(tops) >= 20 and any(s > 0 for s, _ in tops):  # moments: the mean of lambda S - ln n is ln K + Euler's constant
-        model.k = float(np.clip(math.exp(np.mean([model.lam * s - math.log(n) for s, n in tops]) - 0.5772156649), 1e-6, 1.0))
-    x = np.array([math.log1p(model.evidence([(0, 0, s) for s in r["found"]], r["words"])[0]) for r in seen])
-    y = np.array([r["y"] for r in seen], dtype=float)
+                words = (text.as_py() or "").split()
+                _, found = scan(scores, words)
+                rows.append((1 if label == 1 else 0, len(words), max((s for _, _, s in found), default=0.0), None))
+                if label != 1:
+                    hits.update(round(scores[w], 1) if scores[w] != DRIFT else DRIFT for w in words)
+            yield batch_of(pa, rows)
+        yield batch_of(pa, [(None, None, s, n) for s, n in hits.items()])
+
+    def batch_of(pa, rows):
+        kinds = [pa.int32(), pa.int64(), pa.float64(), pa.int64()]
+        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows) if rows else [()] * 4, kinds)], names=["y", "words", "s", "n"])
+
+    seen = materialise(sample.mapInArrow(best, "y int, words long, s double, n long"), "segments")
+    clean = seen.where("n is not null").groupBy("s").agg(F.sum("n").alias("n")).collect()  # scores are rounded: a few hundred
+    shares = np.array([r["n"] for r in clean], dtype=float)
+    model.lam = root_lambda(np.array([r["s"] for r in clean]), shares / max(1.0, shares.sum()))
+    tops = seen.where("y = 0 and words > 0").agg(F.count("*").alias("n"), F.max("s").alias("top"), F.avg(model.lam * F.col("s") - F.log("words")).alias("mean")).first()
+    if tops["n"] >= 20 and tops["top"] > 0:  # moments: the mean of lambda S - ln n is ln K + Euler's constant
+        model.k = float(np.clip(math.exp(tops["mean"] - 0.5772156649), 1e-6, 1.0))
+
+    def weigh(batches):
+        import pyarrow as pa
+
+        scores = _Scores(model)
+        for batch in batches:
+            x = [math.log1p(model.evidence(found, words)[0]) for words, found in (scan(scores, (t.as_py() or "").split()) for t in batch["text"])]
+            yield pa.RecordBatch.from_arrays([pa.array(x, pa.float64()), pa.array([1.0 if v == 1 else 0.0 for v in batch["toxic"].to_pylist()])], names=["x", "y"])
+
+    rows = sample.mapInArrow(weigh, "x double, y double").toArrow()  # two numbers a sampled row
+    x, y = rows["x"].to_numpy(), rows["y"].to_numpy()
     if len(set(y)) == 2:
         w = np.array([1.0, -1.0])
         design = np.stack([x, np.ones_like(x)], axis=1)
@@ -252,7 +255,7 @@ def score(docs: DataFrame, model: Model) -> DataFrame:
         for batch in batches:
             value, passages = [], []
             for text in batch["text"]:
-                words, found = scan(scores, text.as_py() or "")
+                words, found = scan(scores, (text.as_py() or "").split())
                 evidence, kept = model.evidence(found, words)
                 value.append(model.probability(evidence))
                 passages.append([{"first": a, "last": b, "score": s} for a, b, s in kept])
@@ -264,4 +267,10 @@ def score(docs: DataFrame, model: Model) -> DataFrame:
 
 
 def toxicity(docs: DataFrame, labels: DataFrame, sample_rows: int = 16_000) -> DataFrame:
+    """Learn from the labelled rows outside the held-out fold and score every row of docs.
+
+    Null and empty texts have no passage and the score of no evidence; repeated rows are scored each, alike; a null
+    doc_id is kept, counts as not held out and is never learned from. Without rows of both labels to learn from,
+    every row gets the score of a fixed curve.
+    """
     return score(docs, fit(docs, labels, sample_rows))

@@ -360,7 +360,9 @@ def test_segments_are_those_of_brute_force():
             return best(a, i) + [(i, j - 1)] + best(j, b)
 
         got = toxicity.maximal_segments(hits)
-        assert abs(max((s for *_, s in got), default=0) - max((total[j] - total[i] for i, j in ((a, b + 1) for a, b in best(0, n))), default=0)) < 1e-9
+        want = best(0, n)
+        assert sorted(round(s, 9) for *_, s in got) == sorted(round(total[b + 1] - total[a], 9) for a, b in want)  # all of them
+        assert all(any(a <= x and y <= b for x, y in want) or any(x <= a and b <= y for x, y in want) for a, b, _ in got)
         assert all(abs(total[b + 1] - total[a] - s) < 1e-9 for a, b, s in got)
 
 
@@ -375,12 +377,29 @@ def test_toxicity(spark, none):
     assert toxicity.toxicity(none, labels).collect() == []
 
 
+def test_log_odds_equal_the_formula_in_both_directions(spark):
+    import math
+
+    counts = {"filth": (40, 2), "nice": (3, 300), "the": (100, 900), "rare": (1, 1), "odd": (5, 0)}
+    rows = spark.createDataFrame([(t, a, b) for t, (a, b) in counts.items()], "token string, a long, b long")
+    got = toxicity.log_odds(rows, prior=50.0, least_z=1.0)
+    n1, n0 = (sum(c[k] for c in counts.values()) for k in (0, 1))
+    for t, (a, b) in counts.items():
+        alpha = 0.5 + 50.0 * (a + b) / (n1 + n0)
+        odds = math.log((a + alpha) / (n1 + 50 - a - alpha)) - math.log((b + alpha) / (n0 + 50 - b - alpha))
+        z = abs(odds) / math.sqrt(1 / (a + alpha) + 1 / (b + alpha))
+        assert (t in got) == (z >= 1 and a + b >= 5)
+        if t in got:
+            assert abs(got[t][0] - max(-toxicity.MOST, min(toxicity.MOST, odds))) < 1e-9 and abs(got[t][1] - z) < 1e-9
+    assert got["filth"][0] > 0 > got["nice"][0]
+
+
 def test_scan_scores_every_occurrence():
     scores = toxicity._Scores(toxicity.Model({"rotten": (3.0, 9.0), "filth": (3.0, 9.0)}))
     plain = " ".join(["word"] * 40)
-    words, found = toxicity.scan(scores, f"rotten filth {plain} rotten filth")
+    words, found = toxicity.scan(scores, f"rotten filth {plain} rotten filth".split())
     assert words == 44 and found == [(0, 1, 6.0), (42, 43, 6.0)]
-    words, found = toxicity.scan(scores, f"rotten {plain} filth {plain} rotten filth rotten filth")  # words met apart before
+    words, found = toxicity.scan(scores, f"rotten {plain} filth {plain} rotten filth rotten filth".split())  # words met apart before
     assert found[-1] == (82, 85, 12.0)
 
 
