@@ -32,6 +32,9 @@ class Options:
     exclude_self: bool = False
 
 
+STEPS_A_STAGE = 3
+
+
 def local(nodes: DataFrame) -> DataFrame:
     """nodes dealt by document: the one exchange that queries over them need."""
     spark = nodes.sparkSession
@@ -39,6 +42,18 @@ def local(nodes: DataFrame) -> DataFrame:
     return nodes.repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), "doc_id")
 
 
+def _plain_test(tree) -> G.Step | None:
+    """The one step of a relative path without predicates; tests joined by "or" that differ in their spatial axis are one step along both."""
+    if isinstance(tree, G.Binary) and tree.op == "or":
+        a, b = _plain_test(tree.left), _plain_test(tree.right)
+        if a and b and a.test == b.test and not {a.axis, b.axis} & set(G.TREE_AXES):
+            return G.Step(f"{a.axis}|{b.axis}", a.test)
+        return None
+    if isinstance(tree, G.Path) and not tree.absolute and not tree.attribute and len(tree.steps) == 1 and not tree.steps[0].predicates:
+        return tree.steps[0]
+    return None
+
+
 class Engine:
     """Queries over one node table (columns of sources.drawn.COLUMNS), best given as local() deals it."""
 
@@ -90,6 +105,11 @@ class Engine:
             hits = self.nodes.where(F.element_at("attrs", "id").isin(wanted.value.split()))
             return axes.together(start.select("doc_id", "origin"), hits, "doc_id")
         steps = tree.steps
+        if isinstance(tree, G.Filter):  # positions count in document order over the whole set
+            start = self.paths(tree.base, start, at_root).dropDuplicates(["doc_id", "origin", "node_id"])
+            for p in tree.predicates:
+                start = self.keep(p, start, ["doc_id", "origin"], "self")
+            at_root = False
         if tree.absolute and not at_root:
             start = axes.together(start.select("doc_id", "origin"), self.nodes.where("kind = 'root'"), "doc_id")
         elif at_root and steps and steps[0].axis == "descendant" and not any(map(G.positional, steps[0].predicates)):
@@ -97,7 +117,9 @@ class Engine:
             for p in steps[0].predicates:
                 start = self.keep(p, start, ["doc_id", "origin"], "descendant")
             steps = steps[1:]
-        for step in steps:
+        for k, step in enumerate(steps):
+            if k and k % STEPS_A_STAGE == 0:
+                start = local(start)  # the sorts of all steps in one stage would share a task's memory
             start = self.step(step, start)
         if tree.attribute:  # an attribute goes by its element: only elements that have it
             start = start.where(F.map_contains_key("attrs", F.lit(tree.attribute)))
@@ -147,9 +169,8 @@ class Engine:
         if isinstance(inner, G.Path) and inner.attribute and not inner.steps and not inner.absolute:
             has = F.map_contains_key("attrs", F.lit(inner.attribute))
             return rows.where(has if how == "left_semi" else ~has)
-        if isinstance(inner, G.Path) and not inner.absolute and not inner.attribute and len(inner.steps) == 1 and not inner.steps[0].predicates:
-            step = inner.steps[0]  # a plain test: no pairs, no duplicates
-            if not (self.options.exclude_self and step.axis in ("EQ", "B")):
+        if step := _plain_test(inner):  # no pairs, no duplicates
+            if not (self.options.exclude_self and {"EQ", "B"} & set(step.axis.split("|"))):
                 return axes.having(rows, self.candidates(step), step.axis, how == "left_semi")
         if G.kind_of(inner) == "nodes":
             return axes.together(rows, self.reaching(inner, rows).select("doc_id", "node_id").distinct(), ["doc_id", "node_id"], how)

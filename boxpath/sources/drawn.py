@@ -143,6 +143,67 @@ def product_sites(part: DataFrame, most: int | None = RECORDS_A_SITE) -> DataFra
     return unfold(rows, F.when(i == 0, F.concat(top, body)).otherwise(body))
 
 
+def lattice(spark, most: int = 6) -> DataFrame:
+    """One document with a box for every pair of intervals over 0..most: all relations of boxes occur in it. Numbers follow x0, x1, y0, y1."""
+    ends = [(a, b) for a in range(most + 1) for b in range(a + 1, most + 1)]
+    n = len(ends) ** 2
+    k = F.col("id").cast("int")
+    side = lambda j, at: F.element_at(F.array(*[F.lit(e[j]) for e in ends]), at + 1)
+    x, y = (k / len(ends)).cast("int"), k % len(ends)
+    page = node(0, 0, n, None, 1, "root", "page", None, (F.lit(0), F.lit(most), F.lit(0), F.lit(most)))
+    box_ = node(k + 1, 1, 0, 0, k + 1, "element", "box", None, (side(0, x), side(1, x), side(0, y), side(1, y)))
+    rows = spark.range(n).withColumn("doc_id", F.lit(0).cast("long"))
+    return unfold(rows, F.when(k == 0, F.array(page, box_)).otherwise(F.array(box_)))
+
+
+def wrapped_galleries(customer: DataFrame, every: int = 3) -> DataFrame:
+    """contact_pages with an undrawn element wrapped around every third contact of a page (the first, the fourth, ...): other trees, the same boxes."""
+    nodes = contact_pages(customer)
+    contact = F.floor((F.col("node_id") - 1) / 4)  # of the nodes below the page
+    before = F.floor((contact + every - 1) / every)  # wrappers before this contact
+    inside = contact % every == 0
+    shift = F.when(F.col("kind") == "root", 0).otherwise(before + F.when(inside, 1).otherwise(0)).cast("int")
+    at = F.col("node_id") + shift
+    n = F.count("*").over(Window.partitionBy("doc_id")) - 1
+    below = F.when(F.col("kind") == "root", n + F.ceil(n / 4 / every)).when(F.col("label") == "div", 3).otherwise(0)
+    level = F.col("level") + F.when((F.col("kind") != "root") & inside, 1).otherwise(0)
+    up = F.when(F.col("kind") == "root", F.lit(None)).when(F.col("label") == "div", F.when(inside, at - 1).otherwise(0)).otherwise(F.col("parent") + shift)
+    place = F.when((F.col("label") == "div") & inside, 1).otherwise(F.col("sib_pos"))
+    own = nodes.withColumns({"at": at, "below": below, "lv": level, "up": up.cast("int"), "place": place.cast("int"), "wrap": inside & (F.col("label") == "div")})
+    moved = own.select("doc_id", F.col("at").alias("node_id"), (F.col("at") + F.col("below") - F.col("lv")).cast("int").alias("post"), F.col("lv").cast("int").alias("level"), F.col("up").alias("parent"), F.col("place").alias("sib_pos"), *[c for c in COLUMNS if c not in ("doc_id", "node_id", "post", "level", "parent", "sib_pos")])
+    wraps = own.where("wrap").select(
+        "doc_id", (F.col("at") - 1).alias("node_id"), (F.col("at") - 1 + 4 - 1).cast("int").alias("post"), F.lit(1).alias("level"), F.lit(0).alias("parent"), F.col("sib_pos"),
+        F.lit("element").alias("kind"), F.lit("section").alias("label"), F.create_map().cast("map<string,string>").alias("attrs"), F.lit(None).cast("string").alias("text"), F.lit(False).alias("visible"),
+        *[F.lit(None).cast("int").alias(c) for c in ("x0", "x1", "y0", "y1")],
+    )
+    return moved.unionByName(wraps)
+
+
+def split_galleries(customer: DataFrame) -> DataFrame:
+    """Grid galleries whose markup has the photos of a line in one row element and the names in the next: a record is split over two subtrees.
+
+    doc_id = segment rank * 1e6 + page of 40; line L has up to four contacts; rows are at 10 L + 1 and after its photos.
+    """
+    segments = customer.select("c_mktsegment").distinct().withColumn("s", F.dense_rank().over(Window.orderBy("c_mktsegment")))  # a handful of rows
+    rows = customer.join(F.broadcast(segments), "c_mktsegment").withColumn("k", F.row_number().over(Window.partitionBy("c_mktsegment").orderBy("c_custkey")) - 1)
+    rows, page = _paged(rows, CONTACTS_A_PAGE)
+    rows = rows.withColumn("doc_id", (F.col("s") * 1_000_000 + page).cast("long")).withColumn("n", F.count("*").over(Window.partitionBy("doc_id")))
+    i, n = F.col("i"), F.col("n")
+    line, col = F.floor(i / 4).cast("int"), i % 4
+    m = F.least(F.lit(4), n - 4 * line)
+    x, y, base = (120 * col + 10).cast("int"), (150 * line + 10).cast("int"), 10 * line + 1
+    photos, names = base, base + m + 1
+    band = lambda at, place, y0, y1: node(at, 1, m, 0, place, "element", "tr", None, (F.lit(10), (120 * m).cast("int"), y0, y1))
+    body = F.array(
+        node(photos + 1 + col, 2, 0, photos, col + 1, "element", "img", None, (x, x + 100, y, y + 100), {"id": F.col("c_custkey")}),
+        node(names + 1 + col, 2, 0, names, col + 1, "text", "text", F.col("c_name"), (x + 5, x + 85, y + 102, y + 118)),
+    )
+    bands = F.array(band(photos, 2 * line + 1, y, y + 100), band(names, 2 * line + 2, y + 102, y + 118))
+    total = 2 * n + 2 * F.ceil(n / 4)
+    top = F.array(node(0, 0, total, None, 1, "root", "page", None, (F.lit(0), F.lit(490), F.lit(0), (150 * F.ceil(n / 4) + 10).cast("int"))))
+    return unfold(rows, F.when(i == 0, F.concat(top, bands, body)).when(col == 0, F.concat(bands, body)).otherwise(body))
+
+
 def sessions(events: DataFrame, gap_seconds: int = 3600) -> DataFrame:
     """Sessions of a user as boxes: x = seconds (nearest), y = value range in cents (both ends included, so a single event has width 1)."""
     w = Window.partitionBy("user_id").orderBy("ts", "event_id")

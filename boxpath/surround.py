@@ -16,6 +16,11 @@ from .sources import html
 from .streaming import streams
 
 
+#: All tile relations above, and below, a box: the half-planes.
+NORTH = "N|NE|NW|N:NE|N:NW|N:NE:NW"
+SOUTH = "S|SE|SW|SE:S|S:SW|SE:S:SW"
+
+
 def scratch(spark) -> str:
     """A fresh folder below spark.checkpoint.dir (a local one where that is unset, as in tests)."""
     import tempfile
@@ -42,19 +47,20 @@ def wl_pages_title(spark, sf_dir):
 def wl_pages_nav(spark, sf_dir):
     """Links that stand above the article, in reading order."""
     links = Engine(pages(spark, sf_dir))
-    found = links.query("//nav/descendant::a").join(links.nodes, ["doc_id", "node_id"])
+    found = axes.together(links.query(f"//article/{NORTH}::a"), links.nodes, ["doc_id", "node_id"])
     return found.groupBy("doc_id").agg(F.array_join(F.transform(F.sort_array(F.collect_list(F.struct("y0", "x0", "node_id", F.element_at("attrs", "href").alias("h")))), lambda x: x["h"]), " ").alias("links"))
 
 
 @query("wl_pages_ads", f"SELECT page_id AS doc_id, {_DECODE.format(chr(114) + 'egexp_extract(html, ' + chr(39) + '(?s)<div class=.ad.>(.*?)</div>' + chr(39) + ', 1)')} AS ad FROM pages")
 def wl_pages_ads(spark, sf_dir):
-    return Each(Engine(pages(spark, sf_dir)), "//div[@class='ad']").field("ad", "self::node()").records().select("doc_id", "ad")
+    """What stands between the navigation and the article: below the one, with the other below it."""
+    return Each(Engine(pages(spark, sf_dir)), f"//nav/{SOUTH}::div[{SOUTH}::article]").field("ad", "self::node()").records().select("doc_id", "ad")
 
 
 @query("wl_pages_paragraphs")
 def wl_pages_paragraphs(spark, sf_dir):
-    """Paragraphs drawn below the heading of the same page, with their number."""
-    return Each(Engine(pages(spark, sf_dir)), "//article/descendant::p[preceding::h1]", at="number").field("text", "self::node()").records().select("doc_id", "number", "text")
+    """Paragraphs drawn below the heading in the article, with their number."""
+    return Each(Engine(pages(spark, sf_dir)), f"//article/CD::h1/{SOUTH}::p", at="number").field("text", "self::node()").records().select("doc_id", "number", "text")
 
 
 @query("src_html_labels", "SELECT page_id AS doc_id, len(regexp_extract_all(html, '<p>')) AS p, len(regexp_extract_all(html, '<li>')) AS li, len(regexp_extract_all(html, '<a href')) AS a, len(regexp_extract_all(html, '<h1>')) AS h1 FROM pages")

@@ -63,6 +63,15 @@ def test_attributes_are_nodes_where_they_exist(spark):
     assert one("count(//a/@href)") == 1 and one("boolean(//a/@nope)") is False and one("string(//a/@href)") == "x"
 
 
+def test_sets_in_brackets_have_positions_of_their_own(pages):
+    engine, docs = pages
+    for path, want in (("(//img)[2]", lambda n: [x["node_id"] for x in n if x["label"] == "img"][1:2]), ("(//div/text)[last()]", lambda n: [x["node_id"] for x in n if x["label"] == "text"][-1:]), ("(//img)[1]/..", lambda n: [1])):
+        got = sorted((r["doc_id"], r["node_id"]) for r in engine.query(path).collect())
+        assert got == sorted((d, i) for d, nodes in docs.items() for i in want(nodes))
+    with pytest.raises(G.PathError, match="column"):
+        G.parse("(1 + 2)[1]")
+
+
 def test_numbers_are_written_and_rounded_at_any_size(pages):
     engine, _ = pages
     one = lambda e: engine.value(e).first()["value"]
