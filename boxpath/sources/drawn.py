@@ -56,6 +56,22 @@ def order_sheets(lineitem: DataFrame) -> DataFrame:
     return unfold(lines, F.when(s == 1, F.concat(top, body)).otherwise(body))
 
 
+RANK_WIDTH = 100_000
+
+
+def ranked(rows: DataFrame, by: list[str], key: str, width: int = RANK_WIDTH) -> DataFrame:
+    """rows with k, the number (from 0) of each in the order of an integer key among those of equal `by`.
+
+    There may be few groups, however many rows; so stretches of the key are numbered on their own, and each begins
+    with the count of the stretches before it.
+    """
+    rows = rows.withColumn("_b", F.floor(F.col(key) / width))
+    counts = rows.groupBy(*by, "_b").agg(F.count("*").alias("_n"))
+    before = counts.withColumn("_before", F.coalesce(F.sum("_n").over(Window.partitionBy(*by).orderBy("_b").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))).drop("_n")
+    own = rows.withColumn("k", F.row_number().over(Window.partitionBy(*by, "_b").orderBy(key)) - 1)
+    return own.join(before, [*by, "_b"]).withColumn("k", (F.col("k") + F.col("_before")).cast("int")).drop("_b", "_before")
+
+
 def _paged(rows: DataFrame, most: int | None) -> tuple[DataFrame, Column]:
     """rows with i, the place on the page of record k, and the page's number; one page holds all where most is None."""
     k = F.col("k")
@@ -70,8 +86,7 @@ def contact_pages(customer: DataFrame, most: int | None = CONTACTS_A_PAGE) -> Da
     """
     segments = customer.select("c_mktsegment").distinct().withColumn("s", F.dense_rank().over(Window.orderBy("c_mktsegment")))  # a handful of rows
     kind = F.pmod(F.col("c_custkey"), F.lit(3))
-    of = Window.partitionBy("c_mktsegment", "kind").orderBy("c_custkey")
-    rows = customer.join(F.broadcast(segments), "c_mktsegment").withColumn("kind", kind).withColumn("k", F.row_number().over(of) - 1)
+    rows = ranked(customer.join(F.broadcast(segments), "c_mktsegment").withColumn("kind", kind), ["c_mktsegment", "kind"], "c_custkey")
     rows, page = _paged(rows, most)
     rows = rows.withColumn("doc_id", (3 * (F.col("s") * 1_000_000 + page) + F.col("kind")).cast("long"))
     rows = rows.withColumn("n", F.count("*").over(Window.partitionBy("doc_id")))
@@ -98,8 +113,7 @@ def profile_lists(customer: DataFrame, most: int | None = RECORDS_A_SITE) -> Dat
     doc_id = nation * 1e6 + page; record i: photo at x 10..110, y 150i+10..150i+110; texts at x 130, 20 apart.
     Nodes: page 0, then photo 4i + 1 and three texts, all children of the page.
     """
-    of = Window.partitionBy("c_nationkey").orderBy("c_custkey")
-    rows = customer.withColumn("k", F.row_number().over(of) - 1)
+    rows = ranked(customer, ["c_nationkey"], "c_custkey")
     rows, page = _paged(rows, most)
     rows = rows.withColumn("doc_id", (F.col("c_nationkey") * 1_000_000 + page).cast("long"))
     rows = rows.withColumn("n", F.count("*").over(Window.partitionBy("doc_id")))
@@ -120,7 +134,7 @@ def product_sites(part: DataFrame, most: int | None = RECORDS_A_SITE) -> DataFra
     tags of a product, which paths over tags alone pick up.
     """
     number = F.regexp_extract("p_brand", r"(\d+)", 1).cast("int")
-    rows = part.withColumn("brand", number).withColumn("k", F.row_number().over(Window.partitionBy("brand").orderBy("p_partkey")) - 1)
+    rows = ranked(part.withColumn("brand", number), ["brand"], "p_partkey")
     rows, page = _paged(rows, most)
     rows = rows.withColumn("doc_id", (F.col("brand") * 1_000_000 + page).cast("long"))
     rows = rows.withColumn("n", F.count("*").over(Window.partitionBy("doc_id"))).withColumn("form", F.col("brand") % 3)
@@ -185,7 +199,7 @@ def split_galleries(customer: DataFrame) -> DataFrame:
     doc_id = segment rank * 1e6 + page of 40; line L has up to four contacts; rows are at 10 L + 1 and after its photos.
     """
     segments = customer.select("c_mktsegment").distinct().withColumn("s", F.dense_rank().over(Window.orderBy("c_mktsegment")))  # a handful of rows
-    rows = customer.join(F.broadcast(segments), "c_mktsegment").withColumn("k", F.row_number().over(Window.partitionBy("c_mktsegment").orderBy("c_custkey")) - 1)
+    rows = ranked(customer.join(F.broadcast(segments), "c_mktsegment"), ["c_mktsegment"], "c_custkey")
     rows, page = _paged(rows, CONTACTS_A_PAGE)
     rows = rows.withColumn("doc_id", (F.col("s") * 1_000_000 + page).cast("long")).withColumn("n", F.count("*").over(Window.partitionBy("doc_id")))
     i, n = F.col("i"), F.col("n")

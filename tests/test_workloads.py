@@ -25,3 +25,33 @@ def test_whole_documents_lose_no_record_at_a_page_border(spark, tmp_path):
     for name in ("wl_profile_whole", "wl_contacts_whole"):
         got = queries.QUERIES[name](spark, str(tmp_path)).collect()
         assert sorted(r["name"] for r in got) == sorted(r[1] for r in rows)
+
+
+def test_ranks_of_stretches_are_ranks_of_the_whole(spark):
+    from boxpath.sources import drawn
+
+    rows = [(g, k) for g in (1, 2) for k in (3, 9, 10, 11, 25, 57, 58)] + [(3, 100)]
+    got = {(r["g"], r["key"]): r["k"] for r in drawn.ranked(spark.createDataFrame(rows, "g int, key long"), ["g"], "key", width=10).collect()}
+    assert got == {(g, k): i for g in (1, 2) for i, k in enumerate((3, 9, 10, 11, 25, 57, 58))} | {(3, 100): 0}
+
+
+def test_wrapped_and_split_galleries_are_trees_with_the_boxes_of_the_plain_ones(spark, sf):
+    from boxpath.sources import drawn
+
+    customer = spark.read.parquet(f"{sf}/customer.parquet")
+    boxes = lambda df: sorted((r["attrs"].get("id"), r["x0"], r["x1"], r["y0"], r["y1"]) for r in df.where("label = 'img'").collect())
+    assert boxes(drawn.wrapped_galleries(customer)) == boxes(drawn.contact_pages(customer))
+    for nodes in (drawn.contact_pages(customer), drawn.wrapped_galleries(customer), drawn.split_galleries(customer), drawn.lattice(spark, 3)):
+        docs = {}
+        for r in nodes.collect():
+            docs.setdefault(r["doc_id"], []).append(r)
+        for rows in docs.values():
+            rows.sort(key=lambda r: r["node_id"])
+            assert [r["node_id"] for r in rows] == list(range(len(rows))) and sorted(r["post"] for r in rows) == list(range(len(rows)))
+            of = {r["node_id"]: r for r in rows}
+            for r in rows[1:]:
+                up = of[r["parent"]]
+                assert up["level"] == r["level"] - 1 and up["node_id"] < r["node_id"] and up["post"] > r["post"]
+            for r in rows:
+                below = [c["sib_pos"] for c in rows if c["parent"] == r["node_id"]]
+                assert below == list(range(1, len(below) + 1))
