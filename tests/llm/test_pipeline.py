@@ -1,3 +1,7 @@
+import random
+
+import pytest
+
 import corpus_pipeline as p
 from boxpath.llm.common import materialise
 
@@ -30,3 +34,32 @@ def test_language_stage_keeps_documents_when_no_language_was_learned(spark, sf):
     rows = [(k, "some words of a text here", None, "s", 25) for k in range(8)] + [(8, "12 !", None, "s", 4), (9, None, None, "s", 0)]
     kept = p.identify_language(spark, spark.createDataFrame(rows, SCHEMA), sf).collect()
     assert sorted(r["doc_id"] for r in kept) == list(range(8))
+
+
+def test_planted_cases_leave_at_their_stage_and_clean_documents_stay(spark, sf):
+    rng = random.Random(4)
+    words = lambda n: " ".join("".join(rng.choices("abcdefghijklmnop", k=rng.randint(3, 9))) for _ in range(n))
+    item = max((r["text"] for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()), key=len)
+    passage, long_ = words(60), words(3000)
+    near = words(200).split()
+    changed = near[:100] + ["other"] + near[101:]
+    texts = {1: " ".join(near), 2: " ".join(near), 3: " ".join(changed), 4: f"{words(80)} {passage} {words(80)}", 5: f"{words(90)} {passage} {words(70)}", 6: f"{words(60)} {item} {words(60)}", 7: words(50), 8: long_, 9: words(40), 10: words(5)}
+    now = spark.createDataFrame([(k, t, "en", "s", len(t)) for k, t in texts.items()] + [(None, words(30), "en", "s", 1), (20, "", "en", "s", 0)], SCHEMA)
+    kept = []
+    for name, stage in p.STAGES:
+        now = materialise(stage(spark, now, sf), name)
+        kept.append({r["doc_id"]: r["text"] for r in now.collect()} if name != p.STAGES[-1][0] else {r["doc_id"] for r in now.collect()})
+    language, unique, trimmed, clean, packed = kept
+    assert set(language) == {None, *texts}
+    assert set(unique) == {None, *texts} - {2, 3}
+    assert set(trimmed) == set(unique) and passage in trimmed[4] and passage not in trimmed[5]
+    assert all(trimmed[k] == t for k, t in unique.items() if k != 5) and len(trimmed[5].split()) == 160
+    assert set(clean) == set(trimmed) - {6} and packed == set(clean)
+
+
+@pytest.mark.parametrize("empty", [True, False])
+def test_stages_pass_an_empty_table_on(spark, sf, empty):
+    now = spark.createDataFrame([] if empty else [(1, None, None, None, None), (None, "", None, None, None)], SCHEMA)
+    for name, stage in p.STAGES:
+        now = materialise(stage(spark, now, sf), name)
+        assert now.count() == 0
