@@ -10,7 +10,7 @@ A window is `width` consecutive words. Three steps:
    windows. A source's recurring windows form passages. Of each window the 7
    words that the fewest of the shard's passages have (the smallest hash among
    equals, so that neighbours agree) are its seed; seeds enter the shard's
-   Aho-Corasick automaton (pyahocorasick), spelled with a letter for each word.
+   Aho-Corasick automaton (pyahocorasick), spelled with a few letters for each word.
 3. Stream: a document goes to every shard that holds a source of one of its
    windows; the automaton locates the seeds, and each is compared with its
    passage, word hash by word hash along their common diagonal. Runs of `width`
@@ -92,7 +92,7 @@ def _window_rows(docs: DataFrame, width: int, bits) -> DataFrame:
     return docs.mapInArrow(run, "window long, doc_id long")
 
 
-LETTERS = 1_000_000  # words that one letter each can spell; beyond it a word has two
+FAN = 32  # letters of a word's place each: a node of the automaton looks through its branches one by one, so they are kept few
 
 
 class PhraseAutomaton:
@@ -105,9 +105,11 @@ class PhraseAutomaton:
         self.seeds: list[tuple[np.ndarray, int, int]] = []  # word hashes, passage, place in it
 
     def add(self, hashes: np.ndarray, recurring: np.ndarray, source: int) -> None:
-        """hashes of a source's words; recurring: first words of its recurring windows, ascending."""
+        """hashes of a source's words; recurring: first words of its recurring windows, ascending. A window that the source repeats is needed once."""
         if not len(recurring):
             return
+        _, once = np.unique(window_hashes(hashes, self.width)[recurring], return_index=True)
+        recurring = recurring[np.sort(once)]
         for run in np.split(recurring, np.flatnonzero(np.diff(recurring) > 1) + 1):
             self.passages.append(hashes[int(run[0]) : int(run[-1]) + self.width].copy())
             self.owners.append(source)
@@ -133,7 +135,9 @@ class PhraseAutomaton:
             self._choose()
         self.machine, self.places = ahocorasick.Automaton(), []
         self.words = np.unique(np.concatenate([w for w, _, _ in self.seeds])) if self.seeds else np.zeros(0, dtype=np.uint64)
-        self.letters = 1 if len(self.words) < LETTERS else 2
+        self.letters = 1
+        while FAN**self.letters < len(self.words):
+            self.letters += 1
         if not self.seeds:
             return
         whole = self.spell(np.concatenate([w for w, _, _ in self.seeds]))
@@ -147,12 +151,14 @@ class PhraseAutomaton:
         self.seeds = []
 
     def spell(self, hashes: np.ndarray) -> str:
-        """A letter for each word: 1 for words that no seed has. Two letters come from separate ranges, so that phrases match at words only."""
+        """The digits of each word's number, first digits from another alphabet than second ones, so that phrases match at words only; letter 1 for words that no seed has."""
         at = np.minimum(np.searchsorted(self.words, hashes), max(0, len(self.words) - 1))
-        code = np.where(self.words[at] == hashes, at + 2, 1) if len(self.words) else np.ones(len(hashes), dtype=np.int64)
-        if self.letters == 2:
-            code = np.stack([code // LETTERS + LETTERS + 1, code % LETTERS + 1], axis=1).ravel()
-        return np.where(code < 0xD800, code, code + 0x800).astype("<u4").tobytes().decode("utf-32-le")  # past the surrogates
+        code = np.ones((len(hashes), self.letters), dtype="<u4")
+        if len(self.words):
+            known = self.words[at] == hashes
+            for k in range(self.letters):
+                code[known, k] = 2 + FAN * k + (at[known] // FAN**k) % FAN
+        return code.tobytes().decode("utf-32-le")
 
     def covered(self, hashes: np.ndarray, doc_id: int) -> np.ndarray:
         """Which words lie in an occurrence of a window of a smaller source."""
@@ -168,7 +174,9 @@ class PhraseAutomaton:
         where = [self.places[v] for v in values]
         first = np.repeat(first, [len(w) for w in where])
         passage, at = np.concatenate(where).T
-        for k, shift in np.unique(np.stack([passage, first - at], axis=1), axis=0).tolist():  # a passage's word 0 stands at shift
+        wide = 2 * len(hashes) + 2 * int(at.max()) + 2
+        diagonal = np.unique(passage * wide + (first - at + wide // 2))  # a passage's word 0 stands at shift
+        for k, shift in zip((diagonal // wide).tolist(), (diagonal % wide - wide // 2).tolist()):
             if self.owners[k] >= doc_id:
                 continue
             own = self.passages[k]

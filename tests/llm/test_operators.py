@@ -429,9 +429,9 @@ def plain_dedup(rows, width=13):
     return sorted(out, key=str)
 
 
-@pytest.mark.parametrize("letters", [1_000_000, 5])
-def test_automaton_finds_every_occurrence(monkeypatch, letters):
-    monkeypatch.setattr(substring_dedup, "LETTERS", letters)  # beyond so many words, two letters spell one
+@pytest.mark.parametrize("fan", [32, 3])
+def test_automaton_finds_every_occurrence(monkeypatch, fan):
+    monkeypatch.setattr(substring_dedup, "FAN", fan)  # beyond so many words, several letters spell one
     rng = random.Random(6)
     for width in (3, 13):
         source = [np.array([rng.randint(1, 30) for _ in range(rng.randint(0, 60))], dtype=np.uint64) for _ in range(6)]
