@@ -186,6 +186,9 @@ def pages(table: DataFrame) -> DataFrame:
 
         kinds = [pa.int64(), *[pa.int32()] * 5, pa.string(), pa.string(), pa.map_(pa.string(), pa.string()), pa.string(), pa.bool_(), *[pa.int32()] * 4]
         names = [c.split()[0] for c in SCHEMA.split(", ")]
+        def out(found):
+            return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*found) if found else [()] * len(kinds), kinds)], names=names)
+
         for batch in batches:
             found = []
             for page, html in zip(batch["page_id"].to_pylist(), batch["html"]):
@@ -195,7 +198,10 @@ def pages(table: DataFrame) -> DataFrame:
                     b = r[9]
                     drawn = b is not None and b[0] < b[1] and b[2] < b[3]
                     found.append((page, *r[:7], list(r[7].items()), r[8], drawn, *(b if drawn else (None,) * 4)))
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*found) if found else [()] * len(kinds), kinds)], names=names)
+                if len(found) > 50_000:  # a batch may hold many large pages
+                    yield out(found)
+                    found = []
+            yield out(found)
 
     own = table.select(F.col("page_id").cast("long").alias("page_id"), F.col("html").cast("string").alias("html"))
     return own.mapInArrow(run, SCHEMA)

@@ -22,10 +22,15 @@ SOUTH = "S|SE|SW|SE:S|S:SW|SE:S:SW"
 
 
 def scratch(spark) -> str:
-    """A fresh folder below spark.checkpoint.dir (a local one where that is unset, as in tests)."""
+    """A fresh folder below spark.checkpoint.dir; a local one where that is unset and Spark runs in one process (tests)."""
     import tempfile
 
-    return f"{(spark.conf.get('spark.checkpoint.dir', None) or tempfile.gettempdir()).rstrip('/')}/boxpath-{uuid.uuid4().hex}"
+    base = spark.conf.get("spark.checkpoint.dir", None)
+    if not base:
+        if not spark.sparkContext.master.split("[")[0] == "local":
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+        base = tempfile.gettempdir()
+    return f"{base.rstrip('/')}/boxpath-{uuid.uuid4().hex}"
 
 
 def pages(spark, sf_dir):
