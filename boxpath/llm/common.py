@@ -16,9 +16,11 @@ M64 = (1 << 64) - 1
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """A fresh folder below spark.checkpoint.dir; a local one only where that setting is absent (tests)."""
+    """A fresh folder below spark.checkpoint.dir; a local one where that setting is absent and Spark runs in one process (tests)."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
+        if spark.sparkContext.master.split("[")[0] != "local":
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
         base = tempfile.gettempdir() + "/boxpath-shared"
     return f"{base.rstrip('/')}/boxpath-{uuid.uuid4().hex}"
 
