@@ -56,40 +56,51 @@ def tiles(item: np.ndarray, doc: np.ndarray, least: int) -> list[tuple[int, int,
     marked_i, marked_d, out = np.zeros(len(item), dtype=bool), doc == 0, []
     width = max(least, min(32, len(item)))
     while len(item) >= least:
-        hashes_i, hashes_d = window_hashes(item, width), window_hashes(doc, width)
-        open_i, open_d = _open_runs(marked_i, width), _open_runs(marked_d, width)
-        at = defaultdict(list)
-        for i in open_i.tolist():
-            at[int(hashes_i[i])].append(i)
-        found = []
-        hits = open_d[np.isin(hashes_d[open_d], hashes_i[open_i])] if len(open_d) and len(open_i) else []
-        for d in (hits.tolist() if len(hits) else []):
-            for i in at[int(hashes_d[d])]:
-                if i and d and not marked_i[i - 1] and not marked_d[d - 1] and item[i - 1] == doc[d - 1]:
-                    continue  # part of a longer one
-                n = 0
-                while i + n < len(item) and d + n < len(doc) and not marked_i[i + n] and not marked_d[d + n] and item[i + n] == doc[d + n]:
-                    n += 1
-                if n >= width:
-                    found.append((-n, i, d))
-        longest = -min(found)[0] if found else 0
+        found = _maximal(item, doc, marked_i, marked_d, width)
+        longest = max((n for n, _, _ in found), default=0)
         if longest >= 2 * width and longest > width and width < len(item):
             width = longest  # nothing longer exists: begin again at the top
             continue
-        placed = False
-        for n, i, d in sorted(found):
-            n = -n
-            if not marked_i[i : i + n].any() and not marked_d[d : d + n].any():
-                marked_i[i : i + n] = marked_d[d : d + n] = True
-                out.append((i, d, n))
-                placed = True
-        if not placed:
+        for _, i, d in sorted(f for f in found if f[0] == longest):  # only the longest; what is left is looked for anew
+            if not marked_i[i : i + longest].any() and not marked_d[d : d + longest].any():
+                marked_i[i : i + longest] = marked_d[d : d + longest] = True
+                out.append((i, d, longest))
+        if not found:
             if width <= least:
                 break
             width = max(least, width // 2)
     return out
 
 
+def _maximal(item: np.ndarray, doc: np.ndarray, marked_i: np.ndarray, marked_d: np.ndarray, width: int, pairs: int = 1 << 20) -> list[tuple[int, int, int]]:
+    """(length, position in item, position in doc) of the common runs of unmarked words, width and longer, that no word can be added to."""
+    hashes_i, hashes_d = window_hashes(item, width), window_hashes(doc, width)
+    open_i, open_d = _open_runs(marked_i, width), _open_runs(marked_d, width)
+    if not len(open_i) or not len(open_d):
+        return []
+    order = open_i[np.argsort(hashes_i[open_i], kind="stable")]
+    known = hashes_i[order]
+    first, end = np.searchsorted(known, hashes_d[open_d]), np.searchsorted(known, hashes_d[open_d], side="right")
+    hit = end > first
+    open_d, first, count = open_d[hit], first[hit], (end - first)[hit]
+    found, at = [], 0
+    while at < len(open_d):  # so many pairs at a time
+        stop = max(at + 1, int(np.searchsorted(np.cumsum(count[at:]), pairs, side="right")) + at)
+        n = count[at:stop]
+        d = np.repeat(open_d[at:stop], n)
+        i = order[np.repeat(first[at:stop], n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)]
+        before = (i > 0) & (d > 0) & ~marked_i[i - 1] & ~marked_d[d - 1] & (item[i - 1] == doc[d - 1])
+        for x, y in zip(i[~before].tolist(), d[~before].tolist()):  # the others are parts of longer ones
+            most = min(len(item) - x, len(doc) - y)
+            differ = (item[x : x + most] != doc[y : y + most]) | marked_i[x : x + most] | marked_d[y : y + most]
+            k = int(differ.argmax())
+            size = k if differ[k] else most
+            if size >= width:
+                found.append((size, x, y))
+        at = stop
+    return found
+
+
 def _around(doc: np.ndarray, at: np.ndarray, width: int) -> np.ndarray:
     """The parts of doc that the seeds at positions `at` cover, a zero between parts."""
     cover = np.zeros(len(doc) + 1, dtype=np.int64)

@@ -218,6 +218,45 @@ def test_tiling():
     assert decontamination.tiles(u("abc"), u("xbcx"), 3) == [] and decontamination.tiles(u(""), u("abc"), 1) == []
 
 
+def plain_tiles(item, doc, least):
+    """The longest common run of unmarked words, again and again; ties to the earlier place in the item, then in the document."""
+    item, doc, out = list(item), list(doc), []
+    while True:
+        best = (0, 0, 0)
+        for i in range(len(item)):
+            for d in range(len(doc)):
+                n = 0
+                while i + n < len(item) and d + n < len(doc) and item[i + n] == doc[d + n] is not None:
+                    n += 1
+                best = max(best, (n, -i, -d))
+        n, i, d = best[0], -best[1], -best[2]
+        if n < least:
+            return out
+        out.append((i, d, n))
+        item[i : i + n], doc[d : d + n] = [None] * n, [None] * n
+
+
+@pytest.mark.parametrize("seed", range(3))
+def test_tiling_equals_plain_search(seed):
+    rng = random.Random(seed)
+    for _ in range(60):
+        item = [rng.randint(1, rng.choice((1, 2, 4, 9))) for _ in range(rng.randint(0, 14))]
+        doc = [rng.choice(item) if item and rng.random() < 0.5 else rng.randint(1, 9) for _ in range(rng.randint(0, 10))]
+        if item:
+            k = rng.randint(0, len(item))
+            doc = doc[:4] + item[k:] + doc[4:] + item[:k]
+        for least in (1, 2, 3):
+            assert decontamination.tiles(np.array(item, dtype=np.uint64), np.array(doc, dtype=np.uint64), least) == plain_tiles(item, doc, least)
+
+
+def test_tiling_of_one_word_said_again_and_again():
+    import time
+
+    began = time.process_time()
+    got = decontamination.tiles(np.ones(300, dtype=np.uint64), np.ones(60_000, dtype=np.uint64), 5)
+    assert got == [(0, 0, 300)] and time.process_time() - began < 30
+
+
 def test_contamination(spark, docs, none):
     item = " ".join(TEXTS[5].split()[:24])
     items = spark.createDataFrame([(1, item, 3), (2, "nothing of this kind stands there", 3), (3, None, 3), (None, "", 3)], "item_id long, text string, doc_id int")
