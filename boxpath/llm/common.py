@@ -33,6 +33,7 @@ def materialise(df: DataFrame, name: str, compression: str = "snappy") -> DataFr
     """Write df as a table in the shared folder and read it again: cuts lineage, survives lost executors, and frees the shuffle files behind it."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{name}"
+    small_batches(spark)
     before = spark.conf.get(CLEANUP)
     spark.conf.set(CLEANUP, "true")
     try:
@@ -65,12 +66,22 @@ def write_file(uri: str, data: bytes) -> None:
         out.write(data)
 
 
+#: Rows of an Arrow batch between Spark and its workers: texts are long, and a batch stands in memory several times.
+BATCH_ROWS = 2000
+
+
+def small_batches(spark: SparkSession) -> None:
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(BATCH_ROWS))
+
+
 def load(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
+    small_batches(spark)
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
 
 def texts(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """Only the two columns that the operators read, under fixed names, whatever else the table holds."""
+    small_batches(docs.sparkSession)
     return docs.select(F.col(f"`{key}`").cast("long").alias("doc_id"), F.col(f"`{text}`").cast("string").alias("text"))
 
 

@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import StringType, StructField, StructType
 
-from .common import texts
+from .common import small_batches, texts
 
 HIDDEN = 8
 
@@ -132,7 +132,7 @@ def position_probabilities(net, bytes_: np.ndarray) -> np.ndarray:
     return p
 
 
-def pooled(net, data: list[bytes], segment: int = 128, overlap: int = 8, rows: int = 2048) -> np.ndarray:
+def pooled(net, data: list[bytes], segment: int = 128, overlap: int = 8, rows: int = 1024) -> np.ndarray:
     """Mean position probabilities of each text; segments of all texts share batches."""
     classes = len(net["bias"])
     total = np.zeros((len(data), classes))
@@ -193,7 +193,7 @@ def _languages(texts_: list[str | None], langs: list[str], net) -> tuple[list[st
     return label, score
 
 
-def _pieces(column, most_chars: int = 4_000_000):
+def _pieces(column, most_chars: int = 2_000_000):
     """(first row, texts) of the parts of a batch's text column, some most_chars each."""
     rows, size, first = [], 0, 0
     for k, text in enumerate(column):
@@ -237,6 +237,7 @@ def with_language(docs: DataFrame, column: str = "lang_pred", sample_rows: int =
 
 
 def _labelled(docs: DataFrame) -> DataFrame:
+    small_batches(docs.sparkSession)
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.col("lang").cast("string").alias("lang"))
 
 
