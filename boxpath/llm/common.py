@@ -93,6 +93,24 @@ def worker_state(name: str, make):
     return holder.__dict__[name]
 
 
+def tidy(run):
+    """run, which gives its process's free memory back to the system when a task ends: workers stay, and their memory counts."""
+
+    def wrapped(batches):
+        yield from run(batches)
+        import ctypes
+
+        import pyarrow as pa
+
+        pa.default_memory_pool().release_unused()
+        try:
+            ctypes.CDLL(None).malloc_trim(0)
+        except (OSError, AttributeError):  # another C library
+            pass
+
+    return wrapped
+
+
 # ---------------------------------------------------------------- hashing
 
 
@@ -259,7 +277,7 @@ class ByteLevelEncoder:
 
     RUNS = re.compile(r"\s[ \n]|[ \n]\s")
 
-    def __init__(self, path: str, capacity: int = 600_000):
+    def __init__(self, path: str, capacity: int = 400_000):
         self.tokenizer = open_tokenizer(path)
         self.kind = "<u2" if self.tokenizer.get_vocab_size() <= 65_536 else "<u4"
         self.feed = self.tokenizer.encode("\n", add_special_tokens=False).ids[0]

@@ -15,7 +15,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import WordHashes, texts, window_hashes, worker_state
+from .common import WordHashes, texts, tidy, window_hashes, worker_state
 
 
 class PlainWords(WordHashes):
@@ -173,6 +173,6 @@ def contamination(docs: DataFrame, benchmark: DataFrame, least: int = 5, coverag
                             rows.append((doc_id, item_id, size, matched, n, matched / size))
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows) if rows else [()] * 6, kinds)], names=names)
 
-        found = docs.mapInArrow(run, "doc_id long, item_id long, item_words long, matched_words long, n_tiles long, coverage double")
+        found = docs.mapInArrow(tidy(run), "doc_id long, item_id long, item_words long, matched_words long, n_tiles long, coverage double")
         out = found if out is None else out.unionByName(found)
     return out.distinct()

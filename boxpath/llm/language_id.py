@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import StringType, StructField, StructType
 
-from .common import small_batches, texts
+from .common import small_batches, texts, tidy
 
 HIDDEN = 8
 
@@ -216,7 +216,7 @@ def predict(docs: DataFrame, langs: list[str], net) -> DataFrame:
                 label, score = _languages(rows, langs, net)
                 yield pa.RecordBatch.from_arrays([batch["doc_id"].slice(first, len(rows)), pa.array([x or "und" for x in label], pa.string()), pa.array(score, pa.float64())], names=["doc_id", "lang_pred", "score"])
 
-    return texts(docs).mapInArrow(run, "doc_id long, lang_pred string, score double").select("doc_id", held_out().alias("held_out"), "lang_pred", "score")
+    return texts(docs).mapInArrow(tidy(run), "doc_id long, lang_pred string, score double").select("doc_id", held_out().alias("held_out"), "lang_pred", "score")
 
 
 def with_language(docs: DataFrame, column: str = "lang_pred", sample_rows: int = 4000) -> DataFrame:
@@ -233,7 +233,7 @@ def with_language(docs: DataFrame, column: str = "lang_pred", sample_rows: int =
                 yield pa.RecordBatch.from_arrays([*batch.slice(first, len(rows)).columns, pa.array(label, pa.string())], names=names)
 
     schema = StructType([StructField(f.name, f.dataType) for f in docs.schema.fields] + [StructField(column, StringType())])
-    return docs.mapInArrow(run, schema)
+    return docs.mapInArrow(tidy(run), schema)
 
 
 def _labelled(docs: DataFrame) -> DataFrame:

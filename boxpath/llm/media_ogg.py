@@ -15,7 +15,7 @@ from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame
 
-from .common import materialise, texts
+from .common import materialise, texts, tidy
 
 RATE = 8000  # samples (bytes) a second
 PACKET = 4000  # samples in a packet
@@ -209,7 +209,7 @@ def write_media(docs: DataFrame) -> DataFrame:
                     ids, sizes, media, held = [], [], [], 0
             yield out()
 
-    return materialise(texts(docs).mapInArrow(run, MEDIA), "media", compression="zstd")
+    return materialise(texts(docs).mapInArrow(tidy(run), MEDIA), "media", compression="zstd")
 
 
 def read_media(media: DataFrame) -> DataFrame:
@@ -234,7 +234,7 @@ def read_media(media: DataFrame) -> DataFrame:
             kinds = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.float64(), pa.int32(), pa.float64()]
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows) if rows else [()] * len(kinds), kinds)], names=names)
 
-    return media.mapInArrow(run, COLUMNS)
+    return media.mapInArrow(tidy(run), COLUMNS)
 
 
 def ogg_media(docs: DataFrame) -> DataFrame:

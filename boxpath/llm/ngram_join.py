@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import regions
-from .common import BitFilter, bit_filter, discard, grouped, materialise, mix64, signed, texts, window_hashes, word_hashes
+from .common import BitFilter, bit_filter, discard, grouped, materialise, mix64, signed, texts, tidy, window_hashes, word_hashes
 
 CELLS = 1 << 18  # of the frequency sketch that orders shingles
 BUCKETS = 256  # of the counts that bound distances
@@ -71,7 +71,7 @@ def _scan(docs: DataFrame, width: int) -> DataFrame:
         at = np.nonzero(cells)[0]
         yield pa.RecordBatch.from_arrays([pa.array(np.ones(len(at), dtype=np.int32)), pa.nulls(len(at), pa.int64()), pa.array(cells[at]), pa.array(at), pa.nulls(len(at), pa.binary())], names=names)
 
-    return docs.mapInArrow(run, "kind int, doc_id long, n long, node long, counts binary")
+    return docs.mapInArrow(tidy(run), "kind int, doc_id long, n long, node long, counts binary")
 
 
 def _ranks(scan: DataFrame) -> np.ndarray:
@@ -114,7 +114,7 @@ def _prefixes(docs: DataFrame, width: int, percent: int, ranks) -> DataFrame:
             join = lambda parts, kind: pa.array(np.concatenate(parts) if parts else np.zeros(0, dtype=kind))
             yield pa.RecordBatch.from_arrays([join(out, np.int64), join(sizes, np.int32), join(owner, np.int64), join(hot, bool)], names=["shingle", "n", "node", "hot"])
 
-    return docs.mapInArrow(run, "shingle long, n int, node long, hot boolean")
+    return docs.mapInArrow(tidy(run), "shingle long, n int, node long, hot boolean")
 
 
 def _neighbourhoods(prefixes: DataFrame, percent: int) -> DataFrame:
@@ -154,7 +154,7 @@ def _neighbourhoods(prefixes: DataFrame, percent: int) -> DataFrame:
 
     salt = F.when(F.col("hot"), F.pmod(F.col("node"), F.lit(1 << 20))).otherwise(F.lit(0))
     dealt = prefixes.repartition("shingle", salt).sortWithinPartitions("shingle", "n", "node")
-    return dealt.mapInArrow(run, "region long, node long")
+    return dealt.mapInArrow(tidy(run), "region long, node long")
 
 
 def _distinct_regions(members: DataFrame) -> DataFrame:
@@ -205,7 +205,7 @@ def _connected(rows: DataFrame, space, percent: int, key: str) -> DataFrame:
             k, a, b = (np.concatenate(c) for c in zip(*out)) if out else [np.zeros(0, dtype=np.int64)] * 3
             yield pa.RecordBatch.from_arrays([pa.array(x.astype(np.int64)) for x in (k, a, b)], names=[key, "a", "b"])
 
-    return rows.repartition(key).sortWithinPartitions(key).select(key, "node", "n", "data", "home").mapInArrow(run, f"{key} long, a long, b long")
+    return rows.repartition(key).sortWithinPartitions(key).select(key, "node", "n", "data", "home").mapInArrow(tidy(run), f"{key} long, a long, b long")
 
 
 def _sets(docs: DataFrame, width: int, wanted: DataFrame) -> DataFrame:
@@ -225,7 +225,7 @@ def _sets(docs: DataFrame, width: int, wanted: DataFrame) -> DataFrame:
                     rows.append((doc_id, _key(s), s.tobytes()))
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows) if rows else [()] * 3, [pa.int64(), pa.int64(), pa.binary()])], names=["doc_id", "node", "data"])
 
-    found = docs.where("doc_id is not null").withColumn("h", F.xxhash64("doc_id")).mapInArrow(run, "doc_id long, node long, data binary")
+    found = docs.where("doc_id is not null").withColumn("h", F.xxhash64("doc_id")).mapInArrow(tidy(run), "doc_id long, node long, data binary")
     return found.join(wanted, ["doc_id", "node"]).select("region", "node", "n", "data", F.lit(True).alias("home"))
 
 

@@ -27,7 +27,7 @@ import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import byte_level_encoder, materialise, texts, tokenizer_path
+from .common import byte_level_encoder, materialise, texts, tidy, tokenizer_path
 
 CAPACITY = 1024
 
@@ -283,7 +283,7 @@ def pieces(docs: DataFrame, tokenizer: str, end_id: int, capacity: int) -> DataF
             names = [c.split()[0] for c in PIECES.split(", ")]
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows) if rows else [()] * 7, kinds)], names=names)
 
-    return texts(docs).mapInArrow(run, PIECES)
+    return texts(docs).mapInArrow(tidy(run), PIECES)
 
 
 def pack_documents(docs: DataFrame, tokenizer: str = "byte_bpe_50k.json", end_id: int = 2, capacity: int = CAPACITY) -> DataFrame:
@@ -309,4 +309,4 @@ def pack_documents(docs: DataFrame, tokenizer: str = "byte_bpe_50k.json", end_id
             yield pa.RecordBatch.from_arrays([batch[c] for c in ("doc_id", "piece", "start")] + [pa.array(length), batch["ids_crc32"], pa.array(sequence), pa.array(offset)], names=["doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset"])
 
     ranked = cut.join(base.select("part", "length", "before"), ["part", "length"]).withColumn("rank", F.col("local_rank") + F.col("before")).drop("part", "local_rank", "before")
-    return ranked.mapInArrow(put, "doc_id long, piece int, start long, length long, ids_crc32 long, sequence_id long, offset long")
+    return ranked.mapInArrow(tidy(put), "doc_id long, piece int, start long, length long, ids_crc32 long, sequence_id long, offset long")

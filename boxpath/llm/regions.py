@@ -11,7 +11,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, mix64
+from .common import materialise, mix64, tidy
 
 LEAF = 32  # points up to which a region is compared in full
 PIVOTS = 12  # regions that a larger one is cut into
@@ -250,4 +250,4 @@ def _cut(big: DataFrame, space, percent: int, limit: int, round_: int) -> DataFr
                         names=["region", "node", "n", "data", "home"],
                     )
 
-    return stream.select(*[c.split()[0] for c in keep.split(", ")]).mapInArrow(run, ROWS)
+    return stream.select(*[c.split()[0] for c in keep.split(", ")]).mapInArrow(tidy(run), ROWS)

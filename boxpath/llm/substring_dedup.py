@@ -28,7 +28,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import BitFilter, bit_filter, discard, materialise, mix64, signed, texts, window_hashes, word_hashes
+from .common import BitFilter, bit_filter, discard, materialise, mix64, signed, texts, tidy, window_hashes, word_hashes
 
 GRAM = 4
 
@@ -68,7 +68,7 @@ def _anchor_rows(docs: DataFrame, width: int) -> DataFrame:
             empty = np.zeros(0, dtype=np.int64)
             yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found) if found else empty), pa.array(np.concatenate(owner) if owner else empty)], names=["anchor", "doc_id"])
 
-    return docs.mapInArrow(run, "anchor long, doc_id long")
+    return docs.mapInArrow(tidy(run), "anchor long, doc_id long")
 
 
 def _window_rows(docs: DataFrame, width: int, bits) -> DataFrame:
@@ -89,7 +89,7 @@ def _window_rows(docs: DataFrame, width: int, bits) -> DataFrame:
             empty = np.zeros(0, dtype=np.int64)
             yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found) if found else empty), pa.array(np.concatenate(owner) if owner else empty)], names=["window", "doc_id"])
 
-    return docs.mapInArrow(run, "window long, doc_id long")
+    return docs.mapInArrow(tidy(run), "window long, doc_id long")
 
 
 FAN = 32  # letters of a word's place each: a node of the automaton looks through its branches one by one, so they are kept few
@@ -235,7 +235,7 @@ def repeated_spans(docs: DataFrame, width: int = 13, shard_windows: int = 120_00
             keep = maybe.maybe(_hash_ids(ids)) & np.array([i is not None for i in ids], dtype=bool)
             yield batch.filter(pa.array(keep))
 
-    texts_ = docs.mapInArrow(chosen, "doc_id long, text string")
+    texts_ = docs.mapInArrow(tidy(chosen), "doc_id long, text string")
     stream = texts_.join(compiled.unionByName(searched), "doc_id").repartition("shard", "salt").sortWithinPartitions("shard", "salt", "role")
 
     def search(batches):
@@ -265,7 +265,7 @@ def repeated_spans(docs: DataFrame, width: int = 13, shard_windows: int = 120_00
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(keys, pa.int64()), pa.array(spans, kind)], names=["doc_id", "key", "spans"])
 
     schema = "doc_id long, key long, spans array<struct<first: int, end: int>>"
-    found = stream.select("shard", "salt", "role", "doc_id", "windows", "text").mapInArrow(search, schema)
+    found = stream.select("shard", "salt", "role", "doc_id", "windows", "text").mapInArrow(tidy(search), schema)
     # a document meets few shards: its lists are put together
     spans = found.groupBy("doc_id", "key").agg(F.array_distinct(F.flatten(F.collect_list("spans"))).alias("spans"))
     spans = materialise(spans, "spans")
@@ -313,15 +313,15 @@ def with_spans(docs: DataFrame, spans: DataFrame, finish, schema: str) -> DataFr
         return run
 
     names = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema)
-    plain = docs.mapInArrow(part(False), schema)
+    plain = docs.mapInArrow(tidy(part(False)), schema)
     found = spans.select("doc_id", F.col("key").alias("span_key"), F.col("spans").alias("span_list"))
-    joined = docs.mapInArrow(part(True), names + ", span_key long").join(found, ["doc_id", "span_key"], "left")
+    joined = docs.mapInArrow(tidy(part(True)), names + ", span_key long").join(found, ["doc_id", "span_key"], "left")
 
     def finish_joined(batches):
         for batch in batches:
             yield finish(batch, batch["span_list"].to_pylist())
 
-    return plain.unionByName(joined.mapInArrow(finish_joined, schema))
+    return plain.unionByName(joined.mapInArrow(tidy(finish_joined), schema))
 
 
 def substring_dedup(docs: DataFrame, width: int = 13) -> DataFrame:

@@ -14,7 +14,7 @@ from collections import Counter
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, open_tokenizer, texts, tokenizer_path
+from .common import materialise, open_tokenizer, texts, tidy, tokenizer_path
 
 #: White space other than blank, tab, line feed and return: such texts go to the library whole.
 RARE_BLANKS = re.compile("[\x0b\x0c\x1c-\x1f\x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000]")
@@ -57,8 +57,8 @@ def vocabulary(docs: DataFrame, path: str, flush: int = 600_000) -> DataFrame:
                 n += [len(e.ids) for e in t.encode_batch_fast(word[k : k + 2000], add_special_tokens=False)]
             yield pa.RecordBatch.from_arrays([batch["word"], batch["total"], pa.array(n, pa.int32())], names=["word", "total", "pieces"])
 
-    seen = docs.select("text").mapInArrow(words, "word string, total long").groupBy("word").agg(F.sum("total").alias("total"))
-    return seen.mapInArrow(pieces, "word string, total long, pieces int")
+    seen = docs.select("text").mapInArrow(tidy(words), "word string, total long").groupBy("word").agg(F.sum("total").alias("total"))
+    return seen.mapInArrow(tidy(pieces), "word string, total long, pieces int")
 
 
 def head_threshold(vocab: DataFrame, head_rows: int) -> int:

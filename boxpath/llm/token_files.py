@@ -23,7 +23,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import byte_level_encoder, materialise, open_store, shared_dir, texts, tokenizer_path, write_file
+from .common import byte_level_encoder, materialise, open_store, shared_dir, texts, tidy, tokenizer_path, write_file
 
 MAGIC = b"DAC1"
 RANK_BITS = 512
@@ -223,7 +223,7 @@ def write_token_files(docs: DataFrame, tokenizer: str = "byte_bpe_50k.json", end
             yield out()
 
     ordered = texts(docs).repartitionByRange(F.col("doc_id").asc_nulls_first()).sortWithinPartitions(F.col("doc_id").asc_nulls_first(), F.col("text").asc_nulls_first())
-    return materialise(ordered.mapInArrow(run, FILES), "token_files")
+    return materialise(ordered.mapInArrow(tidy(run), FILES), "token_files")
 
 
 def read_token_files(files: DataFrame) -> DataFrame:
@@ -245,7 +245,7 @@ def read_token_files(files: DataFrame) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([keys, pa.array(starts[:-1] + local + base[part]), pa.array(np.diff(starts)), pa.array(crc, pa.int64())], names=["doc_id", "start", "n_tokens", "ids_crc32"])
 
     spread = max(1, min(10_000, sum(n for _, n in totals.values())))
-    return files.repartition(spread, "path").mapInArrow(run, "doc_id long, start long, n_tokens long, ids_crc32 long")
+    return files.repartition(spread, "path").mapInArrow(tidy(run), "doc_id long, start long, n_tokens long, ids_crc32 long")
 
 
 def token_files(docs: DataFrame, tokenizer: str = "byte_bpe_50k.json") -> DataFrame:

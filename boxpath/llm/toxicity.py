@@ -24,7 +24,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, texts
+from .common import materialise, texts, tidy
 from .language_id import held_out
 
 DRIFT = -0.25
@@ -189,7 +189,7 @@ def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = 16_000, vocabular
         keys = list(seen[0].keys() | seen[1].keys())
         return pa.RecordBatch.from_pydict({"token": pa.array(keys, pa.string()), "a": pa.array([seen[1].get(k, 0) for k in keys], pa.int64()), "b": pa.array([seen[0].get(k, 0) for k in keys], pa.int64())})
 
-    counted = sample.mapInArrow(count, "token string, a long, b long").where("token <> ''").groupBy("token").agg(F.sum("a").alias("a"), F.sum("b").alias("b"))
+    counted = sample.mapInArrow(tidy(count), "token string, a long, b long").where("token <> ''").groupBy("token").agg(F.sum("a").alias("a"), F.sum("b").alias("b"))
     model = Model(log_odds(counted, keep=vocabulary))
 
     def best(batches):
@@ -212,7 +212,7 @@ def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = 16_000, vocabular
         kinds = [pa.int32(), pa.int64(), pa.float64(), pa.int64()]
         return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows) if rows else [()] * 4, kinds)], names=["y", "words", "s", "n"])
 
-    seen = materialise(sample.mapInArrow(best, "y int, words long, s double, n long"), "segments")
+    seen = materialise(sample.mapInArrow(tidy(best), "y int, words long, s double, n long"), "segments")
     clean = seen.where("n is not null").groupBy("s").agg(F.sum("n").alias("n")).collect()  # scores are rounded: a few hundred
     shares = np.array([r["n"] for r in clean], dtype=float)
     model.lam = root_lambda(np.array([r["s"] for r in clean]), shares / max(1.0, shares.sum()))
@@ -228,7 +228,7 @@ def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = 16_000, vocabular
             x = [math.log1p(model.evidence(found, words)[0]) for words, found in (scan(scores, (t.as_py() or "").split()) for t in batch["text"])]
             yield pa.RecordBatch.from_arrays([pa.array(x, pa.float64()), pa.array([1.0 if v == 1 else 0.0 for v in batch["toxic"].to_pylist()])], names=["x", "y"])
 
-    rows = sample.mapInArrow(weigh, "x double, y double").toArrow()  # two numbers a sampled row
+    rows = sample.mapInArrow(tidy(weigh), "x double, y double").toArrow()  # two numbers a sampled row
     x, y = rows["x"].to_numpy(), rows["y"].to_numpy()
     if len(set(y)) == 2:
         w = np.array([1.0, -1.0])
@@ -262,7 +262,7 @@ def score(docs: DataFrame, model: Model) -> DataFrame:
             kind = pa.list_(pa.struct([("first", pa.int32()), ("last", pa.int32()), ("score", pa.float64())]))
             yield pa.RecordBatch.from_arrays([batch["doc_id"], pa.array(value, pa.float64()), pa.array(passages, kind)], names=["doc_id", "score", "passages"])
 
-    found = texts(docs).mapInArrow(run, "doc_id long, score double, passages array<struct<first: int, last: int, score: double>>")
+    found = texts(docs).mapInArrow(tidy(run), "doc_id long, score double, passages array<struct<first: int, last: int, score: double>>")
     return found.select("doc_id", held_out().alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"), "passages")
 
 

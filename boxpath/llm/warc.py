@@ -17,7 +17,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, open_store, shared_dir, write_file
+from .common import materialise, open_store, shared_dir, tidy, write_file
 
 #: Fixed values of the seekable format: skippable frame, footer mark.
 SKIPPABLE, SEEKABLE = 0x184D2A5E, 0x8F92EAB1
@@ -168,7 +168,7 @@ def write_bundles(pages: DataFrame) -> DataFrame:
         if held:
             yield out()
 
-    return materialise(rows.mapInArrow(run, BUNDLES), "bundles")
+    return materialise(rows.mapInArrow(tidy(run), BUNDLES), "bundles")
 
 
 def read_bundles(bundles: DataFrame) -> DataFrame:
@@ -196,7 +196,7 @@ def read_bundles(bundles: DataFrame) -> DataFrame:
                 kinds = [pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int64()]
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), kinds)], names=["page_id", "payload_bytes", "payload_digest", "record_type", "refers_to"])
 
-    return bundles.select("path", "frame", "offset").repartition(max(1, min(10_000, bundles.count())), "path").mapInArrow(run, "page_id long, payload_bytes long, payload_digest string, record_type string, refers_to long")
+    return bundles.select("path", "frame", "offset").repartition(max(1, min(10_000, bundles.count())), "path").mapInArrow(tidy(run), "page_id long, payload_bytes long, payload_digest string, record_type string, refers_to long")
 
 
 def warc_bundles(pages: DataFrame) -> DataFrame:
