@@ -33,7 +33,8 @@ def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The document with the smallest doc_id of each group that links connect; rows with the same doc_id stay together."""
     groups = ngram_join(docs, SHINGLE_WORDS, PERCENT)
-    gone = groups.where("component_id < doc_id").select("doc_id").distinct()
+    # written first: Spark then knows its size, and need not shuffle the texts where it is small
+    gone = materialise(groups.where("component_id < doc_id").select("doc_id").distinct(), "gone")
     return docs.join(gone, "doc_id", "left_anti")
 
 
@@ -44,7 +45,7 @@ def remove_repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str)
 
 def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that no benchmark item is found in."""
-    hit = contamination(docs, load(spark, sf_dir, "benchmark")).select("doc_id").distinct()
+    hit = materialise(contamination(docs, load(spark, sf_dir, "benchmark")).select("doc_id").distinct(), "hit")
     return docs.join(hit, "doc_id", "left_anti")
 
 
