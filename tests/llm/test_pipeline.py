@@ -3,7 +3,7 @@ import random
 import pytest
 
 import corpus_pipeline as p
-from boxpath.llm.common import materialise
+from boxpath.llm.common import materialise, settle, tidy, worker_state
 
 
 def test_stages_on_a_small_table(spark, sf):
@@ -63,3 +63,30 @@ def test_stages_pass_an_empty_table_on(spark, sf, empty):
     for name, stage in p.STAGES:
         now = materialise(stage(spark, now, sf), name)
         assert now.count() == 0
+
+
+def test_a_worker_keeps_no_state_of_another_operators_tasks():
+    def task(owner):
+        def run(batches):
+            held.append(worker_state("a cache of " + owner, list))
+            yield from batches
+
+        run.__module__ = owner
+        return list(tidy(run)([1, 2]))
+
+    held, refs = [], []
+    for owner in ("packing", "packing", "ngram_join", "packing"):
+        assert task(owner) == [1, 2]
+        refs.append(id(held[-1]))
+    assert refs[0] == refs[1] and refs[3] not in refs[:3]
+
+
+def test_executors_collect_their_garbage(spark):
+    beans = lambda: spark._jvm.java.lang.management.ManagementFactory.getGarbageCollectorMXBeans()
+    whole = lambda: max(b.getCollectionCount() for b in beans() if "Old" in b.getName() or "MarkSweep" in b.getName())
+    settle(spark)
+    before = whole()
+    settle(spark)  # a moment later: not again
+    assert whole() == before
+    settle(spark, 0)
+    assert whole() > before
