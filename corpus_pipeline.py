@@ -11,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from boxpath.llm.common import load, materialise
+from boxpath.llm.common import load, materialise, scratch
 from boxpath.llm.decontamination import contamination
 from boxpath.llm.language_id import with_language
 from boxpath.llm.ngram_join import ngram_join
@@ -32,9 +32,10 @@ def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The document with the smallest doc_id of each group that links connect; rows with the same doc_id stay together."""
-    groups = ngram_join(docs, SHINGLE_WORDS, PERCENT)
-    # written first: Spark then knows its size, and need not shuffle the texts where it is small
-    gone = materialise(groups.where("component_id < doc_id").select("doc_id").distinct(), "gone")
+    with scratch(spark) as keep:
+        groups = ngram_join(docs, SHINGLE_WORDS, PERCENT)
+        # written first: Spark then knows its size, and need not shuffle the texts where it is small
+        gone = keep(groups.where("component_id < doc_id").select("doc_id").distinct(), "gone")
     return docs.join(gone, "doc_id", "left_anti")
 
 

@@ -6,6 +6,7 @@ import zlib
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from boxpath.llm import common, decontamination, language_id, media_ogg, ngram_join, packing, regions, substring_dedup, token_counts, token_files, toxicity, warc
 
@@ -107,6 +108,45 @@ def test_join_equals_brute_force(docs, monkeypatch, width, percent, leaf, points
     assert got == plain_components(everything(docs), width, percent)
 
 
+@pytest.mark.parametrize("width,percent,load,points", [(4, 80, 0.05, 20_000), (4, 85, 0.2, 4), (2, 60, 0.1, 4), (2, 40, 0.02, 20_000)])
+def test_join_equals_brute_force_across_levels_of_size(docs, monkeypatch, width, percent, load, points):
+    monkeypatch.setattr(ngram_join, "LOAD", load)  # levels part where the small documents are
+    monkeypatch.setattr(regions, "ROUNDS", 1)
+    monkeypatch.setattr(ngram_join, "REGION_POINTS", points)
+    levels = ngram_join.Levels(percent)
+    n = np.arange(1, 200)
+    assert len(set(levels.of(n).tolist())) > 2 and levels.border(n).any()
+    for a in n.tolist():  # whoever may link is of the same level, or at its border
+        b = n[(n >= a) & (a * 100 >= n * percent)]
+        assert ((levels.of(b) == levels.of(np.array([a]))) | (levels.border(b) & (levels.of(b) - 1 == levels.of(np.array([a]))))).all()
+    got = collect(ngram_join.ngram_join(docs, width, percent), "doc_id", "n_shingles", "component_id")
+    assert got == plain_components(everything(docs), width, percent)
+
+
+def test_large_unrelated_documents_are_no_cluster(spark, monkeypatch):
+    rng, written = np.random.default_rng(3), []
+    common = " ".join(f"shared{k}" for k in range(300))
+    texts = [" ".join(map(str, rng.integers(0, 10**9, 7000))) + " " + common for _ in range(12)]
+    texts.append(" ".join(texts[0].split()[100:]))
+    for m in (ngram_join, regions):
+        kept = m.materialise
+        monkeypatch.setattr(m, "materialise", lambda df, name, kept=kept: written.append(name) or kept(df, name))
+    monkeypatch.setattr(ngram_join, "CLUSTER_SHINGLES", 30_000)  # two of them fit
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r["doc_id"]: r["component_id"] for r in ngram_join.ngram_join(docs, 5, 80).collect()}
+    assert got == {k: k for k in range(12)} | {12: 0}
+    assert "large_regions" in written and "cut_regions" not in written
+
+
+def test_links_of_replicas_are_found_in_blocks(spark):
+    rows = [(1, node, 4, b"x", home) for node in range(40) for home in (node % 2 == 0,)]
+    stuck = spark.createDataFrame(rows, regions.ROWS).withColumn("w", F.lit(40.0)).withColumn("m", F.lit(40))
+    met = set()
+    for region in [r["at"] for r in regions._blocks(stuck, 20).groupBy("region").agg(F.collect_set(F.struct("node", "home")).alias("at")).collect()]:
+        met |= {frozenset((a["node"], b["node"])) for a in region for b in region if a["home"] or b["home"]}
+    assert all(frozenset((a, b)) in met for a in range(0, 40, 2) for b in range(40) if a != b)
+
+
 def near_copies(rng, groups=30, each=12, size=60):
     sets = []
     for _ in range(groups):
