@@ -1,8 +1,10 @@
 import random
+import uuid
 
 import pytest
 
 import corpus_pipeline as p
+from boxpath.llm import common
 from boxpath.llm.common import materialise, settle, tidy, worker_state
 
 
@@ -65,16 +67,13 @@ def test_stages_pass_an_empty_table_on(spark, sf, empty):
         assert now.count() == 0
 
 
-def test_stages_leave_only_the_tables_they_still_read(spark, sf, tmp_path):
+def test_stages_leave_only_the_tables_they_still_read(spark, sf, tmp_path, monkeypatch):
+    folder = str(tmp_path)
+    monkeypatch.setattr(common, "shared_dir", lambda spark: f"{folder}/boxpath-{uuid.uuid4().hex}")
     docs = spark.read.parquet(f"{sf}/documents.parquet")
-    before = spark.conf.get("spark.checkpoint.dir", None)
-    spark.conf.set("spark.checkpoint.dir", f"file://{tmp_path}")
-    try:
-        for stage, stays in ((p.drop_near_duplicates, ["gone"]), (p.remove_repeated_passages, ["gone", "spans"])):
-            assert stage(spark, docs, sf).count() > 0
-            assert sorted(x.name for x in tmp_path.glob("*/*")) == stays
-    finally:
-        spark.conf.set("spark.checkpoint.dir", before) if before else spark.conf.unset("spark.checkpoint.dir")
+    for stage, stays in ((p.drop_near_duplicates, ["gone"]), (p.remove_repeated_passages, ["gone", "spans"])):
+        assert stage(spark, docs, sf).count() > 0
+        assert sorted(x.name for x in tmp_path.glob("*/*") if not x.name.startswith(".")) == stays
 
 
 def test_a_worker_keeps_no_state_of_another_operators_tasks():
